@@ -1,2 +1,158 @@
-QUERIES={}
-SQL={}
+"""Queries over the given tables and the SQL that says the same."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from ..functions.shared import keep
+from ..operators import baseline, cliques, exact, extract, graph, level
+
+
+def _read(spark: SparkSession, d: str, name: str) -> DataFrame:
+    return spark.read.parquet(f"{d}/{name}.parquet")
+
+
+def nav_link(spark, d):
+    rows = _read(spark, d, "pages").select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("m"))
+    named = graph.project(rows, "page_id", "m", 1)
+    return keep(graph.renumber(named, graph.encode(named)))
+
+
+def user_coactive(spark, d, w=3):
+    rows = _read(spark, d, "events").select(F.concat_ws("|", F.date_format("ts", "yyyy-MM-dd HH"), "event_type").alias("g"), "user_id")
+    return graph.project(rows, "g", "user_id", w).select("src", "dst")
+
+
+def cust_copart(spark, d, w=4):
+    lines, orders = _read(spark, d, "lineitem").select("l_orderkey", "l_partkey"), _read(spark, d, "orders").select("o_orderkey", "o_custkey")
+    return graph.project(lines.join(orders, lines.l_orderkey == orders.o_orderkey), "l_partkey", "o_custkey", w).select("src", "dst")
+
+
+def supp_coorder(spark, d, w=6):
+    return graph.project(_read(spark, d, "lineitem"), "l_orderkey", "l_suppkey", w).select("src", "dst")
+
+
+def _tri(spark, d):
+    return keep(cliques.list_join(user_coactive(spark, d), 3))
+
+
+def _nav(spark, d, k):
+    return keep(cliques.list_join(nav_link(spark, d), k))
+
+
+def _members(df, k):
+    m = F.array_sort("members")
+    return df.select(*[m[i].alias(f"m{i + 1}") for i in range(k)])
+
+
+def _prefix(spark, d):
+    c = _tri(spark, d)
+    return extract.report(c, level.synchronous(c, 1), 3, 1).select("s", F.round("density", 6).alias("density"), "cliques", F.round("ub", 6).alias("ub"), F.round("rel_err", 6).alias("rel_err"))
+
+
+def _ranked(spark, d):
+    c = _tri(spark, d)
+    return c, keep(extract.ranking(level.synchronous(c, 1)))
+
+
+def _trace(spark, d):
+    """Error of sequential, block-sequential, synchronous and convex levelling as passes grow."""
+    c, out = _nav(spark, d, 3), None
+    for t in (1, 4, 16):
+        for name, loads, div in (("sequential", lambda: level.sequential(c, t), t), ("synchronous", lambda: level.synchronous(c, t), t), ("frank_wolfe", lambda: level.frank_wolfe(c, 3, t), 1)):
+            r = extract.report(c, loads(), 3, div).select(F.lit(name).alias("method"), F.lit(t).alias("t"), "s", "density", "ub", "rel_err")
+            out = r if out is None else out.unionByName(r)
+    return out
+
+
+def _stats(spark, d):
+    e = user_coactive(spark, d)
+    core = graph.core_numbers(e)
+    return e.agg(F.count(F.lit(1)).alias("m")).join(core.agg(F.count(F.lit(1)).alias("n"), F.max("core").alias("core")))
+
+
+def _batch_round(spark, d):
+    e = user_coactive(spark, d)
+    return baseline.peel_batch(cliques.list_join(e, 3), graph.degrees(e), 3, 0.1).where("round = 0").select("n", "cliques", F.round("density", 6).alias("density"))
+
+
+def _sampled(spark, d):
+    c = _nav(spark, d, 3)
+    loads, kept, rate = level.sampled(c, 4, 500)
+    return extract.report(kept, loads, 3, 4).select(F.lit(rate).alias("rate"), "s", "density", "ub")
+
+
+QUERIES = {
+    "edges_nav_link": nav_link,
+    "edges_user_coactive": user_coactive,
+    "edges_cust_copart": cust_copart,
+    "edges_supp_coorder": supp_coorder,
+    "degree": lambda s, d: graph.degrees(user_coactive(s, d)),
+    "graph_stats": _stats,
+    "core_numbers": lambda s, d: graph.core_numbers(nav_link(s, d)).select("v", "core"),
+    "triangles": lambda s, d: cliques.triangles(user_coactive(s, d)),
+    "cliques3": lambda s, d: _members(cliques.list_join(user_coactive(s, d), 3), 3),
+    "cliques4": lambda s, d: _members(cliques.list_join(nav_link(s, d), 4), 4),
+    "clique_count3": lambda s, d: cliques.count(cust_copart(s, d), 3),
+    "clique_count_approx": lambda s, d: cliques.count_approx(cust_copart(s, d), 3, 0.5),
+    "clique_degree": lambda s, d: cliques.degrees(cliques.list_join(user_coactive(s, d), 3)),
+    "sync_level_t1": lambda s, d: level.synchronous(_tri(s, d), 1),
+    "sync_level_t2": lambda s, d: level.synchronous(_tri(s, d), 2),
+    "fw_t1": lambda s, d: level.frank_wolfe(_tri(s, d), 3, 1).select("v", F.round("r", 6).alias("r")),
+    "fw_weights": lambda s, d: level.loads_of(level.frank_wolfe_weights(_tri(s, d), 3, 2)).select("v", F.round("r", 6).alias("r")),
+    "seq_level": lambda s, d: level.sequential(_nav(s, d, 3), 16),
+    "blocked_level": lambda s, d: level.blocked(_nav(s, d, 3), 2, 4, 2),
+    "sampled_level": _sampled,
+    "ranking": lambda s, d: _ranked(s, d)[1],
+    "completions": lambda s, d: extract.completions(*_ranked(s, d)).select("i", "v", "y", "cum_y"),
+    "best_prefix": _prefix,
+    "level_sets": lambda s, d: extract.level_sets(level.synchronous(_tri(s, d), 1)).select("level", F.col("load").cast("long").alias("load"), "size"),
+    "peel_batch_round0": _batch_round,
+    "peel_batch": lambda s, d: baseline.peel_batch(_nav(s, d, 3), graph.degrees(nav_link(s, d)), 3, 0.1),
+    "peel_greedy": lambda s, d: baseline.peel_greedy(_nav(s, d, 3)),
+    "certify_exact": lambda s, d: exact.solve(_nav(s, d, 3), 3),
+    "flow_search": lambda s, d: exact.solve(_nav(s, d, 3), 3, "flow"),
+    "convergence": _trace,
+}
+
+
+def _edges(groups: str, w: int, ids: bool = False) -> str:
+    own = f"gm AS (SELECT DISTINCT g, m FROM ({groups}) WHERE g IS NOT NULL AND m IS NOT NULL), raw AS (SELECT a.m AS src, b.m AS dst, count(*) AS w FROM gm a JOIN gm b ON a.g = b.g AND a.m < b.m GROUP BY a.m, b.m HAVING count(*) >= {w})"
+    if not ids:
+        return f"WITH {own}, e AS (SELECT src, dst FROM raw)"
+    return f"WITH {own}, nm AS (SELECT name, row_number() OVER (ORDER BY name) AS v FROM (SELECT src AS name FROM raw UNION SELECT dst FROM raw)), e AS (SELECT a.v AS src, b.v AS dst FROM raw JOIN nm a ON a.name = src JOIN nm b ON b.name = dst)"
+
+
+NAV = _edges("""SELECT page_id AS g, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) AS m FROM pages""", 1, True)
+USER = _edges("SELECT strftime(ts, '%Y-%m-%d %H') || '|' || event_type AS g, user_id AS m FROM events", 3)
+CUST = _edges("SELECT l_partkey AS g, o_custkey AS m FROM lineitem JOIN orders ON l_orderkey = o_orderkey", 4)
+SUPP = _edges("SELECT l_orderkey AS g, l_suppkey AS m FROM lineitem", 6)
+TRI = ", t AS (SELECT x.src AS a, x.dst AS b, y.dst AS c FROM e x JOIN e y ON x.dst = y.src JOIN e z ON z.src = x.src AND z.dst = y.dst)"
+CM = USER + TRI + ", cm AS (SELECT a, b, c, unnest([a, b, c]) AS v FROM t)"
+CD = CM + ", cd AS (SELECT v, count(*) AS cdeg FROM cm GROUP BY v)"
+S1 = CM + ", h1 AS (SELECT a AS v, count(*) AS h FROM t GROUP BY a), s1 AS (SELECT v, CAST(coalesce(h, 0) AS BIGINT) AS r FROM (SELECT DISTINCT v FROM cm) LEFT JOIN h1 USING (v))"
+RK = S1 + ", rk AS (SELECT v, r, row_number() OVER (ORDER BY r DESC, v) AS i FROM s1)"
+CP = RK + ", la AS (SELECT a, b, c, max(i) AS i FROM cm JOIN rk USING (v) GROUP BY a, b, c), yy AS (SELECT i, count(*) AS y FROM la GROUP BY i), cp AS (SELECT i, v, r, CAST(coalesce(y, 0) AS BIGINT) AS y, CAST(sum(coalesce(y, 0)) OVER (ORDER BY i) AS BIGINT) AS cum_y FROM rk LEFT JOIN yy USING (i))"
+LIGHT = ", li AS (SELECT a, b, c, min(struct_pack(r := r, v := v)) AS x FROM cm JOIN {loads} USING (v) GROUP BY a, b, c), hh AS (SELECT x.v AS v, count(*) AS h FROM li GROUP BY x.v)"
+
+SQL = {
+    "edges_nav_link": NAV + " SELECT src, dst FROM e",
+    "edges_user_coactive": USER + " SELECT src, dst FROM e",
+    "edges_cust_copart": CUST + " SELECT src, dst FROM e",
+    "edges_supp_coorder": SUPP + " SELECT src, dst FROM e",
+    "degree": USER + " SELECT v, count(*) AS deg FROM (SELECT src AS v FROM e UNION ALL SELECT dst FROM e) GROUP BY v",
+    "triangles": USER + TRI + " SELECT a, b, c FROM t",
+    "cliques3": USER + TRI + " SELECT a AS m1, b AS m2, c AS m3 FROM t",
+    "cliques4": NAV + TRI + " SELECT a AS m1, b AS m2, c AS m3, p.dst AS m4 FROM t JOIN e p ON p.src = a JOIN e q ON q.src = b AND q.dst = p.dst JOIN e r ON r.src = c AND r.dst = p.dst",
+    "clique_count3": CUST + TRI + " SELECT count(*) AS cliques FROM t",
+    "clique_degree": CD + " SELECT v, cdeg FROM cd",
+    "sync_level_t1": S1 + " SELECT v, r FROM s1",
+    "sync_level_t2": S1 + LIGHT.format(loads="s1") + " SELECT v, CAST(r + coalesce(h, 0) AS BIGINT) AS r FROM s1 LEFT JOIN hh USING (v)",
+    "fw_t1": CD + ", fw0 AS (SELECT v, cdeg / 3.0 AS r FROM cd)" + LIGHT.format(loads="fw0") + " SELECT v, round(CAST(r AS DOUBLE) / 3 + 2 * coalesce(h, 0) / CAST(3 AS DOUBLE), 6) AS r FROM fw0 LEFT JOIN hh USING (v)",
+    "ranking": RK + " SELECT v, r, i FROM rk",
+    "completions": CP + " SELECT i, v, y, cum_y FROM cp",
+    "best_prefix": CP + ", bp AS (SELECT i AS s, cum_y / CAST(i AS DOUBLE) AS density, cum_y AS cliques FROM cp ORDER BY density DESC, s DESC LIMIT 1), ub AS (SELECT max(least(CASE WHEN i >= 3 THEN i * (i - 1.0) * (i - 2) / 6 ELSE 0 END / i, m)) AS ub FROM (SELECT i, avg(r) OVER (ORDER BY i) AS m FROM rk)) SELECT s, round(density, 6) AS density, cliques, round(CAST(ub AS DOUBLE), 6) AS ub, round(CAST((ub - density) / density AS DOUBLE), 6) AS rel_err FROM bp, ub",
+    "level_sets": S1 + " SELECT CAST(dense_rank() OVER (ORDER BY r DESC) AS INTEGER) AS level, r AS load, count(*) AS size FROM s1 GROUP BY r",
+    "peel_batch_round0": USER + TRI + " SELECT n, cliques, round(cliques / CAST(n AS DOUBLE), 6) AS density FROM (SELECT count(*) AS cliques FROM t), (SELECT count(*) AS n FROM (SELECT src FROM e UNION SELECT dst FROM e))",
+}
