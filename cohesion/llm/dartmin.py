@@ -36,17 +36,14 @@ def shingles(text: str | None, q: int = 5) -> np.ndarray:
         return np.empty(0, np.uint64)
     if len(_WORDS) > 200_000:
         _WORDS.clear()
-    hashes = np.empty(len(words), np.uint64)
-    get = _WORDS.get
-    for i, w in enumerate(words):
-        h = get(w)
-        if h is None:
-            h = _WORDS[w] = xxhash.xxh3_64_intdigest(w.encode("utf-8", "surrogatepass"))
-        hashes[i] = h
+    for w in set(words).difference(_WORDS):
+        _WORDS[w] = xxhash.xxh3_64_intdigest(w.encode("utf-8", "surrogatepass"))
+    hashes = np.fromiter(map(_WORDS.__getitem__, words), np.uint64, len(words))
     n = max(1, len(words) - q + 1)
     out = np.zeros(n, np.uint64)
     for place in range(min(q, len(words))):
-        out = mix64(out * np.uint64(31) + hashes[place : place + n] + GOLD)
+        out = out * GOLD + hashes[place : place + n]
+    out = mix64(out)
     return np.unique(out)
 
 
@@ -70,22 +67,21 @@ def signature(elements: np.ndarray, weights: np.ndarray | None = None, k: int =
         rank = waits(state)
         best, name = np.full(k, np.inf), np.zeros(k, np.uint32)
         while True:
-            at = np.flatnonzero(rank <= limit)
+            at, thrown = np.flatnonzero(rank <= limit), []
             while len(at):
                 dart = mix64(state[at] + GOLD)
-                coordinate = (dart % np.uint64(k)).astype(np.int64)
                 ok = slice(None) if room is None else (mix64(dart) >> np.uint64(11)).astype(np.float64) / 2**53 < room[at]
-                c, r, d = coordinate[ok], rank[at][ok], (dart[ok] >> np.uint64(32)).astype(np.uint32)
-                order = np.lexsort((d, r, c))
-                c, r, d = c[order], r[order], d[order]
-                lead = np.ones(len(c), bool)
-                lead[1:] = c[1:] != c[:-1]
-                c, r, d = c[lead], r[lead], d[lead]
-                better = r < best[c]
-                best[c[better]], name[c[better]] = r[better], d[better]
+                thrown.append((rank[at][ok], dart[ok]))
                 state[at] = mix64(dart ^ GOLD)
                 rank[at] += waits(state[at])
                 at = at[rank[at] <= limit]
+            if thrown:
+                r, dart = (np.concatenate(x) for x in zip(*thrown))
+                c, d = (dart % np.uint64(k)).astype(np.int64), (dart >> np.uint64(32)).astype(np.uint32)
+                order = np.argsort(-r, kind="stable")  # the earliest dart of a coordinate is written last
+                c, r, d = c[order], r[order], d[order]
+                better = r < best[c]
+                name[c[better]], best[c[better]] = d[better], r[better]
             if np.isfinite(best).all():
                 return name
             limit *= 2
