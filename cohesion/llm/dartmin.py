@@ -5,8 +5,8 @@ a dart names a coordinate, and the earliest dart of each coordinate is kept. Two
 coordinate with the probability of their weighted Jaccard likeness. Work is near (elements + k log k).
 
 Documents with the same set of shingles are one from the start. Bands of coordinates are joined through a
-per-bucket head (a seeded choice); members that do not resemble the head get another head, and what is left
-after `rounds` heads is paired inside its bucket. Clear cases are settled by the signatures' estimate, the others by
+per-bucket head (a seeded choice, another one in each bucket); members that do not resemble the head get another
+head, and after `rounds` heads the rest meets again in buckets of longer keys, so no bucket's pairs are listed. Clear cases are settled by the signatures' estimate, the others by
 exact Jaccard likeness. Links are joined to classes by alternating star contraction.
 
 Words are case-folded pieces between white space; fewer than five words make one shingle. Null text, and text
@@ -159,6 +159,18 @@ def components(links: DataFrame, most: int = 60) -> DataFrame:
     return edges.select(F.col("u").alias("id"), F.col("v").alias("class_id"))
 
 
+def fine_bands(reps: DataFrame, k: int, rows: int, seed: int, bands: int = 100) -> DataFrame:
+    """(rep, band): keys of twice as many coordinates, chosen at random, so that unlike documents part."""
+    choice = np.random.default_rng(seed).permuted(np.tile(np.arange(k), (bands, 1)), axis=1)[:, :rows]
+
+    def run(frames):
+        for f in frames:
+            keys = [[xxhash.xxh3_64_intdigest(x.tobytes(), seed=1000 + i) - 2**63 for i, x in enumerate(np.frombuffer(s, np.uint32)[choice])] for s in f["sig"]]
+            yield pd.DataFrame({"rep": f["rep"], "keys": keys})
+
+    return reps.select("rep", "sig").mapInPandas(run, "rep long, keys array<long>").select("rep", F.explode("keys").alias("band"))
+
+
 def near_duplicates(docs: DataFrame, threshold: float = 0.8, k: int = 150, rows: int = 5, q: int = 5, seed: int = 1, rounds: int = 2, margin: float = 0.13) -> DataFrame:
     """doc_id, class_id of every document; class_id is the smallest doc_id of the class."""
     docs = docs.select("doc_id", "text")
@@ -166,29 +178,27 @@ def near_duplicates(docs: DataFrame, threshold: float = 0.8, k: int = 150, rows:
     same = sk.groupBy("set").agg(F.min("doc_id").alias("rep"), F.min_by(F.struct("sig", "bands"), "doc_id").alias("s"))
     reps = settle(same.select("set", "rep", "s.sig", "s.bands"), "reps")
     members = sk.select("doc_id", "set").join(reps.select("set", "rep"), "set").select("doc_id", "rep")
-    left = reps.select("rep", F.explode("bands").alias("band"))
-    sure, doubtful = [], []
-    for turn in range(rounds + 1):
+    left, found = reps.select("rep", F.explode("bands").alias("band")), []
+    for turn in range(2 * rounds):
+        if turn == rounds:
+            # what two heads did not settle meets again in buckets of longer keys
+            left = settle(fine_bands(reps.join(left.select("rep").distinct(), "rep", "left_semi"), k, 2 * rows, seed), "fine")
         pick = F.min(F.struct(F.xxhash64("rep", "band", F.lit(turn)).alias("o"), "rep"))
         heads = left.groupBy("band").agg(pick.alias("h"), F.count(F.lit(1)).alias("n")).where("n > 1").select("band", F.col("h.rep").alias("head"))
-        if turn < rounds:
-            held = settle(left.join(heads, "band").where("rep <> head").select("band", "rep", "head"), "held")
-        else:
-            rest = left.join(heads.select("band"), "band", "left_semi")
-            held = settle(rest.alias("x").join(rest.select("band", F.col("rep").alias("head")), "band").where("rep > head").select("band", "rep", "head"), "held")
+        held = settle(left.join(heads, "band").where("rep <> head").select("band", "rep", "head"), "held")
         pairs = held.select(F.least("rep", "head").alias("a"), F.greatest("rep", "head").alias("b")).distinct()
         est = settle(pair_up(pairs, reps), "pairs")
-        sure.append(est.where(F.col("est") >= threshold + margin).select("a", "b"))
-        doubtful.append(est.where(F.abs(F.col("est") - threshold) < margin).select("a", "b"))
-        if turn < rounds:
-            # only what clearly differs from the head, or may, needs another one
-            unsure = est.where(F.col("est") < threshold + margin).select("a", "b")
-            back = held.withColumn("a", F.least("rep", "head")).withColumn("b", F.greatest("rep", "head")).join(unsure, ["a", "b"], "left_semi")
-            left = settle(back.select("rep", "band"), "left")
-            if left.isEmpty():
-                break
-    join = lambda frames: frames[0] if len(frames) == 1 else frames[0].unionByName(join(frames[1:]))
-    links = join(sure).unionByName(exact(settle(join(doubtful).distinct(), "doubtful"), docs, q).where(F.col("j") >= threshold).select("a", "b"))
+        doubtful = est.where(F.abs(F.col("est") - threshold) < margin).select("a", "b")
+        near = est.where(F.col("est") >= threshold + margin).select("a", "b").unionByName(exact(doubtful, docs, q).where(F.col("j") >= threshold).select("a", "b"))
+        found.append(settle(near, "near"))
+        # members unlike their head need another one
+        left = held.withColumn("a", F.least("rep", "head")).withColumn("b", F.greatest("rep", "head")).join(found[-1], ["a", "b"], "left_anti").select("rep", "band")
+        left = settle(left, "left")
+        if left.isEmpty():
+            break
+    links = found[0]
+    for more in found[1:]:
+        links = links.unionByName(more)
     classes = components(links)
     got = members.join(classes.withColumnRenamed("id", "rep"), "rep", "left").select("doc_id", F.coalesce("class_id", "rep").alias("class_id"))
     got = got.groupBy("doc_id").agg(F.min("class_id").alias("class_id"))
