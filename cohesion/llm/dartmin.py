@@ -34,7 +34,7 @@ def shingles(text: str | None, q: int = 5) -> np.ndarray:
     words = (text or "").casefold().split()
     if not words:
         return np.empty(0, np.uint64)
-    if len(_WORDS) > 200_000:
+    if len(_WORDS) > 50_000:
         _WORDS.clear()
     for w in set(words).difference(_WORDS):
         _WORDS[w] = xxhash.xxh3_64_intdigest(w.encode("utf-8", "surrogatepass"))

@@ -31,7 +31,7 @@ def letters() -> np.ndarray:
 class Profiles:
     """Turns texts into unit hypervectors; the table of n-gram vectors is a cache of bounded size."""
 
-    def __init__(self, dims: int = 512, n: int = 3, seed: int = 17, cache: int = 40_000):
+    def __init__(self, dims: int = 512, n: int = 3, seed: int = 17, cache: int = 12_000):
         self.dims, self.n, self.seed, self.cache = dims, n, seed, cache
         self.letter: dict[int, np.ndarray] = {}
         self.clear()
@@ -79,7 +79,7 @@ class Profiles:
         got = self.grams(text)
         if got is None:
             return None
-        out, step = np.zeros(self.dims, np.float32), 20_000
+        out, step = np.zeros(self.dims, np.float32), 6_000
         for i in range(0, len(got[0]), step):  # a text of many scripts is added in parts
             if len(self.row) + step > 2 * self.cache or len(self.row) > self.cache:
                 self.clear()

@@ -26,8 +26,8 @@ _KIND: list = []
 def kinds() -> np.ndarray:
     """Per code point: 1 letter, 3 upper-case letter, 4 digit, 8 space, 0 another mark."""
     if not _KIND:
-        c = [chr(i) for i in range(0x110000)]
-        _KIND.append(np.fromiter(((1 if x.isalpha() else 0) + (2 if x.isupper() else 0) + (4 if x.isdigit() else 0) + (8 if x.isspace() else 0) for x in c), np.uint8, 0x110000))
+        kind = lambda x: (1 if x.isalpha() else 0) + (2 if x.isupper() else 0) + (4 if x.isdigit() else 0) + (8 if x.isspace() else 0)
+        _KIND.append(np.fromiter((kind(chr(i)) for i in range(0x110000)), np.uint8, 0x110000))
     return _KIND[0]
 
 
