@@ -5,8 +5,8 @@ a dart names a coordinate, and the earliest dart of each coordinate is kept. Two
 coordinate with the probability of their weighted Jaccard likeness. Work is near (elements + k log k).
 
 Documents with the same set of shingles are one from the start. Bands of coordinates are joined through a
-per-bucket head (a seeded choice, another one in each bucket); members that do not resemble the head get another
-head, and after `rounds` heads the rest meets again in buckets of longer keys, so no bucket's pairs are listed. Clear cases are settled by the signatures' estimate, the others by
+per-bucket head (the first in one of a few seeded orders); a bucket with members that do not resemble the head gets another
+head, and after `rounds` heads those members meet again in buckets of longer keys, so no bucket's pairs are listed. Clear cases are settled by the signatures' estimate, the others by
 exact Jaccard likeness. Links are joined to classes by alternating star contraction.
 
 Words are case-folded pieces between white space; fewer than five words make one shingle. Null text, and text
@@ -171,19 +171,20 @@ def fine_bands(reps: DataFrame, k: int, rows: int, seed: int, bands: int = 100)
     return reps.select("rep", "sig").mapInPandas(run, "rep long, keys array<long>").select("rep", F.explode("keys").alias("band"))
 
 
-def near_duplicates(docs: DataFrame, threshold: float = 0.8, k: int = 150, rows: int = 5, q: int = 5, seed: int = 1, rounds: int = 2, margin: float = 0.13) -> DataFrame:
+def near_duplicates(docs: DataFrame, threshold: float = 0.8, k: int = 150, rows: int = 5, q: int = 5, seed: int = 1, rounds: int = 2, margin: float = 0.13, orders: int = 3) -> DataFrame:
     """doc_id, class_id of every document; class_id is the smallest doc_id of the class."""
     docs = docs.select("doc_id", "text")
     sk = settle(sketches(docs, k, rows, q, seed), "sketches")
     same = sk.groupBy("set").agg(F.min("doc_id").alias("rep"), F.min_by(F.struct("sig", "bands"), "doc_id").alias("s"))
     reps = settle(same.select("set", "rep", "s.sig", "s.bands"), "reps")
     members = sk.select("doc_id", "set").join(reps.select("set", "rep"), "set").select("doc_id", "rep")
-    left, found = reps.select("rep", F.explode("bands").alias("band")), []
+    left, apart, found = reps.select("rep", F.explode("bands").alias("band")), None, []
     for turn in range(2 * rounds):
         if turn == rounds:
             # what two heads did not settle meets again in buckets of longer keys
-            left = settle(fine_bands(reps.join(left.select("rep").distinct(), "rep", "left_semi"), k, 2 * rows, seed), "fine")
-        pick = F.min(F.struct(F.xxhash64("rep", "band", F.lit(turn)).alias("o"), "rep"))
+            left = settle(fine_bands(reps.join(apart.select("rep").distinct(), "rep", "left_semi"), k, 2 * rows, seed), "fine")
+        # `orders` seeded orders: near copies share their heads in most buckets, so few pairs are new
+        pick = F.min(F.struct(F.xxhash64("rep", F.pmod("band", F.lit(orders)), F.lit(turn)).alias("o"), "rep"))
         heads = left.groupBy("band").agg(pick.alias("h"), F.count(F.lit(1)).alias("n")).where("n > 1").select("band", F.col("h.rep").alias("head"))
         held = settle(left.join(heads, "band").where("rep <> head").select("band", "rep", "head"), "held")
         pairs = held.select(F.least("rep", "head").alias("a"), F.greatest("rep", "head").alias("b")).distinct()
@@ -191,10 +192,11 @@ def near_duplicates(docs: DataFrame, threshold: float = 0.8, k: int = 150, rows:
         doubtful = est.where(F.abs(F.col("est") - threshold) < margin).select("a", "b")
         near = est.where(F.col("est") >= threshold + margin).select("a", "b").unionByName(exact(doubtful, docs, q).where(F.col("j") >= threshold).select("a", "b"))
         found.append(settle(near, "near"))
-        # members unlike their head need another one
-        left = held.withColumn("a", F.least("rep", "head")).withColumn("b", F.greatest("rep", "head")).join(found[-1], ["a", "b"], "left_anti").select("rep", "band")
-        left = settle(left, "left")
-        if left.isEmpty():
+        # a bucket with a member unlike its head stays, without that head
+        apart = held.withColumn("a", F.least("rep", "head")).withColumn("b", F.greatest("rep", "head")).join(found[-1], ["a", "b"], "left_anti").select("rep", "band")
+        apart = settle(apart, "apart")
+        left = held.select("rep", "band").join(apart.select("band").distinct(), "band", "left_semi")
+        if apart.isEmpty():
             break
     links = found[0]
     for more in found[1:]:
