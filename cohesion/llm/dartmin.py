@@ -49,15 +49,23 @@ def shingles(text: str | None, q: int = 5) -> np.ndarray:
 
 def signature(elements: np.ndarray, weights: np.ndarray | None = None, k: int = 150, seed: int = 1) -> np.ndarray:
     """k 32-bit names of the earliest darts of a non-empty weighted set."""
+    return signatures([elements], None if weights is None else [weights], k, seed)[0]
+
+
+def signatures(sets: list[np.ndarray], weights: list[np.ndarray] | None = None, k: int = 150, seed: int = 1) -> np.ndarray:
+    """One row of k names for each non-empty set; the darts of all sets are thrown together."""
     with np.errstate(over="ignore"):
-        if weights is None:
-            cells, room = elements, None
-        else:
-            count = np.ceil(weights).astype(np.int64)
+        sizes = np.array([len(x) for x in sets])
+        cells, owner, room = np.concatenate(sets), np.repeat(np.arange(len(sets)), sizes), None
+        total = sizes.astype(np.float64)
+        if weights is not None:
+            w = np.concatenate(weights).astype(np.float64)
+            count = np.ceil(w).astype(np.int64)
             level = np.arange(count.sum()) - np.repeat(count.cumsum() - count, count)
-            cells = np.where(level == 0, np.repeat(elements, count), mix64(np.repeat(elements, count) + level.astype(np.uint64) * GOLD))
-            room = np.minimum(1.0, np.repeat(weights, count) - level)
-        total = float(len(cells) if room is None else room.sum())
+            cells, owner, w = np.repeat(cells, count), np.repeat(owner, count), np.repeat(w, count)
+            cells = np.where(level == 0, cells, mix64(cells + level.astype(np.uint64) * GOLD))
+            room = np.minimum(1.0, w - level)
+            total = np.bincount(owner, room, len(sets))
         limit = (np.log(k) + 2) / total  # k ln k + 2k darts at a rate of k for each unit of rank
         state = mix64(cells ^ np.uint64(seed * 0x5851F42D4C957F2D % 2**64))
 
@@ -65,41 +73,50 @@ def signature(elements: np.ndarray, weights: np.ndarray | None = None, k: int =
             return -np.log((s >> np.uint64(11)).astype(np.float64) / 2**53 + 2**-54) / k
 
         rank = waits(state)
-        best, name = np.full(k, np.inf), np.zeros(k, np.uint32)
+        best, name = np.full(len(sets) * k, np.inf), np.zeros(len(sets) * k, np.uint32)
         while True:
-            at, thrown = np.flatnonzero(rank <= limit), []
+            at = np.flatnonzero(rank <= limit[owner])
             while len(at):
-                dart = mix64(state[at] + GOLD)
-                ok = slice(None) if room is None else (mix64(dart) >> np.uint64(11)).astype(np.float64) / 2**53 < room[at]
-                thrown.append((rank[at][ok], dart[ok]))
+                dart, r = mix64(state[at] + GOLD), rank[at]
                 state[at] = mix64(dart ^ GOLD)
-                rank[at] += waits(state[at])
-                at = at[rank[at] <= limit]
-            if thrown:
-                r, dart = (np.concatenate(x) for x in zip(*thrown))
-                c, d = (dart % np.uint64(k)).astype(np.int64), (dart >> np.uint64(32)).astype(np.uint32)
-                order = np.argsort(-r, kind="stable")  # the earliest dart of a coordinate is written last
-                c, r, d = c[order], r[order], d[order]
-                better = r < best[c]
-                name[c[better]], best[c[better]] = d[better], r[better]
-            if np.isfinite(best).all():
-                return name
-            limit *= 2
+                rank[at] = r + waits(state[at])
+                c, d = owner[at] * k + (dart % np.uint64(k)).astype(np.int64), (dart >> np.uint64(32)).astype(np.uint32)
+                if room is not None:
+                    ok = (mix64(dart) >> np.uint64(11)).astype(np.float64) / 2**53 < room[at]
+                    c, d, r = c[ok], d[ok], r[ok]
+                np.minimum.at(best, c, r)
+                won = r == best[c]
+                name[c[won]] = d[won]
+                at = at[rank[at] <= limit[owner[at]]]
+            short = ~np.isfinite(best.reshape(len(sets), k)).all(axis=1)
+            if not short.any():
+                return name.reshape(len(sets), k)
+            limit[short] *= 2
 
 
 def sketches(docs: DataFrame, k: int, rows: int, q: int, seed: int) -> DataFrame:
     """doc_id, set (digest of the shingle set), sig, bands."""
 
+    def throw(held):
+        out = []
+        for (doc_id, x), sig in zip(held, signatures([x for _, x in held], None, k, seed)):
+            bands = [xxhash.xxh3_64_intdigest(sig[i : i + rows].tobytes(), seed=i) - 2**63 for i in range(0, k - rows + 1, rows)]
+            out.append((doc_id, xxhash.xxh3_128_hexdigest(x.tobytes()), sig.tobytes(), bands))
+        return pd.DataFrame(out, columns=["doc_id", "set", "sig", "bands"])
+
     def run(frames):
         for f in frames:
-            out = []
+            held, cells = [], 0
             for doc_id, text in zip(f["doc_id"], f["text"]):
                 x = shingles(text, q)
                 if len(x):
-                    sig = signature(x, None, k, seed)
-                    bands = [xxhash.xxh3_64_intdigest(sig[i : i + rows].tobytes(), seed=i) - 2**63 for i in range(0, k - rows + 1, rows)]
-                    out.append((doc_id, xxhash.xxh3_128_hexdigest(x.tobytes()), sig.tobytes(), bands))
-            yield pd.DataFrame(out, columns=["doc_id", "set", "sig", "bands"])
+                    held.append((doc_id, x))
+                    cells += len(x)
+                if cells > 30_000:
+                    yield throw(held)
+                    held, cells = [], 0
+            if held:
+                yield throw(held)
 
     x = docs.where(F.col("doc_id").isNotNull() & F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     return x.mapInPandas(run, "doc_id long, set string, sig binary, bands array<long>")
@@ -122,21 +139,13 @@ def exact(pairs: DataFrame, docs: DataFrame, q: int) -> DataFrame:
 
     def run(frames):
         for f in frames:
-            yield pd.DataFrame({"id": f["id"], "set": [shingles(t, q).tobytes() for t in f["text"]]})
-
-    @F.pandas_udf(DoubleType())
-    def jaccard(x: pd.Series, y: pd.Series) -> pd.Series:
-        out = []
-        for a, b in zip(x, y):
-            a, b = np.frombuffer(a, np.uint64), np.frombuffer(b, np.uint64)
-            n = len(np.intersect1d(a, b, assume_unique=True))
-            out.append(n / (len(a) + len(b) - n))
-        return pd.Series(out, dtype=float)
+            yield pd.DataFrame({"id": f["id"], "set": [shingles(t, q).view(np.int64) for t in f["text"]]})
 
     ids = pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct()
-    sets = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(ids, "id", "left_semi").mapInPandas(run, "id long, set binary")
+    sets = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(ids, "id", "left_semi").mapInPandas(run, "id long, set array<long>")
     a, b = (sets.select(F.col("id").alias(n), F.col("set").alias(f"set_{n}")) for n in "ab")
-    return pairs.select("a", "b").join(a, "a").join(b, "b").select("a", "b", jaccard("set_a", "set_b").alias("j"))
+    both = pairs.select("a", "b").join(a, "a").join(b, "b").withColumn("n", F.size(F.array_intersect("set_a", "set_b")))
+    return both.select("a", "b", (F.col("n") / (F.size("set_a") + F.size("set_b") - F.col("n"))).alias("j"))
 
 
 def components(links: DataFrame, most: int = 60) -> DataFrame:
