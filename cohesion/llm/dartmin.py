@@ -180,7 +180,7 @@ def fine_bands(reps: DataFrame, k: int, rows: int, seed: int, bands: int = 100)
     return reps.select("rep", "sig").mapInPandas(run, "rep long, keys array<long>").select("rep", F.explode("keys").alias("band"))
 
 
-def near_duplicates(docs: DataFrame, threshold: float = 0.8, k: int = 150, rows: int = 5, q: int = 5, seed: int = 1, rounds: int = 2, margin: float = 0.13, orders: int = 3) -> DataFrame:
+def near_duplicates(docs: DataFrame, threshold: float = 0.8, k: int = 150, rows: int = 5, q: int = 5, seed: int = 1, rounds: int = 2, margin: float = 0.13, orders: int = 1) -> DataFrame:
     """doc_id, class_id of every document; class_id is the smallest doc_id of the class."""
     docs = docs.select("doc_id", "text")
     sk = settle(sketches(docs, k, rows, q, seed), "sketches")
