@@ -63,3 +63,58 @@ def report(cliques: DataFrame, loads: DataFrame, k: int, passes: int) -> DataFra
     ranked = keep(ranking(loads))
     b, u = best_prefix(completions(cliques, ranked)), upper_bound(ranked, k, passes)
     return b.join(u).withColumn("rel_err", F.when(F.col("density") > 0, (F.col("ub") - F.col("density")) / F.col("density")))
+
+
+def _hull(x: list[int], y: list[int]) -> list[int]:
+    """Positions of the corners of the least concave majorant, equal slopes merged."""
+    out: list[int] = []
+    for i in range(len(x)):
+        while len(out) > 1 and (y[out[-1]] - y[out[-2]]) * (x[i] - x[out[-1]]) <= (y[i] - y[out[-1]]) * (x[out[-1]] - x[out[-2]]):
+            out.pop()
+        out.append(i)
+    return out
+
+
+def split_by_load(done: DataFrame, chunk: int = 65_536) -> DataFrame:
+    """(v, i, block, density) from completions: blocks end at the corners of the majorant of (i, cum_y).
+
+    Chunks of positions give their own corners first; only those meet in one task.
+    """
+    origin = done.sparkSession.createDataFrame([(0, 0)], "i long, cum_y long")
+
+    def corners(f):
+        f = f.sort_values("i")
+        return f.iloc[_hull(f["i"].tolist(), f["cum_y"].tolist())][["i", "cum_y"]]
+
+    local = done.select("i", "cum_y", F.floor(F.col("i") / chunk).alias("c")).groupBy("c").applyInPandas(corners, "i long, cum_y long")
+    ends = keep(local.unionByName(origin).withColumn("c", F.lit(0)).groupBy("c").applyInPandas(corners, "i long, cum_y long"))
+    w = Window.orderBy("i")
+    ends = ends.select("i", F.row_number().over(w).alias("n"), ((F.col("cum_y") - F.lag("cum_y").over(w)) / (F.col("i") - F.lag("i").over(w))).alias("density")).where("i > 0")
+    marked = done.select("v", "i").join(ends.select("i", F.lit(1).cast("long").alias("last")), "i", "left").withColumn("last", F.coalesce("last", F.lit(0)))
+    placed = running(marked, "last").select("v", "i", (F.col("cum_last") - F.col("last") + 1).cast("int").alias("block"))
+    return placed.join(ends.select((F.col("n") - 1).cast("int").alias("block"), "density"), "block").select("v", "i", "block", "density")
+
+
+def settle_back(weights: DataFrame, blocks: DataFrame) -> DataFrame:
+    """(members, a): each clique's weight outside its last block goes to its members there, in equal parts."""
+    z = weights.select("members", "a", F.posexplode("members").alias("pos", "v")).join(blocks.select("v", "block"), "v")
+    z = z.groupBy("members", "a").agg(F.sort_array(F.collect_list(F.struct("pos", "block"))).alias("s"))
+    z = z.withColumn("b", F.transform("s", lambda x: x["block"])).withColumn("top", F.array_max("b"))
+    moved = F.aggregate(F.zip_with("b", "a", lambda b, a: F.when(b < F.col("top"), a).otherwise(0.0)), F.lit(0.0), lambda s, x: s + x)
+    z = z.withColumn("part", moved / F.size(F.filter("b", lambda b: b == F.col("top"))))
+    return z.select("members", F.zip_with("b", "a", lambda b, a: F.when(b == F.col("top"), a + F.col("part")).otherwise(0.0)).alias("a"))
+
+
+def feasible(weights: DataFrame, tol: float = 1e-9) -> DataFrame:
+    """One row feasible: every clique gives one unit, no weight is negative."""
+    total = F.aggregate("a", F.lit(0.0), lambda s, x: s + x)
+    return weights.agg(F.coalesce(F.bool_and((F.abs(total - 1) < tol) & F.forall("a", lambda x: x >= -tol)), F.lit(True)).alias("feasible"))
+
+
+def stable(weights: DataFrame, members: DataFrame, tol: float = 1e-12) -> DataFrame:
+    """One row stable: loads inside exceed all loads outside, and no crossing clique gives anything inside."""
+    z = weights.select(F.monotonically_increasing_id().alias("c"), F.explode(F.arrays_zip("members", "a")).alias("z")).select("c", F.col("z.members").alias("v"), F.col("z.a").alias("a"))
+    z = keep(z.join(members.select("v", F.lit(1).alias("own")), "v", "left").withColumn("own", F.coalesce("own", F.lit(0))))
+    r = z.groupBy("v", "own").agg(F.sum("a").alias("r")).agg(F.min(F.when(F.col("own") == 1, F.col("r"))).alias("low"), F.max(F.when(F.col("own") == 0, F.col("r"))).alias("high"))
+    bad = z.groupBy("c").agg(F.min("own").alias("lo"), F.sum(F.col("own") * F.col("a")).alias("given")).agg(F.count_if((F.col("lo") == 0) & (F.col("given") > tol)).alias("bad"))
+    return r.join(bad).select(((F.col("bad") == 0) & (F.col("high").isNull() | (F.col("low") > F.col("high")))).alias("stable"))

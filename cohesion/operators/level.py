@@ -143,3 +143,33 @@ def sampled(cliques: DataFrame, passes: int, sigma: int = 10_000_000, seed: int
     kept = keep(cl.sample(cliques, rate, seed))
     loads = synchronous(kept, passes) if mode == "sync" else blocked(kept, passes, 1, 1, "shuffle") if sigma <= 1_000_000 else blocked(kept, passes)
     return loads, kept, rate
+
+
+def tracked(cliques: DataFrame, k: int, passes: int, start: DataFrame | None = None, budget: int = 5_000_000) -> DataFrame:
+    """(members, a) of sequential passes with a weight for each (clique, member), from the uniform or a given feasible start.
+
+    Inherently sequential: one task, after a check of the number of cliques.
+    """
+    _check(passes)
+    x = cliques.select(F.array_sort("members").alias("members"), F.array_repeat(F.lit(1.0 / k), k).alias("a")) if start is None else start.select("members", "a")
+    if (size := x.count()) > budget:
+        raise MemoryError(f"{size} cliques exceed the budget of {budget} for one task; use blocked() or a sample")
+
+    def run(f: pd.DataFrame) -> pd.DataFrame:
+        rows, a = np.stack(f["members"].to_numpy()), np.stack(f["a"].to_numpy()).astype(float)
+        if (np.abs(a.sum(axis=1) - 1) > 1e-9).any() or (a < -1e-9).any():
+            raise ValueError("the start is no feasible spread")
+        turn = np.lexsort(rows.T[::-1])[::-1]
+        rows, a = rows[turn], a[turn]
+        ids, at = np.unique(rows, return_inverse=True)
+        at = at.reshape(rows.shape)
+        # units are scaled by t + 1, so a pass adds whole ones
+        load, listed = np.bincount(at.ravel(), a.ravel(), len(ids)).tolist(), at.tolist()
+        for _ in range(passes):
+            for c, m in enumerate(listed):
+                j = min(range(len(m)), key=lambda j: (round(load[m[j]], 9), m[j]))
+                load[m[j]] += 1
+                a[c, j] += 1
+        return pd.DataFrame({"members": list(rows), "a": list(a / (passes + 1))})
+
+    return x.withColumn("g", F.lit(0)).groupBy("g").applyInPandas(run, "members array<long>, a array<double>")
