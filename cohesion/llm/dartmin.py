@@ -5,9 +5,10 @@ a dart names a coordinate, and the earliest dart of each coordinate is kept. Two
 coordinate with the probability of their weighted Jaccard likeness. Work is near (elements + k log k).
 
 Documents with the same set of shingles are one from the start. Bands of coordinates are joined through a
-per-bucket head (the first in one of a few seeded orders); a bucket with members that do not resemble the head gets another
-head, and after `rounds` heads those members meet again in buckets of longer keys, so no bucket's pairs are listed. Clear cases are settled by the signatures' estimate, the others by
-exact Jaccard likeness. Links are joined to classes by alternating star contraction.
+bucket's head (the first in one of a few seeded orders), for `rounds` heads; then all members of the buckets that still hold
+several classes are compared across the classes, block by block, so a pair that shares a bucket is never dropped unseen. Clear
+cases are settled by the signatures' estimate, the others by exact Jaccard likeness. Links are joined to classes by alternating
+star contraction.
 
 Words are case-folded pieces between white space; fewer than five words make one shingle. Null text, and text
 without words, is a class of its own. Rows that repeat a doc_id are one document. Null ids are left out of links and
@@ -168,16 +169,56 @@ def components(links: DataFrame, most: int = 60) -> DataFrame:
     return edges.select(F.col("u").alias("id"), F.col("v").alias("class_id"))
 
 
-def fine_bands(reps: DataFrame, k: int, rows: int, seed: int, bands: int = 100) -> DataFrame:
-    """(rep, band): keys of twice as many coordinates, chosen at random, so that unlike documents part."""
-    choice = np.random.default_rng(seed).permuted(np.tile(np.arange(k), (bands, 1)), axis=1)[:, :rows]
+def cross(open_rows: DataFrame, reps: DataFrame, k: int, rows: int, least: float, chunk: int = 400) -> DataFrame:
+    """(a, b, est) of all pairs of unlike class that share a bucket, where the estimate is above `least`; each pair once.
+
+    open_rows has (at, band, rep, class). Members outside a bucket's largest class are compared with all others, in
+    blocks of `chunk` by `chunk` members, so neither a large bucket nor a large class lands in one task.
+    """
+    sizes = open_rows.groupBy("band", "class").agg(F.count(F.lit(1)).alias("n")).groupBy("band").agg(F.max(F.struct("n", "class")).alias("m"), F.sum("n").alias("n"))
+    parts = sizes.select("band", F.col("m.class").alias("main"), F.ceil((F.col("n") - F.col("m.n")) / chunk).cast("int").alias("few"), F.ceil(F.col("m.n") / chunk).cast("int").alias("many"))
+    x = open_rows.join(parts, "band")
+    h = F.xxhash64("rep", F.lit(5))
+    x = x.withColumn("c", F.when(F.col("class") == F.col("main"), F.col("few") + F.pmod(h, "many")).otherwise(F.pmod(h, "few")).cast("int"))
+    up = "transform(sequence(0, least(c, few - 1)), i -> struct(i AS i, c AS j))"
+    down = "CASE WHEN c < few THEN transform(sequence(c + 1, few + many - 1), j -> struct(c AS i, j AS j)) ELSE array() END"
+    x = x.select("at", "band", "rep", "class", "c", F.explode(F.expr(f"concat({up}, {down})")).alias("t")).select("at", "band", "rep", "class", "c", "t.i", "t.j")
+    x = x.join(reps.select("rep", "sig"), "rep").repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
+    bands = len(range(0, k - rows + 1, rows))
+
+    def compare(f):
+        sig = np.frombuffer(b"".join(f["sig"]), np.uint32).reshape(-1, k)
+        rep, cls, c, (i, j, at) = f["rep"].to_numpy(), f["class"].to_numpy(), f["c"].to_numpy(), f[["i", "j", "at"]].iloc[0]
+        there = np.flatnonzero(c == j)
+        out = []
+        for one in np.flatnonzero(c == i):
+            others = there[cls[there] != cls[one]]
+            if i == j:
+                others = others[others > one]
+            equal = sig[others] == sig[one]
+            est = equal.mean(axis=1)
+            # a pair may share several buckets: only the first one gives it
+            first = equal[:, : bands * rows].reshape(-1, bands, rows).all(axis=2).argmax(axis=1)
+            for o in np.flatnonzero((est > least) & (first == at)):
+                out.append((min(rep[one], rep[others[o]]), max(rep[one], rep[others[o]]), est[o]))
+        return pd.DataFrame(out, columns=["a", "b", "est"])
 
     def run(frames):
+        held = None
         for f in frames:
-            keys = [[xxhash.xxh3_64_intdigest(x.tobytes(), seed=1000 + i) - 2**63 for i, x in enumerate(np.frombuffer(s, np.uint32)[choice])] for s in f["sig"]]
-            yield pd.DataFrame({"rep": f["rep"], "keys": keys})
+            f = f if held is None else pd.concat([held, f], ignore_index=True)
+            if not len(f):
+                continue
+            key = f[["band", "i", "j"]].to_numpy()
+            cuts = [0, *(np.flatnonzero((key[1:] != key[:-1]).any(axis=1)) + 1)]
+            got = [compare(f.iloc[s:e]) for s, e in zip(cuts, cuts[1:])]
+            if got:
+                yield pd.concat(got, ignore_index=True)
+            held = f.iloc[cuts[-1] :]
+        if held is not None and len(held):
+            yield compare(held)
 
-    return reps.select("rep", "sig").mapInPandas(run, "rep long, keys array<long>").select("rep", F.explode("keys").alias("band"))
+    return x.mapInPandas(run, "a long, b long, est double")
 
 
 def near_duplicates(docs: DataFrame, threshold: float = 0.8, k: int = 150, rows: int = 5, q: int = 5, seed: int = 1, rounds: int = 2, margin: float = 0.13, orders: int = 1) -> DataFrame:
@@ -187,30 +228,43 @@ def near_duplicates(docs: DataFrame, threshold: float = 0.8, k: int = 150, rows:
     same = sk.groupBy("set").agg(F.min("doc_id").alias("rep"), F.min_by(F.struct("sig", "bands"), "doc_id").alias("s"))
     reps = settle(same.select("set", "rep", "s.sig", "s.bands"), "reps")
     members = sk.select("doc_id", "set").join(reps.select("set", "rep"), "set").select("doc_id", "rep")
-    left, apart, found = reps.select("rep", F.explode("bands").alias("band")), None, []
-    for turn in range(2 * rounds):
-        if turn == rounds:
-            # what two heads did not settle meets again in buckets of longer keys
-            left = settle(fine_bands(reps.join(apart.select("rep").distinct(), "rep", "left_semi"), k, 2 * rows, seed), "fine")
+    left, found, first = reps.select("rep", F.posexplode("bands").alias("at", "band")), [], None
+
+    def linked(est):
+        doubtful = est.where(F.abs(F.col("est") - threshold) < margin).select("a", "b")
+        near = est.where(F.col("est") >= threshold + margin).select("a", "b").unionByName(exact(doubtful, docs, q).where(F.col("j") >= threshold).select("a", "b"))
+        return settle(near, "near")
+
+    for turn in range(rounds):
         # `orders` seeded orders: near copies share their heads in most buckets, so few pairs are new
         pick = F.min(F.struct(F.xxhash64("rep", F.pmod("band", F.lit(orders)), F.lit(turn)).alias("o"), "rep"))
         heads = left.groupBy("band").agg(pick.alias("h"), F.count(F.lit(1)).alias("n")).where("n > 1").select("band", F.col("h.rep").alias("head"))
-        held = settle(left.join(heads, "band").where("rep <> head").select("band", "rep", "head"), "held")
+        held = settle(left.join(heads, "band").where("rep <> head").select("at", "band", "rep", "head"), "held")
+        first = held if first is None else first
         pairs = held.select(F.least("rep", "head").alias("a"), F.greatest("rep", "head").alias("b")).distinct()
-        est = settle(pair_up(pairs, reps), "pairs")
-        doubtful = est.where(F.abs(F.col("est") - threshold) < margin).select("a", "b")
-        near = est.where(F.col("est") >= threshold + margin).select("a", "b").unionByName(exact(doubtful, docs, q).where(F.col("j") >= threshold).select("a", "b"))
-        found.append(settle(near, "near"))
+        found.append(linked(settle(pair_up(pairs, reps), "pairs")))
         # a bucket with a member unlike its head stays, without that head
-        apart = held.withColumn("a", F.least("rep", "head")).withColumn("b", F.greatest("rep", "head")).join(found[-1], ["a", "b"], "left_anti").select("rep", "band")
-        apart = settle(apart, "apart")
-        left = held.select("rep", "band").join(apart.select("band").distinct(), "band", "left_semi")
-        if apart.isEmpty():
+        apart = held.withColumn("a", F.least("rep", "head")).withColumn("b", F.greatest("rep", "head")).join(found[-1], ["a", "b"], "left_anti").select("band").distinct()
+        left = settle(held.select("at", "rep", "band").join(apart, "band", "left_semi"), "apart")
+        if left.isEmpty():
             break
     links = found[0]
     for more in found[1:]:
         links = links.unionByName(more)
-    classes = components(links)
+    classes = settle(components(links), "classes")
+    # all members of the buckets that still hold several classes: every pair of unlike class is compared
+    class_of = lambda x, of, name: x.join(classes.select(F.col("id").alias(of), F.col("class_id").alias(name)), of, "left").withColumn(name, F.coalesce(name, of))
+    first = class_of(class_of(first, "rep", "class"), "head", "head_class")
+    open_bands = settle(first.where("class <> head_class").select("band").distinct(), "open")
+    if not open_bands.isEmpty():
+        first = settle(first.join(open_bands, "band", "left_semi"), "members")
+        rows_open = first.select("at", "band", "rep", "class").unionByName(first.select("at", "band", F.col("head").alias("rep"), F.col("head_class").alias("class")).distinct())
+        late = linked(settle(cross(rows_open, reps, k, rows, threshold - margin), "pairs"))
+        if not late.isEmpty():
+            late = class_of(class_of(late, "a", "ca"), "b", "cb").select(F.col("ca").alias("a"), F.col("cb").alias("b"))
+            merged = components(late).withColumnRenamed("class_id", "last").withColumnRenamed("id", "class_id")
+            both = classes.unionByName(late.select(F.explode(F.array("a", "b")).alias("id")).distinct().join(classes, "id", "left_anti").select("id", F.col("id").alias("class_id")))
+            classes = both.join(merged, "class_id", "left").select("id", F.coalesce("last", "class_id").alias("class_id"))
     got = members.join(classes.withColumnRenamed("id", "rep"), "rep", "left").select("doc_id", F.coalesce("class_id", "rep").alias("class_id"))
     got = got.groupBy("doc_id").agg(F.min("class_id").alias("class_id"))
     every = docs.select(F.col("doc_id").cast("long").alias("doc_id"))

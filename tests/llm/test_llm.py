@@ -216,6 +216,25 @@ def test_dartmin(spark, docs, edge):
     assert dartmin.keep_one(edge).count() == 5
 
 
+def test_dartmin_link_of_an_inner_member(spark):
+    """The last text of a family is near one inner member only, which resembles every head of their buckets."""
+    rng, rows = np.random.default_rng(11), []
+    for family in range(20):
+        inner = [f"w{i}" for i in rng.integers(0, 10**12, 200)]
+
+        def edited(places):
+            x = list(inner)
+            for p in places:
+                x[p] = f"y{rng.integers(0, 10**12)}"
+            return " ".join(x)
+
+        texts = [edited([int(p)]) for p in rng.integers(5, 195, 60)]
+        texts[30] = " ".join(inner)
+        rows += [(1000 * family + i, x) for i, x in enumerate([*texts, edited((20, 70, 120, 170))])]
+    got = {r.doc_id: r.class_id for r in dartmin.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string").repartition(8)).collect()}
+    assert got == {d: d - d % 1000 for d, _ in rows}
+
+
 def test_dart_likeness():
     """Agreement of signatures is near the weighted Jaccard likeness."""
     rng = np.random.default_rng(3)
