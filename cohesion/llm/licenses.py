@@ -2,8 +2,9 @@
 
 Native DataFrame functions only. Terms are lower-case runs of letters and digits (with inner dots). Weights are counts
 times ln((1 + templates) / (1 + templates with the term)) + 1, so a line can be scored without corpus statistics.
-Lines without a template term have cosine 0 and are dropped before any shuffle; only their scores are zero, so no
-match is lost.
+Lines that cannot reach the threshold are dropped before any shuffle: a line's cosine is at most the length of the part of the
+template's unit vector that it shares, so of each template the terms are listed without which that part is too short; and the others must
+reach the threshold when unknown terms count once. Both come from the templates and the threshold, so no match is lost.
 
 Null text has no license of its own; null paths inherit nothing; repeated rows are scored each; empty tables give no
 rows; ties go to the first license name.
@@ -31,8 +32,6 @@ TEMPLATES = {
     "CC0-1.0": "Dedicated to the public domain under CC0 1.0 Universal",
 }
 TERM = r"[a-z0-9]+(?:\.[a-z0-9]+)*"
-# a line can only match when it names a license: each template holds one of these
-ANCHOR = r"(?i)licen[sc]e|cc0|public domain|\bcc by|redistribution"
 
 
 def weights(templates: dict[str, str]) -> tuple[list[tuple[str, str, float]], dict[str, float], float]:
@@ -47,12 +46,47 @@ def weights(templates: dict[str, str]) -> tuple[list[tuple[str, str, float]], di
     return rows, idf, math.log(1 + len(counts)) + 1
 
 
+def needed(rows: list[tuple[str, str, float]], threshold: float) -> set[str]:
+    """Terms of which a line holds at least one if its cosine to some template reaches the threshold."""
+    room = max(0.0, threshold - 1e-6) ** 2
+    out = set()
+    for name in {r[0] for r in rows}:
+        spare, of = room, [(t, w) for k, t, w in rows if k == name]
+        # terms of many templates, then short ones, are the common ones: they are left out while the rest stays needed
+        for t, w in sorted(of, key=lambda x: (-sum(t == x[0] for _, t, _ in rows), len(x[0]), x[0])):
+            if w * w < spare:
+                spare -= w * w
+            else:
+                out.add(t)
+    return out
+
+
+def within_reach(lines: DataFrame, rows: list[tuple[str, str, float]], idf: dict[str, float], other: float, threshold: float) -> DataFrame:
+    """Lines whose cosine could reach the threshold: unknown terms count once in the norm, which is at most the true one."""
+    known = F.array(*map(F.lit, idf))
+    value = F.create_map(*[F.lit(x) for pair in idf.items() for x in pair])
+    x = lines.withColumn("all", F.regexp_extract_all(F.lower("s"), F.lit(f"({TERM})")))
+    x = x.withColumn("held", F.filter("all", lambda t: F.array_contains(known, t))).withColumn("far", F.size(F.array_except("all", known)))
+    x = x.withColumn("part", F.transform(F.array_distinct("held"), lambda t: F.struct(t.alias("t"), ((F.size("held") - F.size(F.array_remove("held", t))) * value[t]).alias("x"))))
+    x = x.withColumn("low", F.aggregate("part", F.lit(0.0), lambda a, e: a + e["x"] * e["x"]) + F.col("far") * F.lit(other**2))
+
+    def dot(name):
+        unit = F.create_map(*[F.lit(v) for k, t, w in rows if k == name for v in (t, w)])
+        return F.aggregate("part", F.lit(0.0), lambda a, e: a + e["x"] * F.coalesce(unit[e["t"]], F.lit(0.0)))
+
+    x = x.withColumn("top", F.array_max(F.array(*map(dot, sorted({r[0] for r in rows})))))
+    # exploding, unlike a filter, is not pushed below the columns it needs
+    return x.withColumn("in", F.explode(F.when(F.col("top") >= max(0.0, threshold - 1e-6) * F.sqrt("low"), F.array(F.lit(1))))).select(lines.columns)
+
+
 def direct(files: DataFrame, templates: dict[str, str] = TEMPLATES, threshold: float = 0.6) -> DataFrame:
     """path, license, cosine, lines: the best template of each file that has a matching line."""
     spark, (rows, idf, other) = files.sparkSession, weights(templates)
     template = F.broadcast(spark.createDataFrame(rows, "license string, term string, w double"))
     known = F.broadcast(spark.createDataFrame(list(idf.items()), "term string, idf double"))
-    lines = files.select("path", F.posexplode(F.split(F.coalesce("text", F.lit("")), r"\R")).alias("line", "s")).where(F.col("s").rlike(ANCHOR))
+    some = "|".join(re.escape(t) for t in sorted(needed(rows, threshold)))
+    lines = files.select("path", F.posexplode(F.split(F.coalesce("text", F.lit("")), r"\R")).alias("line", "s")).where(F.lower("s").rlike(f"(?<![a-z0-9])(?:{some})(?![a-z0-9])"))
+    lines = within_reach(lines, rows, idf, other, threshold)
     # a copy of a file's path may repeat: a line is one row, told apart by its own id
     terms = lines.withColumn("uid", F.monotonically_increasing_id()).select("path", "uid", F.explode(F.regexp_extract_all(F.lower("s"), F.lit(f"({TERM})"))).alias("term"))
     tf = terms.groupBy("path", "uid", "term").agg(F.count(F.lit(1)).alias("n")).join(known, "term", "left").withColumn("x", F.col("n") * F.coalesce("idf", F.lit(other)))

@@ -146,6 +146,30 @@ def test_licenses(spark, sf, docs, edge):
     assert got["s/z.py"] == (None, "none", None) and got["r/a/w.py"] == ("Apache-2.0", "header", None) and got[None][1] == "none"
 
 
+def test_license_lines_of_other_wording(spark):
+    """Lines that reach the cosine by any of a template's terms, and templates given by the caller."""
+    want = {
+        "CC-BY-SA 4.0": "CC-BY-SA-4.0",
+        "CC-BY-NC 4.0": "CC-BY-NC-4.0",
+        "CC-BY 4.0": "CC-BY-4.0",
+        "# This Source Code Form is subject to the terms of the Mozilla Public": "MPL-2.0",
+        "This work is under the GNU General Public": "GPL-3.0",
+        "under the Apache 2.0": "Apache-2.0",
+        "The code of the public library": None,
+    }
+    files = spark.createDataFrame([(f"d/{i}", f"first line\n{line}\nlast") for i, line in enumerate(want)], "path string, text string")
+    got = {r.path: r.license for r in licenses.scan(files).collect()}
+    assert got == {f"d/{i}": name for i, name in enumerate(want.values())}
+    own = {"Own": "Free for any use by anyone", "Other": "All rights are kept"}
+    files = spark.createDataFrame([("a", "free for any use"), ("b", "rights are kept"), ("c", "nothing")], "path string, text string")
+    assert {r.path: r.license for r in licenses.direct(files, own).collect()} == {"a": "Own", "b": "Other"}
+    # no set of terms without a needed one reaches the threshold
+    rows, _, _ = licenses.weights(licenses.TEMPLATES)
+    need = licenses.needed(rows, 0.6)
+    for name in licenses.TEMPLATES:
+        assert sum(w * w for k, t, w in rows if k == name and t not in need) ** 0.5 < 0.6
+
+
 def test_langid(spark, sf, docs, edge):
     got = queries.op6_langid(spark, sf).toPandas().merge(docs, on="doc_id")
     test = got[got.held_out & got.lang.notna()]
