@@ -1,8 +1,9 @@
 """Sainte-Lague apportionment of equal-token blocks to sources and shards, then seeded block selection.
 
 Sources share a budget by weight; a target stops at `most` times its source's size and the excess is dealt
-again. Blocks go to the highest quotients size / (2 * seats + 1). Each source is split in hash shards, its
-seats are apportioned to them the same way, and a seeded choice of blocks fills each shard's quota.
+again. Blocks go to the highest quotients size / (2 * seats + 1). A block is at most a `fine`-th of the smallest positive
+target, so small sources keep their share however large the corpus is. Each source is split in hash shards of at most
+about `blocks` blocks, its seats are apportioned to them the same way, and a seeded choice of blocks fills each shard's quota.
 
 Null text has size 0; null source is a source of its own, ordered last; null ids and repeated rows are
 ordinary rows; empty tables give no rows. One row per source reaches the driver; more than `max_sources`
@@ -11,6 +12,8 @@ raises an error.
 
 from __future__ import annotations
 
+import heapq
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -43,18 +46,56 @@ def sainte_lague(wants: np.ndarray, seats: int, limits: np.ndarray | None = None
     limits = np.full(len(wants), np.iinfo(np.int64).max) if limits is None else np.asarray(limits)
     if seats <= 0 or wants.sum() <= 0:
         return np.zeros(len(wants), dtype=np.int64)
-    # a safe part of the exact share first, then single seats by quotient
-    got = np.minimum(np.maximum(np.floor(wants / wants.sum() * seats).astype(np.int64) - 1, 0), limits)
-    while got.sum() < seats:
-        quotient = np.where(got < limits, wants / (2 * got + 1), -1.0)
-        if (best := int(np.argmax(quotient))) < 0 or quotient[best] <= 0:
-            break
-        got[best] += 1
+    # all seats above some quotient first (the smallest that does not overfill), then single seats by quotient
+    fill = lambda d: np.minimum(np.floor(wants / d + 0.5), limits).astype(np.int64)
+    low, high = 0.0, 2.0 * float(wants.sum()) + 1.0
+    for _ in range(100):
+        mid = (low + high) / 2
+        low, high = (low, mid) if mid > 0 and wants.max() / mid < 2**62 and fill(mid).sum() <= seats else (mid, high)
+    got = fill(high * (1 + 1e-9))
+    left = int(seats - got.sum())
+    heap = [(-wants[i] / (2 * got[i] + 1), i) for i in np.flatnonzero((got < limits) & (wants > 0)).tolist()]
+    heapq.heapify(heap)
+    while left > 0 and heap:
+        _, i = heapq.heappop(heap)
+        got[i] += 1
+        left -= 1
+        if got[i] < limits[i]:
+            heapq.heappush(heap, (-wants[i] / (2 * got[i] + 1), i))
     return got
 
 
-def mix(docs: DataFrame, weights=(3, 1, 2), share: float = 1.5, most: int = 2, seed: int = 7, blocks: int = 200_000, shard_words: int = 8_000_000, max_sources: int = 100_000) -> DataFrame:
+def block_words(goal: list[float], blocks: int, fine: int) -> int:
+    """Words of a block: a share of all targets, and a small share of the smallest positive one."""
+    return max(1, int(min([sum(goal) / blocks, *(g / fine for g in goal if g > 0)])))
+
+
+def whole_times(sizes: np.ndarray, words: int) -> np.ndarray:
+    """How often each document, in the given order, is taken whole so that about `words` words are taken."""
+    total = int(sizes.sum())
+    if total == 0:
+        return np.zeros(len(sizes), dtype=np.int64)
+    times = np.full(len(sizes), words // total, dtype=np.int64)
+    left, smallest = words % total, -1
+    for i, size in enumerate(sizes.tolist()):
+        if 0 < size <= left:
+            times[i] += 1
+            left -= size
+        elif size and (smallest < 0 or size < sizes[smallest]):
+            smallest = i
+    # what is left is less than any document not taken: one more where that is nearer
+    if smallest >= 0 and 2 * left > sizes[smallest]:
+        times[smallest] += 1
+    return times
+
+
+def mix(docs: DataFrame, weights=(3, 1, 2), share: float = 1.5, most: int = 2, seed: int = 7, blocks: int = 200_000, shard_words: int = 8_000_000, max_sources: int = 100_000, fine: int = 500) -> DataFrame:
     """Per document: size, source_size, target of its source, taken words (repeats counted)."""
+    return dealt(docs, weights, share, most, seed, blocks, shard_words, max_sources, fine).drop("times")
+
+
+def dealt(docs: DataFrame, weights=(3, 1, 2), share: float = 1.5, most: int = 2, seed: int = 7, blocks: int = 200_000, shard_words: int = 8_000_000, max_sources: int = 100_000, fine: int = 500) -> DataFrame:
+    """The columns of mix, and times: copies of the whole document, so that each shard's words are met by whole documents."""
     sized = settle(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), F.coalesce(F.regexp_count("text", F.lit(WORDS)), F.lit(0)).cast("long").alias("size")), "sizes")
     spark = docs.sparkSession
     rows = sized.groupBy("source").agg(F.sum("size").alias("size")).limit(max_sources + 1).collect()
@@ -63,8 +104,8 @@ def mix(docs: DataFrame, weights=(3, 1, 2), share: float = 1.5, most: int = 2, s
     rows.sort(key=lambda r: (r["source"] is None, r["source"] or ""))
     sizes = [r["size"] for r in rows]
     goal = targets(sizes, [float(weights[i % len(weights)]) for i in range(len(rows))], share, most)
-    block = max(1, int(sum(goal) // blocks))
-    plan = [(r["source"], s, g, max(1, -(-s // shard_words))) for r, s, g in zip(rows, sizes, goal)]
+    block = block_words(goal, blocks, fine)
+    plan = [(r["source"], s, g, max(1, -(-s // min(shard_words, blocks * block)))) for r, s, g in zip(rows, sizes, goal)]
     quota = sainte_lague(np.array(goal), int(round(sum(goal) / block)), np.array([most * -(-s // block) for s in sizes])) if rows else []
     facts = spark.createDataFrame([(*p, int(q)) for p, q in zip(plan, quota)], "source string, source_size long, target double, shards long, quota long")
 
@@ -97,7 +138,7 @@ def mix(docs: DataFrame, weights=(3, 1, 2), share: float = 1.5, most: int = 2, s
                 return below[b] + times[b] * (p - edges[b])
 
             taken = upto(ends) - upto(ends - f["size"].to_numpy(dtype=np.int64))
-        f["taken"] = taken
-        return f[["doc_id", "source", "size", "source_size", "target", "taken"]]
+        f["taken"], f["times"] = taken, whole_times(f["size"].to_numpy(dtype=np.int64), int(taken.sum()))
+        return f[["doc_id", "source", "size", "source_size", "target", "taken", "times"]]
 
-    return full.groupBy("source", "shard").applyInPandas(choose, "doc_id long, source string, size long, source_size long, target double, taken long")
+    return full.groupBy("source", "shard").applyInPandas(choose, "doc_id long, source string, size long, source_size long, target double, taken long, times long")

@@ -105,6 +105,16 @@ def test_sainte_lague():
         assert mixing.sainte_lague(w, n).tolist() == seats.tolist()
 
 
+def test_mixing_keeps_a_small_source(spark):
+    """A source's share does not fall to nothing beside a source that is large for the number of blocks."""
+    rows = [(i, "w " * 1000, "large") for i in range(400)] + [(1000 + i, "w " * 50, "small") for i in range(8)]
+    got = mixing.mix(spark.createDataFrame(rows, "doc_id long, text string, source string"), blocks=100).toPandas()
+    by = got.groupby("source").agg(taken=("taken", "sum"), target=("target", "first"))
+    assert (abs(by.taken - by.target) <= 0.01 * by.target + 1).all() and by.taken["small"] > 0
+    # one seat each for many small wants: more than one seat below the large one's exact share
+    assert mixing.sainte_lague(np.array([1000.0, *[0.6] * 100]), 1060).tolist() == [960] + [1] * 100
+
+
 def test_topk(spark, sf):
     e = spark.read.parquet(f"{sf}/embeddings.parquet").toPandas().sort_values("vec_id")
     x = np.floor(np.stack(e.embedding).astype(float) * 256).astype(int)
