@@ -33,11 +33,11 @@ def no_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents as often as the mixture takes them: part of a document counts once it reaches half of it."""
-    got = mixing.mix(docs).where("size > 0").select(F.col("doc_id").alias("mix_id"), F.round(F.col("taken") / F.col("size")).cast("int").alias("times"))
-    got = got.where("times > 0").groupBy("mix_id").agg(F.max("times").alias("times"))
-    x = docs.join(got, docs["doc_id"].eqNullSafe(got["mix_id"]))
-    return x.withColumn("copy", F.explode(F.sequence(F.lit(1), "times"))).select([docs[c] for c in docs.columns])
+    """Whole documents in a seeded order until the words of their source's share are met; a document may come more than once."""
+    key = [F.col("doc_id").alias("mix_id"), F.col("source").alias("mix_source")]
+    got = mixing.dealt(docs).where("times > 0").groupBy(*key).agg(F.max("times").cast("int").alias("times"))
+    x = docs.join(got, docs["doc_id"].eqNullSafe(got["mix_id"]) & docs["source"].eqNullSafe(got["mix_source"]))
+    return x.where(F.regexp_count("text", F.lit(mixing.WORDS)) > 0).withColumn("copy", F.explode(F.sequence(F.lit(1), "times"))).select([docs[c] for c in docs.columns])
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -7,6 +7,7 @@ from collections import Counter, defaultdict
 import numpy as np
 import pandas as pd
 import pytest
+from pyspark.sql import functions as F
 
 from cohesion.llm import bitsliced, dartmin, fingerprints, hostsuffix, idpacking, langid, licenses, mixing, packing, quality, queries
 from cohesion.llm.common import tokenizer
@@ -115,6 +116,16 @@ def test_mixing_keeps_a_small_source(spark):
     assert mixing.sainte_lague(np.array([1000.0, *[0.6] * 100]), 1060).tolist() == [960] + [1] * 100
 
 
+def test_mixture_meets_targets_by_whole_documents(spark, sf):
+    import corpus_pipeline
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    target = {r.source: (r.target, r.source_size) for r in mixing.mix(docs).select("source", "target", "source_size").distinct().collect()}
+    words = {r.source: r.n for r in corpus_pipeline.mixed(spark, docs, sf).groupBy("source").agg(F.sum(F.regexp_count("text", F.lit(mixing.WORDS))).alias("n")).collect()}
+    for source, (goal, _) in target.items():
+        assert abs(words.get(source, 0) - goal) <= 0.01 * goal + 10, source
+
+
 def test_topk(spark, sf):
     e = spark.read.parquet(f"{sf}/embeddings.parquet").toPandas().sort_values("vec_id")
     x = np.floor(np.stack(e.embedding).astype(float) * 256).astype(int)
