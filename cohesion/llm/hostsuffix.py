@@ -1,8 +1,7 @@
 """Main text of pages with a suffix order per host.
 
-A page is cut into blocks. Scripts, styles, forms, menus and the like are dropped by their tags and class names.
-Blocks inside an article or main element are the text. A page without one offers all blocks that are left: their
-token streams are joined per host, suffixes are ordered by their first `run` tokens (prefix doubling), and blocks
+A page is cut into blocks. Scripts, styles, forms, menus, comments and the like are dropped by their tags and class names.
+All blocks that are left, inside an article or not, are joined per host: suffixes are ordered by their first `run` tokens (prefix doubling), and blocks
 covered by runs that occur on several distinct pages are boilerplate; unique runs stay.
 
 Null html counts as empty and gives empty text; null urls make one host; equal pages count as one page when
@@ -29,6 +28,8 @@ SKIP = frozenset("nav header footer aside form button select svg dialog menu obj
 BOX = SKIP | frozenset("html body div section article main ul ol dl table figure blockquote".split())
 BLOCK = BOX | frozenset("p h1 h2 h3 h4 h5 h6 li dt dd tr td th pre hr figcaption caption address center option thead tbody tfoot".split())
 NOISE = re.compile(r"(?:^|[\s_-])(?:ads?|advert\w*|sponsor\w*|promo\w*|cookies?|consent|notice|banner|popup|modal|sidebar|side|menu|nav|navbar|navigation|breadcrumbs?|footer|header|comments?|replies|reply|disqus|share|social|related|newsletter|subscribe|login|search)(?:$|[\s_-])", re.I)
+# an article is left out only where a whole class name says that it is not the text
+NOT_TEXT = re.compile(r"(?:^|\s)(?:ads?|advert\w*|sponsor\w*|promo\w*|comments?|replies|reply|related)(?:$|\s)", re.I)
 NAMED = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 SPACE = re.compile(r"\s+")
 
@@ -70,7 +71,7 @@ def blocks(page: str | None) -> list[tuple[str, bool]]:
                             break
                 elif not m["rest"].endswith("/"):
                     top = stack[-1]
-                    noise = tag not in ("html", "body", "article", "main") and any(NOISE.search(" ".join(filter(None, x))) for x in NAMED.findall(m["rest"]))
+                    noise = tag not in ("html", "body", "main") and any((NOT_TEXT if tag == "article" else NOISE).search(" ".join(filter(None, x))) for x in NAMED.findall(m["rest"]))
                     stack.append((tag, top[1] or tag in SKIP or noise, top[2] or tag in ("article", "main")))
     flush()
     return out
@@ -129,18 +130,12 @@ def extract(pages: DataFrame, run: int = 16, distinct: int = 3, group_pages: int
 
     def parse(frames):
         for f in frames:
-            texts, open_blocks = [], []
-            for h in f["html"]:
-                got = blocks(h)
-                inside = [t for t, a in got if a]
-                texts.append("\n".join(inside) if inside or not got else None)
-                open_blocks.append(None if inside or not got else [t for t, _ in got])
-            yield pd.DataFrame({"page_id": f["page_id"].astype("Int64"), "url": f["url"], "text": texts, "blocks": open_blocks})
+            yield pd.DataFrame({"page_id": f["page_id"].astype("Int64"), "url": f["url"], "blocks": [[t for t, _ in blocks(h)] for h in f["html"]]})
 
     shape = "page_id long, url string, text string"
-    x = settle(pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), "html").mapInPandas(parse, shape + ", blocks array<string>"), "pages")
+    x = settle(pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), "html").mapInPandas(parse, "page_id long, url string, blocks array<string>"), "pages")
     host = F.coalesce(F.lower(F.regexp_extract("url", r"^[a-zA-Z][a-zA-Z0-9+.-]*://([^/?#]+)", 1)), F.lit(""))
-    rest = x.where("text is null").withColumn("host", host)
+    rest = x.withColumn("host", host)
     count = rest.groupBy("host").agg(F.greatest(F.lit(1), F.ceil(F.count(F.lit(1)) / group_pages)).alias("groups"))
     rest = rest.join(count, "host").withColumn("g", F.pmod(F.xxhash64(F.to_json("blocks")), "groups"))
 
@@ -152,5 +147,5 @@ def extract(pages: DataFrame, run: int = 16, distinct: int = 3, group_pages: int
         text = ["\n".join(t for t, g in zip(p, gone[p]) if not g) for p in found]
         return f[["page_id", "url"]].assign(text=text)
 
-    done = x.where("text is not null").select("page_id", "url", "text").unionByName(rest.groupBy("host", "g").applyInPandas(clean, shape))
+    done = rest.groupBy("host", "g").applyInPandas(clean, shape)
     return done.select("page_id", "url", "text", F.length("text").cast("long").alias("n_chars"))

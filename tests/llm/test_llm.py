@@ -303,6 +303,15 @@ def test_pages(spark, sf):
     assert hostsuffix.extract(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
 
 
+def test_pages_with_an_article(spark):
+    """Repeats inside articles go, comments marked up as articles go, text beside an article stays."""
+    note = "Read all the other parts of this long series of ours on the page that lists them by year and by month"
+    page = "<body><article><h1>Title {0}</h1><p>" + note + "</p><p>Body of text number {0}</p></article><article class='comment'><p>Nice {0}</p></article><div><p>More main text {0}</p></div></body>"
+    rows = [(i, "http://h/a", page.format(i)) for i in range(5)]
+    got = {r.page_id: r.text for r in hostsuffix.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert got == {i: f"Title {i}\nBody of text number {i}\nMore main text {i}" for i in range(5)}
+
+
 def test_pipeline(spark, sf):
     import corpus_pipeline
 
