@@ -1,12 +1,13 @@
-"""Main text of pages with a suffix order per host.
+"""Main text of pages without the runs of words that repeat across their host.
 
 A page is cut into blocks. Scripts, styles, forms, menus, comments and the like are dropped by their tags and class names.
-All blocks that are left, inside an article or not, are joined per host: suffixes are ordered by their first `run` tokens (prefix doubling), and blocks
-covered by runs that occur on several distinct pages are boilerplate; unique runs stay.
+All blocks that are left, inside an article or not, form the page's stream of tokens. Each run of `run` tokens, and each whole
+block shorter than that, is hashed together with its host; hashes are counted over all pages of the host, and blocks covered by
+runs that occur on `distinct` distinct pages are boilerplate; unique runs stay.
 
 Null html counts as empty and gives empty text; null urls make one host; equal pages count as one page when
-repeats are counted; repeated rows give equal rows. A host's pages are dealt by hash to groups of about
-`group_pages`, so a hot host does not land in one task. Empty tables give no rows.
+repeats are counted; repeated rows give equal rows. Counts are added up before they are dealt out, so a hot host or a common
+run does not land in one task. Empty tables give no rows.
 """
 
 from __future__ import annotations
@@ -16,10 +17,14 @@ import re
 
 import numpy as np
 import pandas as pd
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import settle
+from .common import mix64, settle
+
+GOLD = np.uint64(0x9E3779B97F4A7C15)
+_WORDS: dict[str, int] = {}
 
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*>|<(?P<close>/?)(?P<tag>[a-zA-Z][^\s/>]*)(?P<rest>(?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|(?P<text>[^<]+|<)", re.S)
 RAW = {t: re.compile(rf"</{t}\s*>", re.I) for t in ("script", "style", "textarea", "title", "noscript", "template", "iframe")}
@@ -77,75 +82,67 @@ def blocks(page: str | None) -> list[tuple[str, bool]]:
     return out
 
 
-def repeated(pages: list[list[list[str]]], run: int, distinct: int) -> list[list[bool]]:
-    """For each page's blocks of tokens: is the block covered by runs found on at least so many distinct pages?"""
-    ids: dict[str, int] = {}
-    stream, owner, where, alone = [], [], [], -1
-    for p, page in enumerate(pages):
-        for b, tokens in enumerate(page):
-            stream += [ids.setdefault(t, len(ids) + 1) for t in tokens]
-            owner += [p] * len(tokens)
-            where += [(p, b)] * len(tokens)
-        stream.append(alone), owner.append(p), where.append((p, -1))
-        alone -= 1
-    x = np.unique(np.array(stream, np.int64), return_inverse=True)[1].astype(np.int64)
-    own, n, covered, rank, length = np.array(owner), len(x), np.zeros(len(x), bool), x, 1
-    sizes = sorted({len(t) for page in pages for t in page if len(t) < run} | {run})
-
-    def mark(rank, length):
-        order = np.lexsort((own, rank))
-        r, o = rank[order], own[order]
-        new = np.ones(n, bool)
-        new[1:] = (r[1:] != r[:-1]) | (o[1:] != o[:-1])
-        count = np.bincount(r[new], minlength=int(rank.max()) + 1)
-        return np.flatnonzero(count[rank] >= distinct), length
-
-    def extend(rank, length, to):
-        """Ranks by the first `to` tokens, where length <= to <= 2 * length."""
-        second = np.full(n, -1, np.int64)
-        second[: n - (to - length)] = rank[to - length :]
-        return np.unique(rank * (n + 2) + second + 1, return_inverse=True)[1].astype(np.int64)
-
-    while length * 2 <= run:
-        rank, length = extend(rank, length, length * 2), length * 2
-    if length < run:
-        rank, length = extend(rank, length, run), run
-    for s in mark(rank, run)[0]:
-        covered[s : s + run] = True
-    # a whole short block counts as a run of its own
-    whole: dict[tuple, set] = {}
-    for p, page in enumerate(pages):
-        for tokens in page:
-            if len(tokens) < run:
-                whole.setdefault(tuple(tokens), set()).add(p)
-    total, hit = {}, {}
-    for i, w in enumerate(where):
-        total[w] = total.get(w, 0) + 1
-        hit[w] = hit.get(w, 0) + bool(covered[i])
-    return [[(len(whole[tuple(t)]) >= distinct) if len(t) < run else hit[p, b] == total[p, b] for b, t in enumerate(page)] for p, page in enumerate(pages)]
-
-
-def extract(pages: DataFrame, run: int = 16, distinct: int = 3, group_pages: int = 500) -> DataFrame:
+def hashes(blocks: list[str], host: int, run: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Hashes of the page's runs by first token, of its blocks as wholes, and the blocks' lengths in tokens."""
+    tokens = [t.split() for t in blocks]
+    sizes = np.array([len(t) for t in tokens], np.int64)
+    flat = [w for t in tokens for w in t]
+    if len(_WORDS) > 50_000:
+        _WORDS.clear()
+    for w in set(flat).difference(_WORDS):
+        _WORDS[w] = xxhash.xxh3_64_intdigest(w.encode("utf-8", "surrogatepass"))
+    x = np.fromiter(map(_WORDS.__getitem__, flat), np.uint64, len(flat))
+    salt = mix64(np.array([host], np.int64).view(np.uint64))
+    out = np.zeros(max(0, len(x) - run + 1), np.uint64)
+    for place in range(run if len(out) else 0):
+        out = out * GOLD + x[place : place + len(out)]
+    whole = [xxhash.xxh3_64_intdigest(" ".join(t).encode("utf-8", "surrogatepass"), seed=1) for t in tokens]
+    return mix64(out ^ salt).view(np.int64), mix64(np.array(whole, np.uint64) ^ salt).view(np.int64), sizes
+
+
+def kept(blocks: list[str], host: int, run: int, found: np.ndarray) -> list[str]:
+    """Blocks that are not covered by the runs of hash `found`; a block shorter than a run goes if it is found as a whole."""
+    if not len(found):
+        return list(blocks)
+    runs, whole, sizes = hashes(blocks, host, run)
+    step = np.zeros(int(sizes.sum()) + 1, np.int64)
+    at = np.flatnonzero(np.isin(runs, found))
+    step[at] += 1
+    step[at + run] -= 1
+    bare = np.concatenate([[0], (step[:-1].cumsum() == 0).cumsum()])
+    ends = sizes.cumsum()
+    gone = np.where(sizes < run, np.isin(whole, found), bare[ends] == bare[ends - sizes])
+    return [t for t, g in zip(blocks, gone) if not g]
+
+
+def extract(pages: DataFrame, run: int = 16, distinct: int = 3) -> DataFrame:
     """page_id, url, text, n_chars of every page."""
 
     def parse(frames):
         for f in frames:
             yield pd.DataFrame({"page_id": f["page_id"].astype("Int64"), "url": f["url"], "blocks": [[t for t, _ in blocks(h)] for h in f["html"]]})
 
-    shape = "page_id long, url string, text string"
-    x = settle(pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), "html").mapInPandas(parse, "page_id long, url string, blocks array<string>"), "pages")
+    def spread(frames):
+        for f in frames:
+            keys = []
+            for b, h in zip(f["blocks"], f["host"]):
+                runs, whole, sizes = hashes(b, h, run)
+                keys.append(np.unique(np.concatenate([runs, whole[sizes < run]])))
+            n = [len(k) for k in keys]
+            yield pd.DataFrame({"page": np.repeat(f["page"].to_numpy(), n), "part": np.repeat(f["part"].to_numpy(), n), "key": np.concatenate(keys) if keys else np.empty(0, np.int64)})
+
+    def clean(frames):
+        for f in frames:
+            text = ["\n".join(kept(list(b), h, run, np.array([] if k is None else k, np.int64))) for b, h, k in zip(f["blocks"], f["host"], f["found"])]
+            yield f[["page_id", "url"]].assign(page_id=f["page_id"].astype("Int64"), text=text)
+
     host = F.coalesce(F.lower(F.regexp_extract("url", r"^[a-zA-Z][a-zA-Z0-9+.-]*://([^/?#]+)", 1)), F.lit(""))
-    rest = x.withColumn("host", host)
-    count = rest.groupBy("host").agg(F.greatest(F.lit(1), F.ceil(F.count(F.lit(1)) / group_pages)).alias("groups"))
-    rest = rest.join(count, "host").withColumn("g", F.pmod(F.xxhash64(F.to_json("blocks")), "groups"))
-
-    def clean(f: pd.DataFrame) -> pd.DataFrame:
-        f = f.sort_values(["page_id", "url"], kind="stable")
-        found = [tuple(b) for b in f["blocks"]]
-        known = list(dict.fromkeys(found))
-        gone = dict(zip(known, repeated([[t.split() for t in p] for p in known], run, distinct)))
-        text = ["\n".join(t for t, g in zip(p, gone[p]) if not g) for p in found]
-        return f[["page_id", "url"]].assign(text=text)
-
-    done = rest.groupBy("host", "g").applyInPandas(clean, shape)
+    x = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), "html").mapInPandas(parse, "page_id long, url string, blocks array<string>")
+    x = settle(x.withColumn("host", F.xxhash64(host)).withColumn("page", F.xxhash64("host", F.to_json("blocks"))), "pages")
+    # equal pages share one count among them
+    copies = settle(x.groupBy("page").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "copies")
+    keys = x.join(copies, "page", "left").withColumn("part", 1 / F.coalesce("n", F.lit(1))).select("page", "part", "host", "blocks").mapInPandas(spread, "page long, part double, key long")
+    common = settle(keys.groupBy("key").agg(F.sum("part").alias("pages")).where(F.col("pages") > distinct - 0.001).select("key"), "common")
+    found = settle(keys.join(common, "key", "left_semi").groupBy("page").agg(F.collect_set("key").alias("found")), "found")
+    done = x.join(found, "page", "left").select("page_id", "url", "host", "blocks", "found").mapInPandas(clean, "page_id long, url string, text string")
     return done.select("page_id", "url", "text", F.length("text").cast("long").alias("n_chars"))

@@ -312,6 +312,15 @@ def test_pages_with_an_article(spark):
     assert got == {i: f"Title {i}\nBody of text number {i}\nMore main text {i}" for i in range(5)}
 
 
+def test_pages_of_a_hot_host(spark):
+    """A notice on few of a host's many pages is found, though no part of the host holds it often; two pages are too few."""
+    few, two = (f"This {w} notice stands on some pages of the host only and says nothing that a reader of the page would need" for w in ("first", "second"))
+    page = lambda i: f"<p>Own words {i}</p>" + (f"<p>{few}</p>" if i % 500 == 0 else f"<p>{two}</p>" if i in (7, 8) else "")
+    rows = [(i, "http://h/a", page(i)) for i in range(2500)] + [(3000 + i, "http://other/a", page(7)) for i in range(5)]
+    got = {r.page_id: r.text for r in hostsuffix.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert got == {i: f"Own words {i}" + (f"\n{two}" if i in (7, 8) else "") for i in range(2500)} | {3000 + i: f"Own words 7\n{two}" for i in range(5)}
+
+
 def test_pipeline(spark, sf):
     import corpus_pipeline
 
