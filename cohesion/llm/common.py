@@ -4,47 +4,131 @@ from __future__ import annotations
 
 import atexit
 import os
+import re
 import shutil
+import string
 import tempfile
+import unicodedata
 import uuid
+from contextlib import contextmanager
 
+import numpy as np
+import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 VOCABULARY = "word_bpe_49k.json"
+FILTER_BITS = 1 << 26
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one only where none is set."""
+    """The folder that driver and executors share; a temporary one only where none is set and all run on this machine."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if found:
         return found.rstrip("/")
+    master = spark.sparkContext.master
+    if not master.startswith("local") or master.startswith("local-cluster"):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     own = tempfile.mkdtemp(prefix="cohesion-")
     atexit.register(shutil.rmtree, own, True)
     spark.conf.set("spark.checkpoint.dir", own)
     return own
 
 
+def _folder(spark: SparkSession, path: str):
+    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return at, at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+
+
 def new_path(spark: SparkSession, kind: str) -> str:
     """A fresh path in the shared folder, deleted when the driver ends."""
     path = f"{shared_dir(spark)}/cohesion-{kind}-{uuid.uuid4().hex}"
-    jvm = spark.sparkContext._jvm
-    at = jvm.org.apache.hadoop.fs.Path(path)
-    at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(at)
+    at, system = _folder(spark, path)
+    system.deleteOnExit(at)
     return path
 
 
+class Scratch:
+    """Tables of one computation in the shared folder; close() deletes them once the result is written."""
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.paths = spark, []
+
+    def settle(self, df: DataFrame, kind: str = "table") -> DataFrame:
+        path = new_path(self.spark, kind)
+        self.paths.append(path)
+        df.write.parquet(path)
+        return self.spark.read.schema(df.schema).parquet(path)
+
+    def close(self) -> None:
+        for path in self.paths:
+            at, system = _folder(self.spark, path)
+            system.delete(at, True)
+        self.paths = []
+
+
+@contextmanager
+def scratch(spark: SparkSession):
+    held = Scratch(spark)
+    try:
+        yield held
+    finally:
+        held.close()
+
+
 def settle(df: DataFrame, kind: str = "table") -> DataFrame:
     """Writes df to the shared folder and reads it back: cuts lineage, survives lost executors, computes once."""
-    path = new_path(df.sparkSession, kind)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    return Scratch(df.sparkSession).settle(df, kind)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+_EXACT = {pa.int64(): pd.Int64Dtype(), pa.int32(): pd.Int32Dtype()}
+
+
+def to_frame(data) -> pd.DataFrame:
+    """pandas frame of an Arrow batch or table; integers beside nulls stay integers."""
+    data = pa.Table.from_batches([data]) if isinstance(data, pa.RecordBatch) else data
+    return data.to_pandas(types_mapper=_EXACT.get)
+
+
+def _arrow_schema(schema: str) -> pa.Schema:
+    from pyspark.sql.pandas.types import to_arrow_schema
+    from pyspark.sql.types import StructType
+
+    return to_arrow_schema(StructType.fromDDL(schema))
+
+
+def map_frames(df: DataFrame, run, schema: str) -> DataFrame:
+    """mapInArrow for a function from frames to frames, in which 64-bit ids beside nulls stay exact."""
+    target = _arrow_schema(schema)
+
+    def go(batches):
+        for out in run(to_frame(b) for b in batches):
+            for b in pa.Table.from_pandas(out, schema=target, preserve_index=False).to_batches():
+                yield b
+
+    return df.mapInArrow(go, schema)
+
+
+def apply_frames(grouped, run, schema: str) -> DataFrame:
+    """applyInArrow for a function (key, frame) -> frame, in which 64-bit ids beside nulls stay exact."""
+    target = _arrow_schema(schema)
+
+    def go(key, t):
+        return pa.Table.from_pandas(run(tuple(k.as_py() for k in key), to_frame(t)), schema=target, preserve_index=False)
+
+    return grouped.applyInArrow(go, schema)
+
+
+def plain_ids(column) -> list:
+    """Python integers of an id column, None for nulls."""
+    return [None if i is pd.NA or i is None else int(i) for i in column]
+
+
 _LOADED: dict = {}
 
 
@@ -63,14 +147,113 @@ def tokenizer(name: str = VOCABULARY):
     return _LOADED[name]
 
 
-def encode(texts, name: str = VOCABULARY, batch: int = 32):
-    """Yields the id list of each text (None counts as empty) without special tokens."""
-    tok = tokenizer(name)
-    run = getattr(tok, "encode_batch_fast", tok.encode_batch)
-    texts = [t if isinstance(t, str) else "" for t in texts]
-    for i in range(0, len(texts), batch):
-        for e in run(texts[i : i + batch], add_special_tokens=False):
-            yield e.ids
+class Memory:
+    """A dictionary of at most two generations of `room` entries: what was met last stays."""
+
+    def __init__(self, room: int):
+        self.room, self.young, self.old = room, {}, {}
+
+    def missing(self, keys: set) -> list:
+        """Keys without an entry; all others stand in `young` afterwards, which may outgrow `room` by one call."""
+        need = keys.difference(self.young)
+        if len(self.young) + len(need) > self.room:
+            self.old, self.young, need = self.young, {}, keys
+        old = self.old
+        self.young.update((k, old[k]) for k in need if k in old)
+        return [k for k in need if k not in old]
+
+
+class WordIds:
+    """Ids of texts, word by word, with a memory of the words met and of the words without the marks at their ends.
+
+    Exact for vocabularies that drop white space before they look for pieces and part letters from marks, since no piece then
+    spans two of these; for others the text goes to the tokenizer whole.
+    """
+
+    ODD = re.compile(r"[\x1c-\x1f]")  # white space to str.split, not to the tokenizer
+    GAP = re.compile(r"[^\S\x1c-\x1f]+")
+    LETTERS = ["Reading", "\u00c9l\u00e8ve", "\u4e2d\u6587", "a", "\u0436\u0416"]
+    # bytes that are no printable characters stand for themselves moved behind the 256 bytes, in order
+    BYTES = {b: 256 + i for i, b in enumerate(b for b in range(256) if not (33 <= b <= 126 or 161 <= b <= 172 or b >= 174))}
+    PROBE = ["a", "b\u00e9", ",", "\tc's", "\u4e2d", "Abc", "1", "\n'll", "d"]
+
+    def __init__(self, name: str, room: int = 250_000):
+        self.tok, self.words, self.cores = tokenizer(name), Memory(room), Memory(room)
+        run = getattr(self.tok, "encode_batch_fast", self.tok.encode_batch)
+        self.encode = lambda texts: [np.array(e.ids, "<u4").tobytes() for e in run(texts, add_special_tokens=False)]
+        whole, glued, parts = *self.encode([" ".join(self.PROBE), "abc,;ABC.d!"]), self.encode(self.PROBE)
+        self.by_word = self.encode([" "]) == [b""] and whole == b"".join(parts) and glued == b"".join(self.encode(["abc", ",;", "abc", ".", "d", "!"]))
+        self.model = self.tok.model
+        try:
+            self.by_model = self.encode(self.LETTERS) == [self.letters(x.lower()) for x in self.LETTERS]
+        except Exception:  # a model that cannot be asked for one piece
+            self.by_model = False
+
+    def letters(self, word: str) -> bytes:
+        """Ids of a lower-case word of letters, straight from the tokenizer's model."""
+        if not word.isascii():
+            word = word.encode().decode("latin-1").translate(self.BYTES)
+        return np.array([t.id for t in self.model.tokenize(word)], "<u4").tobytes()
+
+    def fresh(self, words: list[str]) -> list[bytes]:
+        """Ids of words not met before; a word of letters alone, with marks behind, is looked up without these."""
+        cut, plain = [], set()
+        for w in words:
+            core = w.rstrip(string.punctuation)
+            if core.isascii():
+                ok, core = core.isalpha(), core.lower()
+            else:  # letters whose lower case is one letter each and that no composition changes
+                low = "".join(map(str.lower, core))
+                ok = core.isalpha() and low.isalpha() and unicodedata.is_normalized("NFC", core) and len(low) == len(core)
+                core = low if ok else core
+            if ok:
+                cut.append((core, w[len(core) :]))
+                plain.add(core)
+            else:
+                cut.append((w, ""))
+        new = self.cores.missing({x for c in cut for x in c})
+        known = self.cores.young
+        fast = [x for x in new if x in plain] if self.by_model else []
+        slow = [x for x in new if x not in plain] if self.by_model else new
+        known.update(zip(fast, map(self.letters, fast)))
+        known.update(zip(slow, self.encode(slow)))
+        out = [known[a] + known[b] for a, b in cut]
+        for x in new:
+            if len(x) > 48:
+                del known[x]
+        return out
+
+    def __call__(self, texts: list[str]) -> list[np.ndarray]:
+        if not self.by_word:
+            return [np.frombuffer(x, "<u4") for x in self.encode(texts)]
+        parts = [t.split() if not self.ODD.search(t) else [w for w in self.GAP.split(t) if w] for t in texts]
+        new = self.words.missing(set().union(*parts))
+        known = self.words.young
+        known.update(zip(new, self.fresh(new)))
+        out = [np.frombuffer(b"".join(map(known.__getitem__, p)), "<u4") for p in parts]
+        for w in new:
+            if len(w) > 48:
+                del known[w]
+        return out
+
+
+_WORD_IDS: dict = {}
+
+
+def encode(texts, name: str = VOCABULARY, batch_chars: int = 300_000):
+    """Yields the ids of each text (None counts as empty) without special tokens, as little-endian unsigned 32-bit arrays."""
+    if name not in _WORD_IDS:
+        _WORD_IDS[name] = WordIds(name)
+    held, chars = [], 0
+    for t in texts:
+        t = t if isinstance(t, str) else ""
+        held.append(t)
+        chars += len(t)
+        if chars > batch_chars:
+            yield from _WORD_IDS[name](held)
+            held, chars = [], 0
+    if held:
+        yield from _WORD_IDS[name](held)
 
 
 def crc_mod(column, n: int):
@@ -80,8 +263,26 @@ def crc_mod(column, n: int):
 
 def mix64(x):
     """Finaliser of a 64-bit hash on a numpy uint64 array."""
-    import numpy as np
-
     x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
     x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
     return x ^ (x >> np.uint64(31))
+
+
+def _place(key, bits: int):
+    h = F.pmod(F.xxhash64(key, F.lit(23)), F.lit(bits))
+    return F.shiftright(h, 15).cast("int"), h.bitwiseAND(F.lit(32767).cast("long"))
+
+
+def maybe_in(rows: DataFrame, keys: DataFrame, bits: int = FILTER_BITS) -> DataFrame:
+    """rows plus `maybe`: false only for rows whose `key` is surely not among keys (column key).
+
+    A hash filter of a fixed number of bits (8 MB) whatever the number of keys, broadcast in pieces of 4 KB: rows that pass it
+    by chance cost work, never results, so an exact join follows.
+    """
+    part, bit = _place(F.col("key"), bits)
+    pieces = keys.select(part.alias("piece"), bit.alias("bit")).groupBy("piece").agg(F.bitmap_construct_agg("bit").alias("bitmap"))
+    x = rows.withColumn("piece", part).withColumn("bit", bit).join(F.broadcast(pieces), "piece", "left")
+    byte = F.conv(F.hex(F.expr("substring(bitmap, cast(bit div 8 AS int) + 1, 1)")), 16, 10).cast("int")
+    on = F.expr("cast(bit % 8 AS int)")
+    hit = byte.bitwiseAND(F.element_at(F.array(*[F.lit(1 << i) for i in range(8)]), on + 1)) != 0
+    return x.withColumn("maybe", F.coalesce(hit, F.lit(False))).drop("piece", "bit", "bitmap")

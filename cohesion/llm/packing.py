@@ -14,10 +14,11 @@ import zlib
 
 import numpy as np
 import pandas as pd
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import VOCABULARY, encode
+from .common import VOCABULARY, apply_frames, encode, map_frames, plain_ids
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 PACKED = PIECES + ", sequence_id long, offset long, window long"
@@ -57,20 +58,23 @@ class SquaresPacker:
 
 
 def pieces(docs: DataFrame, capacity: int = 2048, end_id: int = 1, vocabulary: str = VOCABULARY) -> DataFrame:
-    """One row per piece: whole windows and the rest of each document."""
+    """One row per piece: whole windows and the rest of each document; `turn` numbers the pieces of a task."""
+    end = np.array([end_id], "<u4")
 
     def run(frames):
+        turn = 0
         for f in frames:
             rows = []
-            for doc_id, ids in zip(f["doc_id"], encode(f["text"], vocabulary)):
-                arr = np.asarray([*ids, end_id], dtype="<u4")
+            for doc_id, ids in zip(plain_ids(f["doc_id"]), encode(f["text"], vocabulary)):
+                arr = np.concatenate([ids, end])
                 for s in range(0, len(arr), capacity):
                     part = arr[s : s + capacity]
-                    rows.append((doc_id, s, len(part), zlib.crc32(part.tobytes()), len(arr)))
-            out = pd.DataFrame(rows, columns=["doc_id", "start", "length", "ids_crc32", "doc_tokens"])
-            yield out.assign(doc_id=out["doc_id"].astype("Int64"))
+                    rows.append((doc_id, s, len(part), zlib.crc32(part.tobytes()), len(arr), turn))
+                    turn += 1
+            out = pd.DataFrame(rows, columns=["doc_id", "start", "length", "ids_crc32", "doc_tokens", "turn"])
+            yield out.assign(doc_id=pd.array([r[0] for r in rows], "Int64"), task=TaskContext.get().partitionId())
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(run, PIECES)
+    return map_frames(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), run, PIECES + ", turn long, task int")
 
 
 def pack(docs: DataFrame, capacity: int = 2048, end_id: int = 1, vocabulary: str = VOCABULARY, shard_pieces: int = 16384) -> DataFrame:
@@ -82,10 +86,11 @@ def pack(docs: DataFrame, capacity: int = 2048, end_id: int = 1, vocabulary: str
         f = f.sort_values(["doc_id", "start", "ids_crc32"], kind="stable", na_position="first")
         packer = SquaresPacker(capacity, int(key[0]) << 32)
         got = [packer.place(int(x)) for x in f["length"]]
-        f = f.drop(columns="shard").assign(sequence_id=[x[0] for x in got], offset=[x[1] for x in got])
-        used = f.groupby("sequence_id")["length"].transform("sum").to_numpy().astype(np.int64)
+        f = f.assign(sequence_id=[x[0] for x in got], offset=[x[1] for x in got])
+        used = f.groupby("sequence_id")["length"].transform("sum").to_numpy(dtype=np.int64)
         f["window"] = np.where(used & (used - 1), capacity, used)
         return f
 
-    dealt = pieces(docs, capacity, end_id, vocabulary).withColumn("shard", F.pmod(F.xxhash64("doc_id", "start"), F.lit(shards)))
-    return dealt.groupBy("shard").applyInPandas(place, PACKED)
+    # a piece's shard depends on its task and turn too, so repeats of one piece spread like others
+    dealt = pieces(docs, capacity, end_id, vocabulary).withColumn("shard", F.pmod(F.xxhash64("doc_id", "start", "task", "turn"), F.lit(shards))).drop("task", "turn")
+    return apply_frames(dealt.groupBy("shard"), place, PACKED)
