@@ -13,10 +13,11 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import crc_mod
+from .common import crc_mod, map_frames, plain_ids
 
 _ALPHA: list = []
 
@@ -104,7 +105,7 @@ def fit(docs: DataFrame, fit_rows: int = 20_000, dims: int = 512, n: int = 3, se
         yield pd.DataFrame([(k, i, float(e)) for k, v in sums.items() for i, e in enumerate(v)], columns=["lang", "i", "v"])
 
     # languages x dims rows; rounded so that the order of addition does not show
-    rows = x.mapInPandas(run, "lang string, i int, v double").groupBy("lang", "i").agg(F.sum(F.round("v", 6).cast("decimal(38,6)")).cast("double").alias("v")).collect()
+    rows = map_frames(x, run, "lang string, i int, v double").groupBy("lang", "i").agg(F.sum(F.round("v", 6).cast("decimal(38,6)")).cast("double").alias("v")).collect()
     names = sorted({r["lang"] for r in rows})
     proto = np.zeros((len(names), dims))
     for r in rows:
@@ -116,39 +117,55 @@ def fit(docs: DataFrame, fit_rows: int = 20_000, dims: int = 512, n: int = 3, se
     return {"names": names, "mean": mean.astype(np.float32), "proto": centred.astype(np.float32), "dims": dims, "n": n, "seed": seed}
 
 
-def predict(docs: DataFrame, model: dict) -> DataFrame:
-    """doc columns plus lang_pred and score; docs must hold text."""
+class Judge:
+    """Predicts (language, score) of texts with a model of fit()."""
+
+    def __init__(self, model: dict):
+        self.model, self.profiles = model, Profiles(model["dims"], model["n"], model["seed"])
+
+    def __call__(self, text) -> tuple[str, float]:
+        m = self.model
+        v = self.profiles.vector(text if isinstance(text, str) else None) if m["names"] else None
+        if v is None:
+            return "und", 0.0
+        v = v - m["mean"]
+        cos = m["proto"] @ v / max(float(np.linalg.norm(v)), 1e-12)
+        best = int(np.argmax(cos))
+        return m["names"][best], float(min(1.0, max(0.0, cos[best])))
 
-    if {"lang_pred", "score"} & set(docs.columns):
-        docs = docs.drop("lang_pred", "score")
-    kept = docs.schema
+
+def predict(docs: DataFrame, model: dict) -> DataFrame:
+    """doc_id, held_out, lang_pred, score of every row; other columns than doc_id and text are not read, so their names cannot clash."""
 
     def run(frames):
-        p = Profiles(model["dims"], model["n"], model["seed"])
+        judge = Judge(model)
         for f in frames:
-            names, scores = [], []
-            for text in f["text"]:
-                v = p.vector(text) if model["names"] else None
-                if v is None:
-                    names.append("und"), scores.append(0.0)
-                    continue
-                v = v - model["mean"]
-                cos = model["proto"] @ v / max(float(np.linalg.norm(v)), 1e-12)
-                best = int(np.argmax(cos))
-                names.append(model["names"][best]), scores.append(float(min(1.0, max(0.0, cos[best]))))
-            out = f.drop(columns=["text"]).assign(lang_pred=names, score=scores)
-            yield out
-
-    fields = ", ".join(f"`{s.name}` {s.dataType.simpleString()}" for s in kept if s.name != "text")
-    return docs.mapInPandas(run, f"{fields}, lang_pred string, score double")
+            got = [judge(t) for t in f["text"]]
+            yield pd.DataFrame({"doc_id": pd.array(plain_ids(f["doc_id"]), "Int64"), "held_out": f["held_out"], "lang_pred": [g[0] for g in got], "score": [g[1] for g in got]})
+
+    x = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).withColumn("held_out", held_out_id(F.col("doc_id")))
+    return map_frames(x, run, "doc_id long, held_out boolean, lang_pred string, score double")
+
+
+def keep_known(docs: DataFrame, model: dict) -> DataFrame:
+    """Rows of docs with a recognised language, whole and with all their columns."""
+
+    def run(batches):
+        judge = Judge(model)
+        for b in batches:
+            yield b.filter(pa.array([judge(t)[0] != "und" for t in b.column("text").to_pylist()], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
+def held_out_id(doc_id):
+    return crc_mod(doc_id, 4) == 2
 
 
 def held_out(docs: DataFrame):
-    return crc_mod(docs["doc_id"], 4) == 2
+    return held_out_id(docs["doc_id"])
 
 
 def identify(docs: DataFrame, **options) -> DataFrame:
     """Learns on rows whose crc32 of the id modulo 4 is not 2, predicts every row."""
-    x = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", "lang")
-    model = fit(x.where(~held_out(x)), **options)
-    return predict(x.select("doc_id", held_out(x).alias("held_out"), "text"), model)
+    return predict(docs, fit(docs.where(~held_out(docs)), **options))

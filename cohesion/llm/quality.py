@@ -5,7 +5,8 @@ per feature; then trees with one cut on each axis add up to tables for the stron
 of table entries through the logistic function.
 
 Null text counts as empty and is scored like it. Null quality labels are ignored, repeated labels of an id count once by their
-smallest value. Without both classes the score is the constant smoothed rate. About `fit_rows` labelled rows are used.
+smallest value. Without both classes the score is the constant smoothed rate. About `fit_rows` labelled rows are used. Columns other than doc_id
+and text are not read, so their names cannot clash.
 """
 
 from __future__ import annotations
@@ -14,10 +15,11 @@ from collections import Counter
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import crc_mod, settle
+from .common import crc_mod, map_frames, plain_ids
 
 NAMES = ["chars", "words", "word_length", "letters", "upper", "digits", "marks", "distinct", "repeats", "top_word", "bare_marks", "mark_ends", "line_words", "stops"]
 _KIND: list = []
@@ -45,16 +47,6 @@ def features(text: str | None) -> list[float]:
     ]
 
 
-def feature_table(docs: DataFrame) -> DataFrame:
-    """doc_id and the feature array of each row."""
-
-    def run(frames):
-        for f in frames:
-            yield pd.DataFrame({"doc_id": f["doc_id"].astype("Int64"), "x": [[float(v) for v in features(t)] for t in f["text"]]})
-
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(run, "doc_id long, x array<double>")
-
-
 def _leaves(g: np.ndarray, h: np.ndarray, ridge: float) -> np.ndarray:
     """Values of a tree with up to four leaves over ordered bins."""
 
@@ -141,28 +133,50 @@ def score(model: dict, x: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-f))
 
 
-def fit(table: DataFrame, labels: DataFrame, fit_rows: int = 20_000) -> dict:
-    """Learns from feature rows (doc_id, x) and labels (doc_id, quality)."""
+def matrix(texts) -> np.ndarray:
+    rows = [features(t if isinstance(t, str) else None) for t in texts]
+    return np.array(rows, float) if rows else np.zeros((0, len(NAMES)))
+
+
+def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = 20_000) -> dict:
+    """Learns from documents (doc_id, text) and labels (doc_id, quality)."""
     y = labels.where(F.col("quality").isNotNull() & F.col("doc_id").isNotNull()).groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.min("quality").alias("y"))
     share = min(1.0, fit_rows / max(1, y.count()))
     y = y.where(F.pmod(F.xxhash64("doc_id", F.lit(5)), F.lit(1 << 20)) < int(share * (1 << 20)))
-    rows = table.join(y, "doc_id").orderBy("doc_id", "y", "x").limit(2 * fit_rows).toPandas()
+    # about fit_rows rows, so they may be broadcast
+    some = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).join(F.broadcast(y.limit(2 * fit_rows)), "doc_id")
+
+    def run(frames):
+        for f in frames:
+            yield pd.DataFrame({"doc_id": f["doc_id"], "y": f["y"].astype("Int64"), "x": list(matrix(f["text"]))})
+
+    rows = map_frames(some, run, "doc_id long, y long, x array<double>").orderBy("doc_id", "y", "x").limit(2 * fit_rows).toPandas()
     x = np.stack(rows["x"].to_numpy()) if len(rows) else np.zeros((0, len(NAMES)))
     return train(x, (rows["y"].to_numpy() > 0).astype(float))
 
 
-def apply(table: DataFrame, model: dict) -> DataFrame:
-    """doc_id, held_out, score, predicted of feature rows."""
+def apply(docs: DataFrame, model: dict) -> DataFrame:
+    """doc_id, held_out, score, predicted of every row."""
 
     def run(frames):
         for f in frames:
-            s = score(model, np.stack(f["x"].to_numpy())) if len(f) else np.zeros(0)
-            yield pd.DataFrame({"doc_id": f["doc_id"].astype("Int64"), "held_out": f["held_out"], "score": s, "predicted": (s >= 0.5).astype(np.int32)})
+            s = score(model, matrix(f["text"]))
+            yield pd.DataFrame({"doc_id": pd.array(plain_ids(f["doc_id"]), "Int64"), "held_out": f["held_out"], "score": s, "predicted": (s >= 0.5).astype(np.int32)})
+
+    x = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).withColumn("held_out", crc_mod(F.col("doc_id"), 3) == 1)
+    return map_frames(x, run, "doc_id long, held_out boolean, score double, predicted int")
+
+
+def keep_good(docs: DataFrame, model: dict, least: float = 0.5) -> DataFrame:
+    """Rows of docs whose text scores at least `least`, whole and with all their columns."""
+
+    def run(batches):
+        for b in batches:
+            yield b.filter(pa.array(score(model, matrix(b.column("text").to_pylist())) >= least))
 
-    return table.withColumn("held_out", crc_mod(F.col("doc_id"), 3) == 1).mapInPandas(run, "doc_id long, held_out boolean, score double, predicted int")
+    return docs.mapInArrow(run, docs.schema)
 
 
 def classify(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
     """Learns from labels whose crc32 of the id modulo 3 is not 1, scores every row."""
-    table = settle(feature_table(docs), "features")
-    return apply(table, fit(table, labels.where(crc_mod(F.col("doc_id"), 3) != 1), **options))
+    return apply(docs, fit(docs, labels.where(crc_mod(F.col("doc_id"), 3) != 1), **options))
