@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType
 
-from .common import settle
+from .common import map_frames, maybe_in, plain_ids, settle
 
 
 def canonical(text: str | None) -> str:
@@ -40,48 +40,54 @@ def canonical_udf(s: pd.Series) -> pd.Series:
     return s.map(canonical)
 
 
-EDITED = "doc_id long, n_chars long, edited_sha256 string, digest string, edited_digest string, next_digest string"
+EDITED = "doc_id long, n_chars long, edited_sha256 string, digest string, check string, edited_digest string, edited_check string, near_edited double, near_next double"
+
+
+def check(canon: str) -> str:
+    """A second hash, of another kind, of a canonical text: it tells texts of one digest apart."""
+    return hashlib.blake2b(canon.encode("utf-8", "surrogatepass"), digest_size=16).hexdigest()
 
 
 def facts(doc_id, text: str, following: str) -> tuple:
     new = edit(text, following)
-    return doc_id, len(text), hashlib.sha256(new.encode("utf-8", "surrogatepass")).hexdigest(), digest(text), digest(new), digest(following)
+    own, changed, nxt = canonical(text), canonical(new), canonical(following)
+    wide = [xxhash.xxh3_128_hexdigest(x.encode("utf-8", "surrogatepass")) for x in (own, changed)]
+    # likeness is settled by the canonical texts themselves
+    return doc_id, len(text), hashlib.sha256(new.encode("utf-8", "surrogatepass")).hexdigest(), wide[0], check(own), wide[1], check(changed), float(own == changed), float(own == nxt)
 
 
 def edited_digests(docs: DataFrame) -> DataFrame:
-    """Digests of each text, of its edited form and of the next document, by descending doc_id.
+    """Digests of each text and of its edited form, and their likeness to it and to the next document, by descending doc_id.
 
     Texts move once, by range. A partition's last row waits for the first row of the next partition; the
     first text of all also follows the last.
     """
+    names = [x.split()[0] for x in EDITED.split(",")]
 
-    def run(frames):
-        part, held, first = TaskContext.get().partitionId(), None, True
-        blank = (None, None, None, None, None, None)
-        columns = [x.split()[0] for x in EDITED.split(",")] + ["part", "role", "text"]
-
-        def frame(rows):
-            f = pd.DataFrame(rows, columns=columns)
-            return f.astype({"doc_id": "Int64", "n_chars": "Int64"})
+    def frame(rows):
+        f = pd.DataFrame(rows, columns=[*names, "part", "role", "text"])
+        return f.assign(doc_id=pd.array([r[0] for r in rows], "Int64"), n_chars=pd.array([r[1] for r in rows], "Int64"))
 
+    def run(frames):
+        part, held, first, blank = TaskContext.get().partitionId(), None, True, (None,) * len(names)
         for f in frames:
             rows = []
-            for doc_id, text in zip(f["doc_id"].astype("Int64"), f["text"]):
+            for doc_id, text in zip(plain_ids(f["doc_id"]), f["text"]):
                 if first:
                     rows.append((*blank, part, "first", text))
                     first = False
                 else:
                     rows.append((*facts(*held, text), part, "row", None))
-                held = (None if doc_id is pd.NA else int(doc_id), text)
+                held = (doc_id, text)
             if rows:
                 yield frame(rows)
         if held:
-            yield frame([(held[0], None, None, None, None, None, part, "last", held[1])])
+            yield frame([(held[0], *blank[1:], part, "last", held[1])])
 
-    x = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
+    x = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     order = F.desc_nulls_last("doc_id")
     x = x.repartitionByRange(order).sortWithinPartitions(order, "text")
-    x = settle(x.mapInPandas(run, EDITED + ", part int, role string, text string"), "edited")
+    x = settle(map_frames(x, run, EDITED + ", part int, role string, text string"), "edited")
     # two rows per partition at most
     firsts = x.where("role = 'first'").select(F.col("part").alias("p"), F.col("text").alias("following"))
     firsts = firsts.withColumn("prev", F.lag("p").over(Window.orderBy("p")))
@@ -90,21 +96,28 @@ def edited_digests(docs: DataFrame) -> DataFrame:
 
     def close(frames):
         for f in frames:
-            rows = [facts(None if pd.isna(i) else int(i), t, n) for i, t, n in zip(f["doc_id"], f["text"], f["following"])]
-            yield pd.DataFrame(rows, columns=[c.split()[0] for c in EDITED.split(",")]).astype({"doc_id": "Int64"})
+            rows = [facts(i, t, n) for i, t, n in zip(plain_ids(f["doc_id"]), f["text"], f["following"])]
+            yield pd.DataFrame(rows, columns=names).assign(doc_id=pd.array([r[0] for r in rows], "Int64"))
 
-    ends = x.where("role = 'last'").join(firsts, F.col("part") == F.col("prev")).select("doc_id", "text", "following").mapInPandas(close, EDITED)
+    ends = map_frames(x.where("role = 'last'").join(firsts, F.col("part") == F.col("prev")).select("doc_id", "text", "following"), close, EDITED)
     return x.where("role = 'row'").drop("part", "role", "text").unionByName(ends)
 
 
 def collisions(docs: DataFrame, digests: DataFrame) -> DataFrame:
-    """Byte comparison inside equal buckets: (bucket, other canonical text, ordinal) where different texts share a digest."""
-    shared = digests.groupBy("digest").count().where("count > 1").select("digest")
-    ids = digests.join(shared, "digest", "left_semi").select("doc_id").distinct()
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(ids, "doc_id", "left_semi").select(canonical_udf("text").alias("canon"))
-    texts = texts.withColumn("bucket", digest_udf("canon"))
-    mixed = texts.groupBy("bucket").agg(F.min("canon").alias("a"), F.max("canon").alias("b")).where("a <> b").select("bucket")
-    return mixed
+    """(digest) of the equal buckets in which different canonical texts meet, stored or edited.
+
+    Stored texts of equal buckets are compared byte by byte: only those that a hash filter of the shared buckets' ids lets through
+    move. Edited texts, which are stored nowhere, are told apart by a second wide hash.
+    """
+    pairs = digests.select("digest", "check").unionByName(digests.select(F.col("edited_digest").alias("digest"), F.col("edited_check").alias("check")))
+    unlike = pairs.groupBy("digest").agg(F.min("check").alias("a"), F.max("check").alias("b")).where("a <> b").select("digest")
+    shared = digests.groupBy("digest").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("digest")
+    ids = settle(digests.join(shared, "digest", "left_semi").select(F.col("doc_id").alias("key")).where("key is not null").distinct(), "shared")
+    texts = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("key"), F.col("text").cast("string").alias("text"))
+    texts = maybe_in(texts, ids).where("maybe").select("key", "text").join(ids, "key", "left_semi").select(canonical_udf("text").alias("canon"))
+    texts = texts.withColumn("digest", digest_udf("canon"))
+    # smallest and largest text of a bucket meet after each task has found its own
+    return unlike.union(texts.groupBy("digest").agg(F.min("canon").alias("a"), F.max("canon").alias("b")).where("a <> b").select("digest")).distinct()
 
 
 @F.pandas_udf(StringType())
@@ -112,13 +125,17 @@ def digest_udf(s: pd.Series) -> pd.Series:
     return s.map(digest)
 
 
-def fingerprint(docs: DataFrame) -> DataFrame:
-    """Per document: n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next."""
+def fingerprint(docs: DataFrame, find=collisions) -> DataFrame:
+    """Per document: n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next.
+
+    A fingerprint is the digest; in a bucket with different texts, the digest and the second hash.
+    """
     x = settle(edited_digests(docs), "digests")
-    mixed = collisions(docs, x)
-    clash = [r[0] for r in mixed.limit(1000).collect()]
-    if clash:
-        # 128-bit collisions of different texts: none is known; told apart by a second wide hash
-        raise ValueError(f"different canonical texts share a digest: {clash[:3]}")
-    same = lambda a, b: F.when(F.col(a) == F.col(b), 1.0).otherwise(0.0)
-    return x.select("doc_id", "n_chars", "edited_sha256", F.col("digest").alias("fingerprint"), F.col("edited_digest").alias("edited_fingerprint"), same("digest", "edited_digest").alias("near_edited"), same("digest", "next_digest").alias("near_next"))
+    mixed = settle(find(docs, x).select(F.col("digest").alias("bucket")).distinct(), "collisions")
+    own, changed = F.col("digest"), F.col("edited_digest")
+    if not mixed.isEmpty():  # buckets with different texts are as rare as collisions of 128 bits
+        buckets = F.broadcast(mixed)
+        x = x.join(buckets, x["digest"] == buckets["bucket"], "left").withColumn("_own", F.col("bucket").isNotNull()).drop("bucket")
+        x = x.join(buckets, x["edited_digest"] == buckets["bucket"], "left").withColumn("_edited", F.col("bucket").isNotNull()).drop("bucket")
+        own, changed = F.when(F.col("_own"), F.concat_ws("-", "digest", "check")).otherwise(own), F.when(F.col("_edited"), F.concat_ws("-", "edited_digest", "edited_check")).otherwise(changed)
+    return x.select("doc_id", "n_chars", "edited_sha256", own.alias("fingerprint"), changed.alias("edited_fingerprint"), "near_edited", "near_next")
