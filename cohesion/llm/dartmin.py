@@ -1,18 +1,17 @@
-"""DartMinHash near-duplicate classes.
+"""DartMinHash near-duplicate classes of weighted word runs.
 
-Every unit cell of an element's weight is a region at which hashed darts arrive (a Poisson process of the rank);
-a dart names a coordinate, and the earliest dart of each coordinate is kept. Two documents agree on a
-coordinate with the probability of their weighted Jaccard likeness. Work is near (elements + k log k).
+A document is a set of runs of five words, each weighing as often as it occurs. Every unit cell of a run's weight is a region at
+which hashed darts arrive (a Poisson process of the rank); a dart names a coordinate, and the earliest dart of each coordinate is
+kept. Two documents agree on a coordinate with the probability of their weighted Jaccard likeness. Work is near (cells + k log k).
 
-Documents with the same set of shingles are one from the start. Bands of coordinates are joined through a
-bucket's head (the first in one of a few seeded orders), for `rounds` heads; then all members of the buckets that still hold
-several classes are compared across the classes, block by block, so a pair that shares a bucket is never dropped unseen. Clear
-cases are settled by the signatures' estimate, the others by exact Jaccard likeness. Links are joined to classes by alternating
-star contraction.
+Documents with the same weighted runs are one from the start. A bucket is a band of coordinates; its members are compared with its
+smallest and then, where some differ, with its largest document; then all members of the buckets that still hold several classes are
+compared across the classes, block by block, so a pair that shares a bucket is never dropped unseen. Clear cases are settled by the
+signatures' estimate, the others by the exact weighted Jaccard likeness. Links are joined to classes by alternating star contraction.
 
-Words are case-folded pieces between white space; fewer than five words make one shingle. Null text, and text
-without words, is a class of its own. Rows that repeat a doc_id are one document. Null ids are left out of links and
-keep a null class. Empty tables give no rows.
+Words are case-folded pieces between white space; fewer than five words make one run. A text that is null or without words, and a row
+without an id, is a class of its own. Rows of one id and equal runs are one document; rows of one id and other runs are
+documents of their own with the same id. Empty tables give no rows. Only doc_id and text are read, so other columns cannot clash.
 """
 
 from __future__ import annotations
@@ -22,19 +21,19 @@ import pandas as pd
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import DoubleType
+from pyspark.sql.types import BinaryType, DoubleType
 
-from .common import mix64, settle
+from .common import Scratch, map_frames, maybe_in, mix64, plain_ids, scratch
 
 GOLD = np.uint64(0x9E3779B97F4A7C15)
 _WORDS: dict[str, int] = {}
 
 
-def shingles(text: str | None, q: int = 5) -> np.ndarray:
-    """Sorted distinct 64-bit hashes of q-word runs."""
+def shingles(text: str | None, q: int = 5) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct 64-bit hashes of q-word runs, and how often each occurs."""
     words = (text or "").casefold().split()
     if not words:
-        return np.empty(0, np.uint64)
+        return np.empty(0, np.uint64), np.empty(0, np.int64)
     if len(_WORDS) > 50_000:
         _WORDS.clear()
     for w in set(words).difference(_WORDS):
@@ -44,8 +43,18 @@ def shingles(text: str | None, q: int = 5) -> np.ndarray:
     out = np.zeros(n, np.uint64)
     for place in range(min(q, len(words))):
         out = out * GOLD + hashes[place : place + n]
-    out = mix64(out)
-    return np.unique(out)
+    return np.unique(mix64(out), return_counts=True)
+
+
+def unit_cells(elements: np.ndarray, weights: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The unit cells of weighted elements: their hashes, the element of each, and its level within the weight."""
+    count = np.ceil(weights).astype(np.int64)
+    of = np.repeat(np.arange(len(elements)), count)
+    level = np.arange(len(of)) - (count.cumsum() - count)[of]
+    cells = elements[of]
+    up = level > 0
+    cells[up] = mix64(cells[up] + level[up].astype(np.uint64) * GOLD)
+    return cells, of, level
 
 
 def signature(elements: np.ndarray, weights: np.ndarray | None = None, k: int = 150, seed: int = 1) -> np.ndarray:
@@ -61,12 +70,10 @@ def signatures(sets: list[np.ndarray], weights: list[np.ndarray] | None = None,
         total = sizes.astype(np.float64)
         if weights is not None:
             w = np.concatenate(weights).astype(np.float64)
-            count = np.ceil(w).astype(np.int64)
-            level = np.arange(count.sum()) - np.repeat(count.cumsum() - count, count)
-            cells, owner, w = np.repeat(cells, count), np.repeat(owner, count), np.repeat(w, count)
-            cells = np.where(level == 0, cells, mix64(cells + level.astype(np.uint64) * GOLD))
-            room = np.minimum(1.0, w - level)
+            cells, of, level = unit_cells(cells, w)
+            owner, room = owner[of], np.minimum(1.0, w[of] - level)
             total = np.bincount(owner, room, len(sets))
+            room = room if (room < 1).any() else None
         limit = (np.log(k) + 2) / total  # k ln k + 2k darts at a rate of k for each unit of rank
         state = mix64(cells ^ np.uint64(seed * 0x5851F42D4C957F2D % 2**64))
 
@@ -95,32 +102,38 @@ def signatures(sets: list[np.ndarray], weights: list[np.ndarray] | None = None,
             limit[short] *= 2
 
 
-def sketches(docs: DataFrame, k: int, rows: int, q: int, seed: int) -> DataFrame:
-    """doc_id, set (digest of the shingle set), sig, bands."""
+def digest(elements: np.ndarray, weights: np.ndarray) -> bytes:
+    return xxhash.xxh3_128_digest(elements.tobytes() + weights.astype("<i8").tobytes())
+
+
+def sketches(docs: DataFrame, k: int, q: int, seed: int) -> DataFrame:
+    """doc_id, set (digest of the weighted runs), sig of every row; set and sig are null for rows without an id or a word."""
 
     def throw(held):
-        out = []
-        for (doc_id, x), sig in zip(held, signatures([x for _, x in held], None, k, seed)):
-            bands = [xxhash.xxh3_64_intdigest(sig[i : i + rows].tobytes(), seed=i) - 2**63 for i in range(0, k - rows + 1, rows)]
-            out.append((doc_id, xxhash.xxh3_128_hexdigest(x.tobytes()), sig.tobytes(), bands))
-        return pd.DataFrame(out, columns=["doc_id", "set", "sig", "bands"])
+        sigs = signatures([x for _, x, _ in held], [w for _, _, w in held], k, seed)
+        return [(i, digest(x, w), sig.tobytes()) for (i, x, w), sig in zip(held, sigs)]
+
+    def frame(rows):
+        return pd.DataFrame({"doc_id": pd.array([r[0] for r in rows], "Int64"), "set": [r[1] for r in rows], "sig": [r[2] for r in rows]})
 
     def run(frames):
         for f in frames:
-            held, cells = [], 0
-            for doc_id, text in zip(f["doc_id"], f["text"]):
-                x = shingles(text, q)
-                if len(x):
-                    held.append((doc_id, x))
-                    cells += len(x)
+            held, cells, bare = [], 0, []
+            for doc_id, text in zip(plain_ids(f["doc_id"]), f["text"]):
+                x, w = shingles(text if isinstance(text, str) else None, q)
+                if len(x) and doc_id is not None:
+                    held.append((doc_id, x, w))
+                    cells += int(w.sum())
+                else:
+                    bare.append((doc_id, None, None))
                 if cells > 30_000:
-                    yield throw(held)
+                    yield frame(throw(held))
                     held, cells = [], 0
-            if held:
-                yield throw(held)
+            if held or bare:
+                yield frame((throw(held) if held else []) + bare)
 
-    x = docs.where(F.col("doc_id").isNotNull() & F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return x.mapInPandas(run, "doc_id long, set string, sig binary, bands array<long>")
+    x = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    return map_frames(x, run, "doc_id long, set binary, sig binary")
 
 
 @F.pandas_udf(DoubleType())
@@ -129,37 +142,56 @@ def likeness(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([float(np.mean(np.frombuffer(x, np.uint32) == np.frombuffer(y, np.uint32))) for x, y in zip(a, b)], dtype=float)
 
 
+@F.pandas_udf(BinaryType())
+def run_digest(text: pd.Series, q: pd.Series) -> pd.Series:
+    """Digest of a text's weighted runs, null without a word."""
+    got = [shingles(t if isinstance(t, str) else None, int(n)) for t, n in zip(text, q)]
+    return pd.Series([digest(x, w) if len(x) else None for x, w in got], dtype=object)
+
+
 def pair_up(pairs: DataFrame, reps: DataFrame) -> DataFrame:
     """Adds the estimated likeness to pairs (a, b)."""
     a, b = (reps.select(F.col("rep").alias(n), F.col("sig").alias(f"sig_{n}")) for n in "ab")
     return pairs.join(a, "a").join(b, "b").select("a", "b", likeness("sig_a", "sig_b").alias("est"))
 
 
-def exact(pairs: DataFrame, docs: DataFrame, q: int) -> DataFrame:
-    """Adds the exact Jaccard likeness of the shingle sets of pairs (a, b)."""
+def exact(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, q: int, s: Scratch) -> DataFrame:
+    """Adds the exact weighted Jaccard likeness of pairs (a, b) of nodes; nodes has (node, rep, set).
+
+    Only the texts that a hash filter of the wanted ids lets through are moved. Equal weights mean equal unit cells, so the likeness of
+    the cells' sets is that of the weights.
+    """
+    want = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(nodes.select("node", "rep", "set"), "node")
+    want = s.settle(want, "wanted")
 
     def run(frames):
         for f in frames:
-            yield pd.DataFrame({"id": f["id"], "set": [shingles(t, q).view(np.int64) for t in f["text"]]})
-
-    ids = pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct()
-    sets = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(ids, "id", "left_semi").mapInPandas(run, "id long, set array<long>")
-    a, b = (sets.select(F.col("id").alias(n), F.col("set").alias(f"set_{n}")) for n in "ab")
-    both = pairs.select("a", "b").join(a, "a").join(b, "b").withColumn("n", F.size(F.array_intersect("set_a", "set_b")))
-    return both.select("a", "b", (F.col("n") / (F.size("set_a") + F.size("set_b") - F.col("n"))).alias("j"))
-
-
-def components(links: DataFrame, most: int = 60) -> DataFrame:
+            got = [shingles(t, q) for t in f["text"]]
+            cells = [np.sort(unit_cells(x, w)[0]).view(np.int64) for x, w in got]
+            yield pd.DataFrame({"id": f["id"], "set": [digest(x, w) for x, w in got], "cells": cells})
+
+    texts = docs.where(F.col("doc_id").isNotNull() & F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("key"), F.col("text").cast("string").alias("text"))
+    ids = want.select(F.col("rep").alias("key")).distinct()
+    some = maybe_in(texts, ids).where("maybe").select("key", "text").join(ids, "key", "left_semi").select(F.col("key").alias("id"), "text")
+    sets = map_frames(some, run, "id long, set binary, cells array<long>")
+    sets = sets.join(want, (sets["id"] == want["rep"]) & (sets["set"] == want["set"])).select("node", "cells").dropDuplicates(["node"])
+    sets = s.settle(sets, "cells")
+    a, b = (sets.select(F.col("node").alias(n), F.col("cells").alias(f"cells_{n}")) for n in "ab")
+    both = pairs.select("a", "b").join(a, "a").join(b, "b").withColumn("n", F.size(F.array_intersect("cells_a", "cells_b")))
+    return both.select("a", "b", (F.col("n") / (F.size("cells_a") + F.size("cells_b") - F.col("n"))).alias("j"))
+
+
+def components(links: DataFrame, s: Scratch, most: int = 60) -> DataFrame:
     """(id, class_id) of the vertices of links (a, b); class_id is the smallest id that is reached."""
     star = lambda e: e.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct()
-    edges, last = settle(star(links), "links"), None
+    edges, last = s.settle(star(links), "links"), None
     for _ in range(most):
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.min("v").alias("m")).withColumn("m", F.least("u", "m"))
         large = both.join(low, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").select(F.explode(F.array(F.struct("v", "m"), F.struct(F.col("u").alias("v"), "m"))).alias("e")).select(F.col("e.v").alias("u"), F.col("e.m").alias("v"))
-        edges = settle(small.where("u <> v").distinct(), "links")
+        edges = s.settle(small.where("u <> v").distinct(), "links")
         now = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == last:
             break
@@ -221,62 +253,100 @@ def cross(open_rows: DataFrame, reps: DataFrame, k: int, rows: int, least: float
     return x.mapInPandas(run, "a long, b long, est double")
 
 
-def near_duplicates(docs: DataFrame, threshold: float = 0.8, k: int = 150, rows: int = 5, q: int = 5, seed: int = 1, rounds: int = 2, margin: float = 0.13, orders: int = 1) -> DataFrame:
-    """doc_id, class_id of every document; class_id is the smallest doc_id of the class."""
-    docs = docs.select("doc_id", "text")
-    sk = settle(sketches(docs, k, rows, q, seed), "sketches")
-    same = sk.groupBy("set").agg(F.min("doc_id").alias("rep"), F.min_by(F.struct("sig", "bands"), "doc_id").alias("s"))
-    reps = settle(same.select("set", "rep", "s.sig", "s.bands"), "reps")
-    members = sk.select("doc_id", "set").join(reps.select("set", "rep"), "set").select("doc_id", "rep")
-    left, found, first = reps.select("rep", F.posexplode("bands").alias("at", "band")), [], None
+def bands_of(sig, k: int, rows: int):
+    """(at, band) of each band of coordinates."""
+    cut = lambda i: F.xxhash64(F.substring(sig, i * 4 * rows + F.lit(1), F.lit(4 * rows)), i)
+    return F.transform(F.sequence(F.lit(0), F.lit(k // rows - 1)), lambda i: F.struct(i.cast("int").alias("at"), cut(i).alias("band")))
+
+
+def labelled(docs: DataFrame, s: Scratch, threshold: float, k: int, rows: int, q: int, seed: int, margin: float) -> DataFrame:
+    """(doc_id, set, group, class_id) of every row; group is a number of the class, null for rows that are a class of their own."""
+    sk = s.settle(sketches(docs, k, q, seed), "sketches")
+    held = sk.where("set is not null")
+    same = held.groupBy("set").agg(F.min("doc_id").alias("rep"))
+    # an id with unlike texts gives several nodes: all but ids of one text are named anew
+    mixed = held.groupBy("doc_id").agg(F.min("set").alias("lo"), F.max("set").alias("hi")).where("lo <> hi").select(F.col("doc_id").alias("rep"), F.lit(True).alias("mixed"))
+    mixed = s.settle(mixed, "mixed")
+    plain = mixed.isEmpty()
+    nodes = same.withColumn("node", F.col("rep")) if plain else same.join(mixed, "rep", "left").select("set", "rep", F.when(F.col("mixed"), F.xxhash64("set", "rep")).otherwise(F.col("rep")).alias("node"))
+    nodes = s.settle(nodes.select("node", "rep", "set"), "nodes")
+    own = nodes.select(F.col("rep").alias("doc_id"), "set", "node")
+    reps = s.settle(held.join(own, ["doc_id", "set"]).select(F.col("node").alias("rep"), "sig").dropDuplicates(["rep"]), "reps")
+    left = reps.select("rep", F.explode(bands_of(F.col("sig"), k, rows)).alias("x")).select("rep", "x.at", "x.band")
+    ends = left.groupBy("band").agg(F.min("rep").alias("lo"), F.max("rep").alias("hi")).where("lo <> hi")
+    ends = s.settle(ends, "ends")
+    shared = maybe_in(left.withColumn("key", F.col("band")), ends.select(F.col("band").alias("key"))).where("maybe").select("rep", "at", "band")
+    first = s.settle(shared.join(ends, "band"), "shared")
 
     def linked(est):
+        est = s.settle(est, "pairs")
         doubtful = est.where(F.abs(F.col("est") - threshold) < margin).select("a", "b")
-        near = est.where(F.col("est") >= threshold + margin).select("a", "b").unionByName(exact(doubtful, docs, q).where(F.col("j") >= threshold).select("a", "b"))
-        return settle(near, "near")
-
-    for turn in range(rounds):
-        # `orders` seeded orders: near copies share their heads in most buckets, so few pairs are new
-        pick = F.min(F.struct(F.xxhash64("rep", F.pmod("band", F.lit(orders)), F.lit(turn)).alias("o"), "rep"))
-        heads = left.groupBy("band").agg(pick.alias("h"), F.count(F.lit(1)).alias("n")).where("n > 1").select("band", F.col("h.rep").alias("head"))
-        held = settle(left.join(heads, "band").where("rep <> head").select("at", "band", "rep", "head"), "held")
-        first = held if first is None else first
-        pairs = held.select(F.least("rep", "head").alias("a"), F.greatest("rep", "head").alias("b")).distinct()
-        found.append(linked(settle(pair_up(pairs, reps), "pairs")))
-        # a bucket with a member unlike its head stays, without that head
-        apart = held.withColumn("a", F.least("rep", "head")).withColumn("b", F.greatest("rep", "head")).join(found[-1], ["a", "b"], "left_anti").select("band").distinct()
-        left = settle(held.select("at", "rep", "band").join(apart, "band", "left_semi"), "apart")
-        if left.isEmpty():
+        near = est.where(F.col("est") >= threshold + margin).select("a", "b")
+        return s.settle(near.unionByName(exact(doubtful, nodes, docs, q, s).where(F.col("j") >= threshold).select("a", "b")), "near")
+
+    found, members = [], first
+    for head in ("lo", "hi"):
+        x = members.where(F.col("rep") != F.col(head)).withColumn("a", F.least("rep", head)).withColumn("b", F.greatest("rep", head))
+        found.append(linked(pair_up(x.select("a", "b").distinct(), reps)))
+        # a bucket with a member unlike this head is looked at again
+        apart = x.join(found[-1], ["a", "b"], "left_anti").select("band").distinct()
+        members = s.settle(members.join(apart, "band", "left_semi"), "apart")
+        if members.isEmpty():
             break
-    links = found[0]
-    for more in found[1:]:
-        links = links.unionByName(more)
-    classes = settle(components(links), "classes")
-    # all members of the buckets that still hold several classes: every pair of unlike class is compared
-    class_of = lambda x, of, name: x.join(classes.select(F.col("id").alias(of), F.col("class_id").alias(name)), of, "left").withColumn(name, F.coalesce(name, of))
-    first = class_of(class_of(first, "rep", "class"), "head", "head_class")
-    open_bands = settle(first.where("class <> head_class").select("band").distinct(), "open")
-    if not open_bands.isEmpty():
-        first = settle(first.join(open_bands, "band", "left_semi"), "members")
-        rows_open = first.select("at", "band", "rep", "class").unionByName(first.select("at", "band", F.col("head").alias("rep"), F.col("head_class").alias("class")).distinct())
-        late = linked(settle(cross(rows_open, reps, k, rows, threshold - margin), "pairs"))
+    links = found[0] if len(found) == 1 else found[0].unionByName(found[1])
+    groups = s.settle(components(links, s), "groups")
+    # all members of the buckets that still hold several groups: every pair of unlike group is compared
+    group_of = lambda x, of, name: x.join(groups.select(F.col("id").alias(of), F.col("class_id").alias(name)), of, "left").withColumn(name, F.coalesce(name, of))
+    members = group_of(first.select("rep", "at", "band"), "rep", "class")
+    open_bands = members.groupBy("band").agg(F.min("class").alias("lo"), F.max("class").alias("hi")).where("lo <> hi").select("band")
+    members = s.settle(members.join(open_bands, "band", "left_semi"), "members")
+    if not members.isEmpty():
+        late = linked(cross(members, reps, k, rows, threshold - margin))
         if not late.isEmpty():
-            late = class_of(class_of(late, "a", "ca"), "b", "cb").select(F.col("ca").alias("a"), F.col("cb").alias("b"))
-            merged = components(late).withColumnRenamed("class_id", "last").withColumnRenamed("id", "class_id")
-            both = classes.unionByName(late.select(F.explode(F.array("a", "b")).alias("id")).distinct().join(classes, "id", "left_anti").select("id", F.col("id").alias("class_id")))
-            classes = both.join(merged, "class_id", "left").select("id", F.coalesce("last", "class_id").alias("class_id"))
-    got = members.join(classes.withColumnRenamed("id", "rep"), "rep", "left").select("doc_id", F.coalesce("class_id", "rep").alias("class_id"))
-    got = got.groupBy("doc_id").agg(F.min("class_id").alias("class_id"))
-    every = docs.select(F.col("doc_id").cast("long").alias("doc_id"))
-    return every.join(got, "doc_id", "left").select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"))
-
-
-def keep_one(docs: DataFrame, **options) -> DataFrame:
-    """docs with one document of each class; rows with null ids stay."""
-    got = near_duplicates(docs, **options)
-    kept = got.where("doc_id = class_id").select("doc_id").distinct()
-    out = docs.join(kept, "doc_id", "left_semi").select(docs.columns)
-    counts = docs.agg(F.count("doc_id").alias("n"), F.count_if(F.col("doc_id").isNull()).alias("nulls")).first()
-    if got.where("doc_id is not null").select("doc_id").distinct().count() < counts["n"]:
-        out = out.dropDuplicates(["doc_id"])
-    return out.unionByName(docs.where(F.col("doc_id").isNull())) if counts["nulls"] else out
+            groups = s.settle(components(links.unionByName(late), s), "groups")
+    got = held.select("doc_id", "set").join(nodes.select("set", "node"), "set").join(groups.select(F.col("id").alias("node"), F.col("class_id").alias("group")), "node", "left")
+    got = got.select("doc_id", "set", F.coalesce("group", "node").alias("group"))
+    if plain:
+        got = got.withColumn("class_id", F.col("group"))
+    else:
+        got = got.join(got.groupBy("group").agg(F.min("doc_id").alias("class_id")), "group").select("doc_id", "set", "group", "class_id")
+    bare = sk.where("set is null").select("doc_id", "set", F.lit(None).cast("long").alias("group"), F.col("doc_id").alias("class_id"))
+    return got.unionByName(bare)
+
+
+def near_duplicates(docs: DataFrame, threshold: float = 0.8, k: int = 150, rows: int = 5, q: int = 5, seed: int = 1, margin: float = 0.13) -> DataFrame:
+    """doc_id, class_id of every row; class_id is the smallest doc_id of the class."""
+    with scratch(docs.sparkSession) as s:
+        out = Scratch(docs.sparkSession).settle(labelled(docs.select("doc_id", "text"), s, threshold, k, rows, q, seed, margin).select("doc_id", "class_id"), "classes")
+    return out
+
+
+def keep_one(docs: DataFrame, threshold: float = 0.8, k: int = 150, rows: int = 5, q: int = 5, seed: int = 1, margin: float = 0.13) -> DataFrame:
+    """docs with one row of each class, of its smallest id; rows without an id or a word stay.
+
+    Rows whose id is neither dropped nor repeated pass a hash filter and are not moved.
+    """
+    with scratch(docs.sparkSession) as s:
+        every = s.settle(labelled(docs.select("doc_id", "text"), s, threshold, k, rows, q, seed, margin), "labelled")
+        got = every.where("set is not null")
+        several = got.join(got.groupBy("group").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("group"), "group", "left_semi")
+        first = several.groupBy("group").agg(F.min(F.struct("doc_id", "set")).alias("f")).select("f.*", F.lit(True).alias("first"))
+        fate = several.groupBy("doc_id", "set").agg(F.count(F.lit(1)).alias("n")).join(first, ["doc_id", "set"], "left").where("first is null or n > 1")
+        plain = every.where("doc_id is not null").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).where("n > 1").isEmpty()
+        fate = Scratch(docs.sparkSession).settle(fate.select(F.col("doc_id").alias("_id"), F.col("set").alias("_set"), F.coalesce("first", F.lit(False)).alias("_first")), "fate")
+    row = docs.select(F.struct([docs[c] for c in docs.columns]).alias("_row"), docs["doc_id"].cast("long").alias("key"), docs["text"].cast("string").alias("_text"))
+    ids = fate.select(F.col("_id").alias("key")).distinct()
+    row = maybe_in(row, ids)
+    some, kept = row.where("maybe"), [row.where("not maybe")]
+    if plain:
+        kept.append(some.join(ids, "key", "left_anti"))
+    else:
+        # rows of one id are told apart by their runs
+        kept.append(some.join(ids, "key", "left_anti"))
+        looked = some.join(ids, "key", "left_semi").withColumn("_runs", run_digest("_text", F.lit(q)))
+        looked = looked.join(fate, (F.col("key") == F.col("_id")) & (F.col("_runs") == F.col("_set")), "left")
+        kept += [looked.where("_first is null"), looked.where("_first").dropDuplicates(["key", "_runs"])]
+    out = kept[0].select("_row.*")
+    for x in kept[1:]:
+        out = out.unionByName(x.select("_row.*"))
+    return out

@@ -235,8 +235,9 @@ def test_idpacking(spark, sf, docs, edge):
 
 
 def test_dartmin(spark, docs, edge):
+    """Classes against all pairs of weighted likeness 0.8: a run that occurs n times counts n times."""
     frame = docs[docs.text.notna()]
-    sets = {d: set(dartmin.shingles(t).tolist()) for d, t in zip(frame.doc_id.tolist(), frame.text)}
+    sets = {d: {c for x, n in zip(*map(np.ndarray.tolist, dartmin.shingles(t))) for c in zip([x] * n, range(n))} for d, t in zip(frame.doc_id.tolist(), frame.text)}
     at = defaultdict(list)
     for d, s in sets.items():
         for x in s:
@@ -259,6 +260,7 @@ def test_dartmin(spark, docs, edge):
     assert got == [(d, d) for d in (1, 2, 3, 3, 4, 5)]
     assert dartmin.near_duplicates(edge.limit(0)).count() == 0
     assert dartmin.keep_one(edge).count() == 5
+    assert dartmin.keep_one(edge).columns == edge.columns
 
 
 def test_dartmin_link_of_an_inner_member(spark):
