@@ -10,37 +10,28 @@ from cohesion.llm.common import crc_mod, settle, table
 
 
 def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose quality score is at least 0.5; null ids are scored too."""
+    """Documents whose quality score is at least 0.5; rows with null ids or texts are scored too."""
     labels = table(spark, sf_dir, "labels").where(crc_mod(F.col("doc_id"), 3) != 1)
-    feats = settle(quality.feature_table(docs), "features")
-    kept = quality.apply(feats, quality.fit(feats, labels)).where("predicted = 1").select("doc_id").distinct()
-    kept = settle(kept, "kept").withColumnRenamed("doc_id", "kept_id")
-    return docs.join(kept, docs["doc_id"].eqNullSafe(kept["kept_id"]), "left_semi").select(docs.columns)
+    return quality.keep_good(docs, quality.fit(docs, labels))
 
 
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents in which some learned language is recognised (not `und`)."""
-    x = docs.select("doc_id", "text", "lang")
-    model = langid.fit(x.where(~langid.held_out(x)))
-    got = langid.predict(x.select("doc_id", "text"), model)
-    away = settle(got.where("lang_pred = 'und'").select(F.col("doc_id").alias("gone_id")).distinct(), "und")
-    return docs.join(away, docs["doc_id"].eqNullSafe(away["gone_id"]), "left_anti").select(docs.columns)
+    """Documents in which some learned language is recognised (not `und`), whatever their id."""
+    return langid.keep_known(docs, langid.fit(docs.where(~langid.held_out(docs))))
 
 
 def no_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document, the smallest id, of each near-duplicate class."""
+    """One document, of the smallest id, of each near-duplicate class; rows without an id stay."""
     return dartmin.keep_one(docs)
 
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Whole documents in a seeded order until the words of their source's share are met; a document may come more than once."""
-    key = [F.col("doc_id").alias("mix_id"), F.col("source").alias("mix_source")]
-    got = mixing.dealt(docs).where("times > 0").groupBy(*key).agg(F.max("times").cast("int").alias("times"))
-    x = docs.join(got, docs["doc_id"].eqNullSafe(got["mix_id"]) & docs["source"].eqNullSafe(got["mix_source"]))
-    return x.where(F.regexp_count("text", F.lit(mixing.WORDS)) > 0).withColumn("copy", F.explode(F.sequence(F.lit(1), "times"))).select([docs[c] for c in docs.columns])
+    """Whole documents, as often as the mixture takes them, so that the words of their source's share are met; null ids take part."""
+    return mixing.take_whole(docs)
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of all documents in windows; rows with null ids or texts are packed too."""
     return packing.pack(docs)
 
 
