@@ -7,7 +7,9 @@ at the boundary are resolved by smaller vec_id.
 
 Null vectors, and those holding null or non-finite components, take no part. Only vectors of the same length
 are compared. Components beyond 2^31 after scaling raise an error. Repeated ids count as separate rows, and a
-query skips all rows of its own id. Empty tables give no rows.
+query skips all rows of its own id. Empty tables give no rows. Only the two named columns are read, so other columns cannot clash.
+
+Blocks of the index rest where they are; batches of queries are sent to each, and a task reads its block, then the batches one by one.
 """
 
 from __future__ import annotations
@@ -17,7 +19,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import settle
+from .common import apply_frames, map_frames, settle
 
 HITS = "query_id long, vec_id long, score long"
 
@@ -90,7 +92,7 @@ def top_rows(sums: list[np.ndarray], among: np.ndarray, k: int) -> np.ndarray:
     return np.concatenate([positions(sure), positions(tied)[:need]])
 
 
-def search(vectors: DataFrame, is_query=None, k: int = 5, scale: int = 256, block_rows: int = 16384, block_queries: int = 256, vec: str = "embedding", key: str = "vec_id") -> DataFrame:
+def search(vectors: DataFrame, is_query=None, k: int = 5, scale: int = 256, block_rows: int = 16384, block_queries: int = 64, lanes: int = 64, vec: str = "embedding", key: str = "vec_id") -> DataFrame:
     """query_id, rank, vec_id, score of the k best other rows of each query row."""
     is_query = (lambda c: c % 50 == 0) if is_query is None else is_query
     x = vectors.select(F.col(key).cast("long").alias("vec_id"), F.transform(vec, lambda e: F.floor(e.cast("double") * scale)).cast("array<long>").alias("q"), F.col(vec).alias("e"))
@@ -101,25 +103,36 @@ def search(vectors: DataFrame, is_query=None, k: int = 5, scale: int = 256, bloc
     if n["huge"]:
         raise ValueError("components beyond 2^31 after scaling")
     nb, nq = max(1, -(-n["n"] // block_rows)), max(1, -(-n["q"] // block_queries))
+    # few blocks are copied so that all tasks have work: the copies are bounded by the number of lanes
+    lanes = max(1, min(nq, lanes // nb))
 
-    def pack(f: pd.DataFrame) -> pd.DataFrame:
+    def pack(key, f: pd.DataFrame) -> pd.DataFrame:
         f = f.sort_values("vec_id", kind="stable")
         slices, low = build(np.stack(f["q"].to_numpy()).astype(np.int64))
-        return pd.DataFrame({"dim": [int(f["dim"].iloc[0])], "ids": [f["vec_id"].to_numpy(dtype="<i8").tobytes()], "bits": [slices.shape[1]], "low": [low.astype("<i8").tobytes()], "slices": [slices.tobytes()]})
+        return pd.DataFrame({"dim": [int(f["dim"].iloc[0])], "b": [int(key[1])], "ids": [f["vec_id"].to_numpy(dtype="<i8").tobytes()], "bits": [slices.shape[1]], "low": [low.astype("<i8").tobytes()], "slices": [slices.tobytes()]})
 
-    index = x.withColumn("b", F.pmod(F.xxhash64("vec_id"), F.lit(nb))).groupBy("dim", "b").applyInPandas(pack, "dim int, ids binary, bits int, low binary, slices binary")
-    index = settle(index, "slices").withColumn("qb", F.explode(F.sequence(F.lit(0), F.lit(nq - 1))))
-    asked = x.where(is_query(F.col("vec_id"))).withColumn("qb", F.pmod(F.xxhash64("vec_id", F.lit(1)), F.lit(nq)).cast("int")).groupBy("dim", "qb").agg(F.collect_list(F.struct("vec_id", "q")).alias("asked"))
-    work = index.join(asked, ["dim", "qb"]).select("dim", "ids", "bits", "low", "slices", F.col("asked.vec_id").alias("qid"), F.flatten("asked.q").alias("qv"))
+    own = x.withColumn("b", F.pmod(F.xxhash64("vec_id"), F.lit(nb)).cast("int"))
+    index = settle(apply_frames(own.groupBy("dim", "b"), pack, "dim int, b int, ids binary, bits int, low binary, slices binary"), "slices")
+    batch = F.pmod(F.xxhash64("vec_id", F.lit(1)), F.lit(nq)).cast("int")
+    asked = x.where(is_query(F.col("vec_id"))).withColumn("qb", batch).groupBy("dim", "qb").agg(F.collect_list(F.struct("vec_id", "q")).alias("a"))
+    blocks = index.withColumn("lane", F.explode(F.sequence(F.lit(0), F.lit(lanes - 1)))).select("dim", "b", "lane", F.lit(-1).alias("qb"), "ids", "bits", "low", "slices", F.lit(None).cast("array<long>").alias("qid"), F.lit(None).cast("array<long>").alias("qv"))
+    sent = asked.withColumn("b", F.explode(F.sequence(F.lit(0), F.lit(nb - 1)))).select("dim", "b", (F.col("qb") % lanes).alias("lane"), "qb", *[F.lit(None).cast(t).alias(c) for c, t in (("ids", "binary"), ("bits", "int"), ("low", "binary"), ("slices", "binary"))], F.col("a.vec_id").alias("qid"), F.flatten("a.q").alias("qv"))
+    work = blocks.unionByName(sent).repartition("dim", "b", "lane").sortWithinPartitions("dim", "b", "lane", "qb")
 
     def run(frames):
+        held = None
         for f in frames:
             for r in f.itertuples():
-                ids, low = np.frombuffer(r.ids, "<i8"), np.frombuffer(r.low, "<i8")
-                slices = np.frombuffer(r.slices, np.uint64).reshape(r.dim, r.bits, -1)
-                mask = np.packbits(np.arange(slices.shape[2] * 64) < len(ids), bitorder="little").view(np.uint64)
+                if r.qb < 0:
+                    ids, low = np.frombuffer(r.ids, "<i8"), np.frombuffer(r.low, "<i8")
+                    slices = np.frombuffer(r.slices, np.uint64).reshape(int(r.dim), int(r.bits), -1)
+                    mask = np.packbits(np.arange(slices.shape[2] * 64) < len(ids), bitorder="little").view(np.uint64)
+                    held = (r.dim, r.b, r.lane)
+                    continue
+                if held != (r.dim, r.b, r.lane):  # no rows of this length in the block
+                    continue
                 out = []
-                for qid, q in zip(r.qid, np.asarray(r.qv, dtype=np.int64).reshape(-1, r.dim)):
+                for qid, q in zip(r.qid, np.asarray(r.qv, dtype=np.int64).reshape(-1, int(r.dim))):
                     sums, shift = add_slices(slices, q, mask)
                     own, among = np.flatnonzero(ids == qid), mask.copy()
                     for p in own:
@@ -127,10 +140,9 @@ def search(vectors: DataFrame, is_query=None, k: int = 5, scale: int = 256, bloc
                     base = shift + int(q @ low)
                     for p in top_rows(sums, among, k):
                         score = sum(int(s[p >> 6] >> np.uint64(p & 63) & np.uint64(1)) << i for i, s in enumerate(sums))
-                        out.append((qid, ids[p], score + base))
+                        out.append((int(qid), int(ids[p]), score + base))
                 yield pd.DataFrame(out, columns=["query_id", "vec_id", "score"])
 
-    spread = max(1, min(nb * nq, 4096))
-    hits = work.repartition(spread).mapInPandas(run, HITS)
+    hits = map_frames(work, run, HITS)
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return hits.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
