@@ -1,4 +1,7 @@
-"""License scan: sparse TF-IDF cosine of lines to templates, then inheritance from the nearest ancestor folder.
+"""License scan: sparse TF-IDF cosine of headers and licence texts to templates, then inheritance from the nearest ancestor folder.
+
+Compared are single lines, which may hold a short notice, and paragraphs, that is runs of lines without a blank one between, which may
+hold a header over several lines or a part of a whole licence file. Marks of comments are no terms, so they do not count.
 
 Native DataFrame functions only. Terms are lower-case runs of letters and digits (with inner dots). Weights are counts
 times ln((1 + templates) / (1 + templates with the term)) + 1, so a line can be scored without corpus statistics.
@@ -19,7 +22,9 @@ from collections import Counter
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-# fixed values: short public notices
+from .common import settle
+
+# fixed values: short public notices, then headers and grants of whole licence files
 TEMPLATES = {
     "Apache-2.0": "Licensed under the Apache License, Version 2.0",
     "MIT": "Released under the MIT License",
@@ -31,16 +36,25 @@ TEMPLATES = {
     "CC-BY-SA-4.0": "Licensed under CC BY-SA 4.0",
     "CC0-1.0": "Dedicated to the public domain under CC0 1.0 Universal",
 }
+LONG = {
+    "Apache-2.0": "Licensed under the Apache License, Version 2.0 (the License); you may not use this file except in compliance with the License. You may obtain a copy of the License at http://www.apache.org/licenses/LICENSE-2.0 Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an AS IS BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied.",
+    "MIT": "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the Software), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions:",
+    "GPL-3.0": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
+    "BSD-3-Clause": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission.",
+    "MPL-2.0": "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at http://mozilla.org/MPL/2.0/.",
+    "ISC": "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies.",
+}
 TERM = r"[a-z0-9]+(?:\.[a-z0-9]+)*"
 
 
-def weights(templates: dict[str, str]) -> tuple[list[tuple[str, str, float]], dict[str, float], float]:
+def weights(templates) -> tuple[list[tuple[str, str, float]], dict[str, float], float]:
     """(license, term, unit weight) rows, idf by term, idf of unknown terms."""
-    counts = {k: Counter(re.findall(TERM, v.lower())) for k, v in templates.items()}
-    held = Counter(t for c in counts.values() for t in c)
+    templates = list(templates.items()) if isinstance(templates, dict) else list(templates)
+    counts = [(k, Counter(re.findall(TERM, v.lower()))) for k, v in templates]
+    held = Counter(t for _, c in counts for t in c)
     idf = {t: math.log((1 + len(counts)) / (1 + n)) + 1 for t, n in held.items()}
     rows = []
-    for name, c in counts.items():
+    for name, c in counts:
         norm = math.sqrt(sum((n * idf[t]) ** 2 for t, n in c.items()))
         rows += [(name, t, n * idf[t] / norm) for t, n in c.items()]
     return rows, idf, math.log(1 + len(counts)) + 1
@@ -79,20 +93,29 @@ def within_reach(lines: DataFrame, rows: list[tuple[str, str, float]], idf: dict
     return x.withColumn("in", F.explode(F.when(F.col("top") >= max(0.0, threshold - 1e-6) * F.sqrt("low"), F.array(F.lit(1))))).select(lines.columns)
 
 
-def direct(files: DataFrame, templates: dict[str, str] = TEMPLATES, threshold: float = 0.6) -> DataFrame:
-    """path, license, cosine, lines: the best template of each file that has a matching line."""
-    spark, (rows, idf, other) = files.sparkSession, weights(templates)
+def scored(units: DataFrame, templates, threshold: float) -> DataFrame:
+    """(path, license, cosine) of the units (path, s) that reach the threshold."""
+    spark, (rows, idf, other) = units.sparkSession, weights(templates)
     template = F.broadcast(spark.createDataFrame(rows, "license string, term string, w double"))
     known = F.broadcast(spark.createDataFrame(list(idf.items()), "term string, idf double"))
     some = "|".join(re.escape(t) for t in sorted(needed(rows, threshold)))
-    lines = files.select("path", F.posexplode(F.split(F.coalesce("text", F.lit("")), r"\R")).alias("line", "s")).where(F.lower("s").rlike(f"(?<![a-z0-9])(?:{some})(?![a-z0-9])"))
-    lines = within_reach(lines, rows, idf, other, threshold)
-    # a copy of a file's path may repeat: a line is one row, told apart by its own id
+    lines = within_reach(units.where(F.lower("s").rlike(f"(?<![a-z0-9])(?:{some})(?![a-z0-9])")), rows, idf, other, threshold)
+    # a copy of a file's path may repeat: a unit is one row, told apart by its own id
     terms = lines.withColumn("uid", F.monotonically_increasing_id()).select("path", "uid", F.explode(F.regexp_extract_all(F.lower("s"), F.lit(f"({TERM})"))).alias("term"))
     tf = terms.groupBy("path", "uid", "term").agg(F.count(F.lit(1)).alias("n")).join(known, "term", "left").withColumn("x", F.col("n") * F.coalesce("idf", F.lit(other)))
     norm = tf.groupBy("path", "uid").agg(F.sqrt(F.sum(F.col("x") * F.col("x"))).alias("norm"))
     dots = tf.join(template, "term").groupBy("path", "uid", "license").agg(F.sum(F.col("x") * F.col("w")).alias("dot"))
-    hits = dots.join(norm, ["path", "uid"]).withColumn("cosine", F.round(F.col("dot") / F.col("norm"), 9)).where(F.col("cosine") >= threshold)
+    return dots.join(norm, ["path", "uid"]).withColumn("cosine", F.round(F.col("dot") / F.col("norm"), 9)).where(F.col("cosine") >= threshold).select("path", "license", "cosine")
+
+
+def direct(files: DataFrame, templates=TEMPLATES, threshold: float = 0.6, long_templates=LONG) -> DataFrame:
+    """path, license, cosine: the best template of each file that has a matching line, or a paragraph matching a long template."""
+    text = files.select("path", F.coalesce("text", F.lit("")).alias("text"))
+    hits = scored(text.select("path", F.explode(F.split("text", r"\R")).alias("s")), templates, threshold)
+    if long_templates:
+        parts = F.split(F.regexp_replace("text", r"\R", "\n"), r"\n[^\p{L}\p{N}\n]*(?=\n)")
+        several = text.where(F.col("text").rlike(r"\R")).select("path", F.explode(parts).alias("s")).unionByName(text.where(~F.col("text").rlike(r"\R")).select("path", F.col("text").alias("s")))
+        hits = hits.unionByName(scored(several, long_templates, threshold))
     return hits.groupBy("path").agg(F.min(F.struct((-F.col("cosine")).alias("c"), "license")).alias("b")).select("path", "b.license", (-F.col("b.c")).alias("cosine"))
 
 
@@ -103,14 +126,14 @@ def folders(path):
     return F.when(n > 1, F.transform(F.sequence(F.lit(1), n - 1), lambda i: F.struct(i.alias("up"), F.array_join(F.slice(parts, 1, n - i), "/").alias("folder"))))
 
 
-def scan(files: DataFrame, is_license=None, templates: dict[str, str] = TEMPLATES, threshold: float = 0.6) -> DataFrame:
+def scan(files: DataFrame, is_license=None, templates=TEMPLATES, threshold: float = 0.6, long_templates=LONG) -> DataFrame:
     """path, license, cosine, origin ('header', 'folder' or 'none'), license_folder of every file.
 
     is_license tells which files (columns path, text) speak for their folder; by default those named LICENSE or COPYING.
     """
     files = files.select(F.col("path").cast("string").alias("path"), F.col("text").cast("string").alias("text"))
     is_license = F.col("path").rlike(r"(?i)(^|/)(licen[sc]e|copying)[^/]*$") if is_license is None else is_license
-    own = direct(files, templates, threshold)
+    own = settle(direct(files, templates, threshold, long_templates), "licenses")
     speaking = files.where(is_license).select("path").distinct().join(own, "path").select(F.expr("regexp_replace(path, '/?[^/]*$', '')").alias("folder"), "license", "cosine")
     by_folder = speaking.groupBy("folder").agg(F.min(F.struct((-F.col("cosine")).alias("c"), "license")).alias("b")).select("folder", F.col("b.license").alias("from_license"), (-F.col("b.c")).alias("from_cosine"))
     # folders, not files, are matched with their ancestors
