@@ -15,20 +15,23 @@ def shared_dir(spark: SparkSession) -> str:
     found = spark.conf.get("spark.checkpoint.dir", None)
     if found:
         return found.rstrip("/")
+    master = spark.sparkContext.master
+    if not master.startswith("local") or master.startswith("local-cluster"):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     own = tempfile.mkdtemp(prefix="cohesion-")
     atexit.register(shutil.rmtree, own, True)
     spark.conf.set("spark.checkpoint.dir", own)
     return own
 
 
-def keep(df: DataFrame) -> DataFrame:
-    """Writes df to the shared folder and reads it back, which cuts lineage and survives lost executors."""
+def keep(df: DataFrame, by: str | None = None) -> DataFrame:
+    """Writes df to the shared folder and reads it back, which cuts lineage and survives lost executors; by: a column to lay folders out by."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/cohesion-graph-{uuid.uuid4().hex}"
     at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
     at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(at)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    (df.write.partitionBy(by) if by else df.write).parquet(path)
+    return spark.read.schema(df.schema).parquet(path).select(df.columns)
 
 
 def binomial(n: Column, k: int) -> Column:

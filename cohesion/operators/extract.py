@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
+from collections import Counter
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.shared import binomial, keep
+from . import cliques as cl
+from . import graph, lister
 
 
 def ranking(loads: DataFrame) -> DataFrame:
@@ -28,8 +32,28 @@ def running(ranked: DataFrame, column: str, chunk: int = 65_536) -> DataFrame:
 
 def completions(cliques: DataFrame, ranked: DataFrame) -> DataFrame:
     """(i, v, r, y, cum_y): cliques whose last member stands at position i."""
-    c = cliques.select(F.array_sort("members").alias("key"), F.explode("members").alias("v")).join(ranked.select("v", "i"), "v")
-    y = c.groupBy("key").agg(F.max("i").alias("i")).groupBy("i").agg(F.count(F.lit(1)).alias("y"))
+    c = cl.numbered(cliques).select("cid", F.explode("members").alias("v")).join(ranked.select("v", "i"), "v")
+    y = c.groupBy("cid").agg(F.max("i").alias("i")).groupBy("i").agg(F.count(F.lit(1)).alias("y"))
+    return running(ranked.join(y, "i", "left").withColumn("y", F.coalesce("y", F.lit(0))), "y")
+
+
+def completions_stream(roots: DataFrame, ranked: DataFrame, k: int) -> DataFrame:
+    """The same from roots (cliques.egos): cliques are listed and placed root by root, and only counts leave the task."""
+    import pandas as pd
+
+    places = roots.select("u", F.explode(F.concat(F.array("u"), "outs")).alias("v")).join(ranked.select("v", "i"), "v")
+    places = places.groupBy("u").agg(F.map_from_entries(F.collect_list(F.struct("v", "i"))).alias("place"))
+
+    def run(frames):
+        for f in frames:
+            total = Counter()
+            for u, outs, inner, place in zip(f["u"], f["outs"], f["inner"], f["place"]):
+                outs = outs.tolist()
+                total += lister.last_places(int(u), outs, lister.masks(outs, [n.tolist() for n in inner]), k, dict(place))
+            yield pd.DataFrame({"i": list(total), "y": list(total.values())}).astype("int64")
+
+    x = roots.where(F.size("outs") >= k - 1).select("u", "outs", "inner").join(places, "u")
+    y = x.mapInPandas(run, "i long, y long").groupBy("i").agg(F.sum("y").alias("y"))
     return running(ranked.join(y, "i", "left").withColumn("y", F.coalesce("y", F.lit(0))), "y")
 
 
@@ -40,6 +64,20 @@ def best_prefix(done: DataFrame) -> DataFrame:
     return best.select("b.s", "b.density", "b.cliques")
 
 
+def prefix_members(ranked: DataFrame, best: DataFrame) -> DataFrame:
+    """The vertices (column v) of the best prefix."""
+    return ranked.join(F.broadcast(best.select("s")), F.col("i") <= F.col("s")).select("v")
+
+
+def best_prefix_sampled(edges: DataFrame, kept: DataFrame, loads: DataFrame, k: int) -> tuple[DataFrame, DataFrame]:
+    """The best prefix by the sampled cliques: its vertices, and one row (s, cliques, density) in the original graph, by
+    listing once inside it."""
+    ranked = keep(ranking(loads))
+    members = keep(prefix_members(ranked, best_prefix(completions(kept, ranked))))
+    inside = cl.count_stream(cl.egos(graph.induce(edges, members)), k)
+    return members, inside.join(members.agg(F.count(F.lit(1)).alias("s"))).select("s", "cliques", (F.col("cliques") / F.col("s")).alias("density"))
+
+
 def upper_bound(ranked: DataFrame, k: int, passes: int = 1) -> DataFrame:
     """One row ub: the largest, over i, of min(C(i,k)/i, mean of the i largest loads)."""
     x = running(ranked, "r").withColumn("mean", F.col("cum_r") / (F.col("i") * F.lit(float(passes))))
@@ -53,15 +91,26 @@ def upper_at(ranked: DataFrame, k: int, i: int, passes: int = 1) -> DataFrame:
 
 
 def level_sets(loads: DataFrame) -> DataFrame:
-    """(level, load, size) of vertices with equal load, heaviest first."""
+    """(level, load, size) of vertices with equal load, heaviest first; levels are numbered by a range-partitioned sort."""
     sizes = loads.groupBy(F.round("r", 9).alias("load")).agg(F.count(F.lit(1)).alias("size"))
-    return sizes.withColumn("level", F.dense_rank().over(Window.orderBy(F.desc("load"))))
+    levels = ranking(sizes.select(F.col("load").alias("r"), F.col("load").alias("v")))
+    return sizes.join(levels.select(F.col("r").alias("load"), F.col("i").cast("int").alias("level")), "load").select("load", "size", "level")
 
 
 def report(cliques: DataFrame, loads: DataFrame, k: int, passes: int) -> DataFrame:
     """One row: s, density, cliques, ub, rel_err."""
     ranked = keep(ranking(loads))
-    b, u = best_prefix(completions(cliques, ranked)), upper_bound(ranked, k, passes)
+    return _row(completions(cliques, ranked), ranked, k, passes)
+
+
+def report_stream(roots: DataFrame, loads: DataFrame, k: int, passes: int) -> DataFrame:
+    """The same without stored cliques."""
+    ranked = keep(ranking(loads))
+    return _row(completions_stream(roots, ranked, k), ranked, k, passes)
+
+
+def _row(done: DataFrame, ranked: DataFrame, k: int, passes: int) -> DataFrame:
+    b, u = best_prefix(done), upper_bound(ranked, k, passes)
     return b.join(u).withColumn("rel_err", F.when(F.col("density") > 0, (F.col("ub") - F.col("density")) / F.col("density")))
 
 
@@ -97,8 +146,9 @@ def split_by_load(done: DataFrame, chunk: int = 65_536) -> DataFrame:
 
 def settle_back(weights: DataFrame, blocks: DataFrame) -> DataFrame:
     """(members, a): each clique's weight outside its last block goes to its members there, in equal parts."""
-    z = weights.select("members", "a", F.posexplode("members").alias("pos", "v")).join(blocks.select("v", "block"), "v")
-    z = z.groupBy("members", "a").agg(F.sort_array(F.collect_list(F.struct("pos", "block"))).alias("s"))
+    w = keep(weights.withColumn("cid", F.monotonically_increasing_id()))
+    z = w.select("cid", F.posexplode("members").alias("pos", "v")).join(blocks.select("v", "block"), "v")
+    z = w.join(z.groupBy("cid").agg(F.sort_array(F.collect_list(F.struct("pos", "block"))).alias("s")), "cid")
     z = z.withColumn("b", F.transform("s", lambda x: x["block"])).withColumn("top", F.array_max("b"))
     moved = F.aggregate(F.zip_with("b", "a", lambda b, a: F.when(b < F.col("top"), a).otherwise(0.0)), F.lit(0.0), lambda s, x: s + x)
     z = z.withColumn("part", moved / F.size(F.filter("b", lambda b: b == F.col("top"))))

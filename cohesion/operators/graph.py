@@ -13,11 +13,35 @@ def canonical_edges(pairs: DataFrame, a: str = "src", b: str = "dst") -> DataFra
     return pairs.select(F.least(a, b).alias("src"), F.greatest(a, b).alias("dst"), F.col(a).alias("x"), F.col(b).alias("y")).where("x <> y").select("src", "dst").distinct()
 
 
-def project(rows: DataFrame, group: str, member: str, min_support: int = 1) -> DataFrame:
-    """Edges between members that share at least min_support groups; w counts the groups."""
-    gm = rows.select(F.col(group).alias("g"), F.col(member).alias("m")).where("g is not null and m is not null").distinct()
-    pairs = gm.withColumnRenamed("m", "src").join(gm.withColumnRenamed("m", "dst"), "g").where("src < dst")
-    return pairs.groupBy("src", "dst").agg(F.count(F.lit(1)).alias("w")).where(F.col("w") >= min_support)
+def project(rows: DataFrame, group: str, member: str, min_support: int = 1, max_group: int | None = None, max_pairs: float = 1e13, part: int = 2000) -> DataFrame:
+    """Edges between members that share at least min_support groups; w counts the groups.
+
+    The number of pairs is known from the groups' sizes before any is made; beyond max_pairs an error names it. Groups above `part` members
+    are cut into parts and joined part by part, so a hot group is no single task. max_group leaves out larger groups.
+    """
+    gm = keep(rows.select(F.col(group).alias("g"), F.col(member).alias("m")).where("g is not null and m is not null").distinct())
+    sizes = gm.groupBy("g").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+    if max_group is not None:
+        sizes = sizes.where(F.col("n") <= max_group)
+    pairs = sizes.agg(F.coalesce(F.sum(F.col("n") * (F.col("n") - 1.0) / 2), F.lit(0.0))).first()[0]
+    if pairs > max_pairs:
+        raise MemoryError(f"{pairs:.3g} pairs of members exceed max_pairs={max_pairs:.3g}; set max_group or a finer group")
+    x = gm.join(sizes, "g").withColumn("c", F.ceil(F.col("n") / part).cast("int")).withColumn("p", F.pmod(F.xxhash64("m"), F.col("c")).cast("int"))
+    others = F.explode(F.sequence(F.lit(0), F.col("c") - 1))
+    left = x.select("g", F.col("m").alias("src"), F.col("p").alias("i"), others.alias("j"))
+    right = x.select("g", F.col("m").alias("dst"), F.col("p").alias("j"), others.alias("i"))
+    both = left.join(right, ["g", "i", "j"]).where("src < dst")
+    return both.groupBy("src", "dst").agg(F.count(F.lit(1)).alias("w")).where(F.col("w") >= min_support)
+
+
+def shingle_overlap(docs: DataFrame, q: int = 5, min_shared: int = 10, least: int = 2, most: int = 200, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """Edges between documents that share min_shared distinct runs of q words; runs in fewer than `least` or more than `most` documents do not count."""
+    words = F.filter(F.split(F.lower(text), r"\s+"), lambda w: w != "")
+    x = docs.select(F.col(key).alias("m"), words.alias("w")).where("m is not null").where(F.size("w") >= q)
+    runs = F.transform(F.sequence(F.lit(1), F.size("w") - (q - 1)), lambda i: F.xxhash64(F.array_join(F.slice("w", i, q), " ")))
+    x = x.select("m", F.explode(F.array_distinct(runs)).alias("g")).distinct()
+    shared = x.groupBy("g").agg(F.count(F.lit(1)).alias("n")).where(F.col("n").between(least, most)).select("g")
+    return project(x.join(shared, "g", "left_semi"), "g", "m", min_shared)
 
 
 def encode(edges: DataFrame) -> DataFrame:
@@ -37,6 +61,12 @@ def renumber(edges: DataFrame, ids: DataFrame) -> DataFrame:
     return edges.join(a, "src").join(b, "dst").select(F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst"))
 
 
+def decode(df: DataFrame, ids: DataFrame, column: str = "v") -> DataFrame:
+    """df with the names of its ids in place of the ids."""
+    names = ids.select(F.col("v").alias("_v"), F.col("name").alias("_name"))
+    return df.join(names, F.col(column) == F.col("_v")).withColumn(column, F.col("_name")).drop("_v", "_name")
+
+
 def induce(edges: DataFrame, members: DataFrame) -> DataFrame:
     """Edges with both ends among members (column v)."""
     s = members.select("v")
@@ -47,7 +77,25 @@ def degrees(edges: DataFrame) -> DataFrame:
     return edges.select(F.explode(F.array("src", "dst")).alias("v")).groupBy("v").agg(F.count(F.lit(1)).alias("deg"))
 
 
-def core_numbers(edges: DataFrame) -> DataFrame:
+def core_numbers(edges: DataFrame, most: int = 10_000) -> DataFrame:
+    """(v, core): each vertex takes the h-index of its neighbours' values until none changes, from the degrees down.
+
+    A vertex's neighbours are counted by value, so no list of them meets anywhere; few rounds reach the end also on long paths.
+    """
+    both = keep(edges.select(F.explode(F.array(F.struct(F.col("src").alias("v"), F.col("dst").alias("u")), F.struct(F.col("dst").alias("v"), F.col("src").alias("u")))).alias("e")).select("e.v", "e.u"))
+    now = keep(both.groupBy("v").agg(F.count(F.lit(1)).alias("core")))
+    for _ in range(most):
+        seen = both.join(now, "v").join(now.select(F.col("v").alias("u"), F.col("core").alias("other")), "u").groupBy("v", "core", F.least("core", "other").alias("x")).agg(F.count(F.lit(1)).alias("n"))
+        above = F.sum("n").over(Window.partitionBy("v").orderBy(F.desc("x")))
+        new = keep(seen.withColumn("h", F.least("x", above)).groupBy("v", "core").agg(F.max("h").alias("h")))
+        changed = not new.where("h < core").isEmpty()
+        now = new.select("v", F.col("h").alias("core"))
+        if not changed:
+            return now
+    raise RuntimeError("core numbers did not settle")
+
+
+def core_waves(edges: DataFrame) -> DataFrame:
     """(v, core, wave) by peeling all vertices of degree <= level at once, level by level."""
     left, done, level, wave = keep(edges.select("src", "dst")), [], 0, 0
     while not left.isEmpty():
@@ -72,17 +120,45 @@ def core_numbers(edges: DataFrame) -> DataFrame:
 def rank(edges: DataFrame, by: str = "degree") -> DataFrame:
     """(v, eta): a total order given as a sortable struct, so no global window is needed."""
     if by == "core":
-        return core_numbers(edges).select("v", F.struct(F.col("wave").cast("long").alias("o"), "v").alias("eta"))
+        return core_waves(edges).select("v", F.struct(F.col("wave").cast("long").alias("o"), "v").alias("eta"))
     o = {"degree": F.col("deg"), "id": F.lit(0)}[by].cast("long")
     return degrees(edges).select("v", F.struct(o.alias("o"), "v").alias("eta"))
 
 
-def orient(edges: DataFrame, order: DataFrame) -> DataFrame:
-    """Arcs (u, v) from the lower to the higher rank, with the rank of v."""
+def ranked_arcs(edges: DataFrame, order: DataFrame) -> DataFrame:
+    """Arcs (u, eu, v, ev) from the lower to the higher rank, with both ranks."""
     a = order.select(F.col("v").alias("src"), F.col("eta").alias("ea"))
     b = order.select(F.col("v").alias("dst"), F.col("eta").alias("eb"))
     up = F.col("ea") < F.col("eb")
-    return edges.join(a, "src").join(b, "dst").select(F.when(up, F.col("src")).otherwise(F.col("dst")).alias("u"), F.when(up, F.col("dst")).otherwise(F.col("src")).alias("v"))
+    pick = lambda x, y, n: F.when(up, F.col(x)).otherwise(F.col(y)).alias(n)
+    return edges.join(a, "src").join(b, "dst").select(pick("src", "dst", "u"), pick("ea", "eb", "eu"), pick("dst", "src", "v"), pick("eb", "ea", "ev"))
+
+
+def orient(edges: DataFrame, order: DataFrame) -> DataFrame:
+    """Arcs (u, v) from the lower to the higher rank."""
+    return ranked_arcs(edges, order).select("u", "v")
+
+
+def components(edges: DataFrame, most: int = 100) -> DataFrame:
+    """(v, component): the smallest vertex that each vertex reaches, by alternating star contraction."""
+    star = lambda e: e.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct()
+    now, last = keep(star(edges.select(F.col("src").alias("a"), F.col("dst").alias("b")))), None
+    for _ in range(most):
+        both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
+        low = both.groupBy("u").agg(F.min("v").alias("m")).withColumn("m", F.least("u", "m"))
+        large = both.join(low, "u").where("v > u").select(F.col("v").alias("a"), F.col("m").alias("b"))
+        large = star(large)
+        least = large.groupBy("u").agg(F.min("v").alias("m"))
+        small = large.join(least, "u")
+        now = keep(star(small.select(F.col("v").alias("a"), F.col("m").alias("b")).unionByName(small.select(F.col("u").alias("a"), F.col("m").alias("b")))))
+        mark = now.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
+        if mark == last:
+            break
+        last = mark
+    else:
+        raise RuntimeError("components did not settle")
+    every = edges.select(F.explode(F.array("src", "dst")).alias("v")).distinct()
+    return every.join(now.select(F.col("u").alias("v"), F.col("v").alias("component")), "v", "left").select("v", F.coalesce("component", "v").alias("component"))
 
 
 def similarity(vectors: DataFrame, key: str, vec: str, tau: float) -> DataFrame:

@@ -1,6 +1,8 @@
 """Load levelling: every clique spreads one unit over its members.
 
-`light(C)` is the member with the smallest (load, id). Loads are integer units; divide by the number of passes.
+`light(C)` is the member with the smallest (load, id). Loads are integer units; divide by the number of passes. `sequential` and `blocked`
+list the cliques anew in each pass from roots and their neighbours, so what they keep grows with vertices and arcs, not
+with cliques; the forms that need a weight for each clique, or a sample of them, take stored cliques.
 """
 
 from __future__ import annotations
@@ -12,6 +14,7 @@ from pyspark.sql import functions as F
 
 from ..functions.shared import keep
 from . import cliques as cl
+from . import graph, lister
 
 
 def _start(cliques: DataFrame) -> DataFrame:
@@ -19,15 +22,15 @@ def _start(cliques: DataFrame) -> DataFrame:
 
 
 def _hits(cliques: DataFrame, loads: DataFrame) -> DataFrame:
-    """(v, hits): how many cliques have v as their lightest member."""
-    c = cliques.select(F.array_sort("members").alias("key"), F.explode("members").alias("v"))
-    light = c.join(loads, "v").groupBy("key").agg(F.min(F.struct("r", "v")).alias("x"))
+    """(v, hits): how many cliques have v as their lightest member; cliques are numbered."""
+    light = cliques.select("cid", F.explode("members").alias("v")).join(loads, "v").groupBy("cid").agg(F.min(F.struct("r", "v")).alias("x"))
     return light.groupBy(F.col("x.v").alias("v")).agg(F.count(F.lit(1)).alias("hits"))
 
 
 def synchronous(cliques: DataFrame, passes: int) -> DataFrame:
     """(v, r) after passes in which all cliques see the loads of the pass's start."""
     _check(passes)
+    cliques = cl.numbered(cliques)
     loads = _start(cliques)
     for t in range(passes):
         loads = loads.join(_hits(cliques, loads), "v", "left").select("v", (F.col("r") + F.coalesce("hits", F.lit(0))).alias("r"))
@@ -39,6 +42,7 @@ def synchronous(cliques: DataFrame, passes: int) -> DataFrame:
 def frank_wolfe(cliques: DataFrame, k: int, rounds: int, step: str = "2/(t+2)") -> DataFrame:
     """(v, r) of the convex steps from the uniform start; one value per vertex is enough, for loads follow r <- (1-g) r + g hits."""
     _check(rounds)
+    cliques = cl.numbered(cliques)
     loads = cl.degrees(cliques).select("v", (F.col("cdeg") / F.lit(float(k))).alias("r"))
     for t in range(1, rounds + 1):
         g = 2 / (t + 2) if step == "2/(t+2)" else 1 / (t + 1)
@@ -65,8 +69,8 @@ def loads_of(weights: DataFrame) -> DataFrame:
 
 
 def pour(members: np.ndarray, loads: np.ndarray, passes: int = 1) -> np.ndarray:
-    """Sequential passes over index rows (cliques x k, columns in ascending id); loads are changed in place."""
-    rows, r = members.tolist(), loads.tolist()
+    """Sequential passes over index rows (cliques x k); loads are changed in place; ties go to the smallest index."""
+    rows, r = np.sort(members, axis=1).tolist(), loads.tolist()
     for _ in range(passes):
         for c in rows:
             best = c[0]
@@ -79,17 +83,66 @@ def pour(members: np.ndarray, loads: np.ndarray, passes: int = 1) -> np.ndarray:
     return loads
 
 
-def _ordered(members: np.ndarray, order: str, seed: int = 1) -> np.ndarray:
-    """Rows in enumeration order; members come in ascending rank."""
+def ordered(members: np.ndarray, order: str, seed: int = 1, rank: np.ndarray | None = None) -> np.ndarray:
+    """Positions of the rows in the order of a depth-first listing: by the ranks of their members, ascending within a row.
+
+    `reverse` takes the highest rank first at every level, `forward` the lowest; rank is the place of each index, its own by default.
+    """
     if order == "shuffle":
-        return members[np.random.default_rng(seed).permutation(len(members))]
-    at = np.lexsort(members.T[::-1]) if len(members) else np.arange(0)
-    return members[at[::-1] if order == "reverse" else at]
+        return np.random.default_rng(seed).permutation(len(members))
+    if not len(members):
+        return np.arange(0)
+    places = np.sort(members if rank is None else rank[members], axis=1)
+    at = np.lexsort(places.T[::-1])
+    return at[::-1] if order == "reverse" else at
+
+
+def stored(cliques: DataFrame, passes: int, order: str = "shuffle", seed: int = 1, budget: int = 20_000_000) -> DataFrame:
+    """(v, r) of a strictly sequential run over stored cliques, such as a sample, in a single task; ranks are ids."""
+    _check(passes)
+    if (size := cliques.count()) > budget:
+        raise MemoryError(f"{size} stored cliques exceed the budget of {budget} for one task; use blocked() or a smaller sample")
+
+    def run(f: pd.DataFrame) -> pd.DataFrame:
+        ids, at = np.unique(np.stack(f["members"].to_numpy()), return_inverse=True)
+        at = np.sort(at.reshape(len(f), -1), axis=1)
+        at = at[np.lexsort(at.T[::-1])]  # a start that depends on no partitioning
+        return pd.DataFrame({"v": ids, "r": pour(at[ordered(at, order, seed)], np.zeros(len(ids), np.int64), passes)})
+
+    return cliques.select("members", F.lit(0).alias("g")).groupBy("g").applyInPandas(run, "v long, r long")
+
 
+def sequential(edges: DataFrame, k: int, passes: int, order: str = "reverse", rank: str = "degree", seed: int = 1, budget: int = 50_000_000) -> DataFrame:
+    """(v, r) of strictly sequential passes in a single task that holds the arcs and one load for each vertex, and lists anew in each pass.
 
-def sequential(cliques: DataFrame, passes: int, order: str = "reverse", budget: int = 20_000_000) -> DataFrame:
-    """(v, r) of one strictly sequential run in a single task: the reference form, bounded by `budget` cliques."""
-    return blocked(cliques, passes, 1, 1, order, budget)
+    The reference form, bounded by `budget` arcs; blocked() is the form for many machines.
+    """
+    _check(passes)
+    if (size := edges.count()) > budget:
+        raise MemoryError(f"{size} edges exceed the budget of {budget} for one task; use blocked()")
+    arcs = graph.ranked_arcs(edges, graph.rank(edges, rank)).select("u", "v", F.col("eu.o").alias("ou"), F.col("ev.o").alias("ov"), F.lit(0).alias("g"))
+
+    def run(f: pd.DataFrame) -> pd.DataFrame:
+        u, v = f["u"].to_numpy(), f["v"].to_numpy()
+        place = {x: i for i, (_, x) in enumerate(sorted(set(zip(f["ou"].tolist(), u.tolist())) | set(zip(f["ov"].tolist(), v.tolist()))))}
+        outs: dict[int, list[int]] = {x: [] for x in place}
+        for a, b in zip(u.tolist(), v.tolist()):
+            outs[a].append(b)
+        for x in outs:
+            outs[x].sort(key=place.__getitem__)
+        sets = {x: set(o) for x, o in outs.items()}
+        loads = dict.fromkeys(place, 0)
+        pick = lister.picks(order, seed)
+        names = list(place)
+        for _ in range(passes):
+            for i in lister.turns(len(names), order, seed):
+                own = outs[names[i]]
+                if len(own) >= k - 1:
+                    lister.pour(names[i], own, lister.masks(own, [[w for w in own if w in sets[x]] for x in own]), k, loads, pick)
+        ids = sorted(loads)
+        return pd.DataFrame({"v": ids, "r": [loads[x] for x in ids]})
+
+    return arcs.groupBy("g").applyInPandas(run, "v long, r long")
 
 
 def _check(passes: int) -> None:
@@ -97,61 +150,63 @@ def _check(passes: int) -> None:
         raise ValueError("at least one pass is needed")
 
 
-def blocked(cliques: DataFrame, passes: int, blocks: int = 16, subrounds: int = 8, order: str = "reverse", budget: int | None = None) -> DataFrame:
+def prepare(edges: DataFrame, k: int, blocks: int = 16, subrounds: int = 8, rank: str = "degree") -> DataFrame:
+    """Roots dealt to blocks and sub-rounds by hash, written by sub-round; what blocked() and the placing of cliques read."""
+    roots = cl.egos(edges, rank).where(F.size("outs") >= k - 1)
+    h = F.pmod(F.xxhash64("u", F.lit(3)), F.lit(blocks * subrounds))
+    return keep(roots.select("u", "eu", "outs", "inner", (h % blocks).cast("int").alias("block"), F.floor(h / blocks).cast("int").alias("turn")), "turn")
+
+
+def blocked(edges: DataFrame, k: int, passes: int, blocks: int = 16, subrounds: int = 8, order: str = "reverse", rank: str = "degree", roots: DataFrame | None = None, seed: int = 1) -> DataFrame:
     """(v, r) of block-sequential levelling, the form for many machines.
 
-    Cliques are dealt to blocks and sub-rounds by hash. In a sub-round each block levels its share one by one
-    from a private copy of the loads; the increments are then added up. Only the loads that a block's cliques
-    touch travel to it.
+    Roots are dealt to blocks and sub-rounds by hash. In a sub-round each block lists the cliques of its roots one by one and
+    levels them on a private copy of the loads; the increments are then added up. Only the loads that a block's roots touch travel to it,
+    and only one increment for each of these comes back; no clique is stored or sent.
     """
     _check(passes)
-    loads = keep(_start(cliques))
-    h = F.pmod(F.xxhash64(F.array_sort("members"), F.lit(3)), F.lit(blocks * subrounds))
-    dealt = keep(cliques.select(F.array_sort("members").alias("members"), (h % blocks).cast("int").alias("block"), F.floor(h / blocks).cast("int").alias("turn")))
-    if budget is not None and dealt.count() > budget:
-        raise MemoryError(f"more than {budget} cliques for one task; use blocked() or a sample")
-    if blocks == 1 and subrounds == 1:
-        one = passes
-        passes = 1
-    else:
-        one = 1
+    roots = prepare(edges, k, blocks, subrounds, rank) if roots is None else roots
+    loads = keep(edges.select(F.explode(F.array("src", "dst")).alias("v")).distinct().withColumn("r", F.lit(0).cast("long")))
+    # loads that each block needs in each sub-round: the same in all passes
+    need = keep(roots.select("turn", "block", F.explode(F.concat(F.array("u"), "outs")).alias("v")).distinct(), "turn")
 
     def run(key, c: pd.DataFrame, r: pd.DataFrame) -> pd.DataFrame:
-        if not len(c):
-            return pd.DataFrame({"v": [], "inc": []}).astype("int64")
-        rows = _ordered(np.stack(c["members"].to_numpy()), order)
-        ids = r["v"].to_numpy()
-        by = np.argsort(ids)
-        start = r["r"].to_numpy()[by].astype(np.int64)
-        end = pour(np.searchsorted(ids[by], rows), start.copy(), one)
-        return pd.DataFrame({"v": ids[by], "inc": end - start})
+        before = dict(zip(r["v"].tolist(), r["r"].tolist()))
+        now, pick = dict(before), lister.picks(order, seed)
+        c = c.assign(o=[(e["o"], e["v"]) for e in c["eu"]]).sort_values("o").reset_index(drop=True)
+        for i in lister.turns(len(c), order, seed):
+            outs = c["outs"][i].tolist()
+            lister.pour(int(c["u"][i]), outs, lister.masks(outs, [n.tolist() for n in c["inner"][i]]), k, now, pick)
+        up = [(v, x - before[v]) for v, x in now.items() if x > before[v]]
+        return pd.DataFrame(up, columns=["v", "inc"]).astype("int64")
 
     for _ in range(passes):
         for turn in range(subrounds):
-            mine = dealt.where(F.col("turn") == turn)
-            need = mine.select(F.col("block").alias("at"), F.explode("members").alias("v")).distinct().join(loads, "v")
-            inc = mine.groupBy("block").cogroup(need.groupBy("at")).applyInPandas(run, "v long, inc long")
+            held = need.where(F.col("turn") == turn).select(F.col("block").alias("at"), "v").join(loads, "v")
+            inc = roots.where(F.col("turn") == turn).groupBy("block").cogroup(held.groupBy("at")).applyInPandas(run, "v long, inc long")
             inc = inc.groupBy("v").agg(F.sum("inc").alias("inc"))
             loads = keep(loads.join(inc, "v", "left").select("v", (F.col("r") + F.coalesce("inc", F.lit(0))).alias("r")))
     return loads
 
 
 def sampled(cliques: DataFrame, passes: int, sigma: int = 10_000_000, seed: int = 1, mode: str = "sequential") -> tuple[DataFrame, DataFrame, float]:
-    """(loads, kept cliques, rate) of levelling on a Bernoulli sample of about sigma cliques."""
+    """(loads, kept cliques, rate) of levelling on a Bernoulli sample of about sigma cliques, shuffled by seed; mode `sync` takes the synchronous form."""
     total = cliques.count()
     rate = min(1.0, sigma / total) if total else 1.0
     kept = keep(cl.sample(cliques, rate, seed))
-    loads = synchronous(kept, passes) if mode == "sync" else blocked(kept, passes, 1, 1, "shuffle") if sigma <= 1_000_000 else blocked(kept, passes)
+    loads = synchronous(kept, passes) if mode == "sync" else stored(kept, passes, "shuffle", seed)
     return loads, kept, rate
 
 
 def tracked(cliques: DataFrame, k: int, passes: int, start: DataFrame | None = None, budget: int = 5_000_000) -> DataFrame:
     """(members, a) of sequential passes with a weight for each (clique, member), from the uniform or a given feasible start.
 
+    Cliques come in reverse order of the ranks (column `ranks`, see cliques.with_ranks), or of the ids where there are none.
+
     Inherently sequential: one task, after a check of the number of cliques.
     """
     _check(passes)
-    x = cliques.select(F.array_sort("members").alias("members"), F.array_repeat(F.lit(1.0 / k), k).alias("a")) if start is None else start.select("members", "a")
+    x = cliques.select("members", F.array_repeat(F.lit(1.0 / k), k).alias("a"), *[c for c in cliques.columns if c == "ranks"]) if start is None else start.select("members", "a", *[c for c in start.columns if c == "ranks"])
     if (size := x.count()) > budget:
         raise MemoryError(f"{size} cliques exceed the budget of {budget} for one task; use blocked() or a sample")
 
@@ -159,10 +214,16 @@ def tracked(cliques: DataFrame, k: int, passes: int, start: DataFrame | None = N
         rows, a = np.stack(f["members"].to_numpy()), np.stack(f["a"].to_numpy()).astype(float)
         if (np.abs(a.sum(axis=1) - 1) > 1e-9).any() or (a < -1e-9).any():
             raise ValueError("the start is no feasible spread")
-        turn = np.lexsort(rows.T[::-1])[::-1]
-        rows, a = rows[turn], a[turn]
         ids, at = np.unique(rows, return_inverse=True)
         at = at.reshape(rows.shape)
+        place = None
+        if "ranks" in f.columns:  # members come with the order key of each
+            keys = np.zeros(len(ids), np.int64)
+            keys[at.ravel()] = np.concatenate(f["ranks"].to_numpy())
+            place = np.empty(len(ids), np.int64)
+            place[np.lexsort((np.arange(len(ids)), keys))] = np.arange(len(ids))
+        turn = ordered(at, "reverse", rank=place)
+        rows, a, at = rows[turn], a[turn], at[turn]
         # units are scaled by t + 1, so a pass adds whole ones
         load, listed = np.bincount(at.ravel(), a.ravel(), len(ids)).tolist(), at.tolist()
         for _ in range(passes):

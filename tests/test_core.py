@@ -30,21 +30,21 @@ def test_k4_trace(spark):
     """Sequential and synchronous units on a complete graph of four vertices."""
     c = cliques.list_join(edges(spark, list(combinations(range(1, 5), 2))), 3)
     loads = lambda df: [r.r for r in df.orderBy("v").collect()]
-    assert [loads(level.sequential(c, t)) for t in (1, 2, 3)] == [[t] * 4 for t in (1, 2, 3)]
+    assert [loads(level.stored(c, t, "reverse")) for t in (1, 2, 3)] == [[t] * 4 for t in (1, 2, 3)]
     assert [loads(level.synchronous(c, t)) for t in (1, 2, 3)] == [[3, 1, 0, 0], [3, 1, 3, 1], [3, 4, 3, 2]]
     want = [[7 / 3, 1, 1 / 3, 1 / 3], [7 / 6, 1 / 2, 5 / 3, 2 / 3], [7 / 10, 3 / 2, 1, 4 / 5]]
     for t in (1, 2, 3):
         assert np.allclose(loads(level.frank_wolfe(c, 3, t)), want[t - 1])
         assert np.allclose(loads(level.loads_of(level.frank_wolfe_weights(c, 3, t))), want[t - 1])
-    r = extract.report(c, level.sequential(c, 1), 3, 1).first()
+    r = extract.report(c, level.stored(c, 1), 3, 1).first()
     assert (r.density, r.ub, r.rel_err) == (1, 1, 0)
     with pytest.raises(ValueError):
-        level.sequential(c, 0)
+        level.stored(c, 0)
 
 
 def test_blocked_keeps_units(spark):
     c = cliques.list_join(edges(spark, two_cliques()), 3)
-    assert level.blocked(c, 3, 4, 2).agg({"r": "sum"}).first()[0] == 45
+    assert level.blocked(edges(spark, two_cliques()), 3, 3, 4, 2).agg({"r": "sum"}).first()[0] == 45
 
 
 def brute(rows, n):
