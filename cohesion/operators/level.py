@@ -22,8 +22,8 @@ def _start(cliques: DataFrame) -> DataFrame:
 
 
 def _hits(cliques: DataFrame, loads: DataFrame) -> DataFrame:
-    """(v, hits): how many cliques have v as their lightest member; cliques are numbered."""
-    light = cliques.select("cid", F.explode("members").alias("v")).join(loads, "v").groupBy("cid").agg(F.min(F.struct("r", "v")).alias("x"))
+    """(v, hits): how many cliques have v as their lightest member, loads that differ by rounding only being equal; cliques are numbered."""
+    light = cliques.select("cid", F.explode("members").alias("v")).join(loads, "v").groupBy("cid").agg(F.min(F.struct(F.round("r", 9).alias("r"), "v")).alias("x"))
     return light.groupBy(F.col("x.v").alias("v")).agg(F.count(F.lit(1)).alias("hits"))
 
 
@@ -57,7 +57,7 @@ def frank_wolfe_weights(cliques: DataFrame, k: int, rounds: int, step: str = "2/
     for t in range(1, rounds + 1):
         g = 2 / (t + 2) if step == "2/(t+2)" else 1 / (t + 1)
         c = x.select("members", "a", F.explode("members").alias("v")).join(loads_of(x), "v")
-        c = c.groupBy("members", "a").agg(F.min(F.struct("r", "v")).alias("x"))
+        c = c.groupBy("members", "a").agg(F.min(F.struct(F.round("r", 9).alias("r"), "v")).alias("x"))
         x = keep(c.select("members", F.zip_with("a", "members", lambda a, m: a * (1 - g) + F.when(m == F.col("x.v"), g).otherwise(0.0)).alias("a")))
     return x
 
@@ -157,16 +157,16 @@ def prepare(edges: DataFrame, k: int, blocks: int = 16, subrounds: int = 8, rank
     return keep(roots.select("u", "eu", "outs", "inner", (h % blocks).cast("int").alias("block"), F.floor(h / blocks).cast("int").alias("turn")), "turn")
 
 
-def blocked(edges: DataFrame, k: int, passes: int, blocks: int = 16, subrounds: int = 8, order: str = "reverse", rank: str = "degree", roots: DataFrame | None = None, seed: int = 1) -> DataFrame:
+def blocked(edges: DataFrame, k: int, passes: int, blocks: int = 16, subrounds: int = 8, order: str = "reverse", rank: str = "degree", roots: DataFrame | None = None, seed: int = 1, start: DataFrame | None = None) -> DataFrame:
     """(v, r) of block-sequential levelling, the form for many machines.
 
     Roots are dealt to blocks and sub-rounds by hash. In a sub-round each block lists the cliques of its roots one by one and
     levels them on a private copy of the loads; the increments are then added up. Only the loads that a block's roots touch travel to it,
-    and only one increment for each of these comes back; no clique is stored or sent.
+    and only one increment for each of these comes back; no clique is stored or sent. start: loads of earlier passes over the same cliques.
     """
     _check(passes)
     roots = prepare(edges, k, blocks, subrounds, rank) if roots is None else roots
-    loads = keep(edges.select(F.explode(F.array("src", "dst")).alias("v")).distinct().withColumn("r", F.lit(0).cast("long")))
+    loads = keep(edges.select(F.explode(F.array("src", "dst")).alias("v")).distinct().withColumn("r", F.lit(0).cast("long"))) if start is None else start
     # loads that each block needs in each sub-round: the same in all passes
     need = keep(roots.select("turn", "block", F.explode(F.concat(F.array("u"), "outs")).alias("v")).distinct(), "turn")
 

@@ -119,6 +119,6 @@ def pour(root: int, outs: list[int], masks: list[int], k: int, loads, pick) -> N
 
 
 def last_places(root: int, outs: list[int], masks: list[int], k: int, place) -> Counter:
-    """How many cliques of the root have their last member at each place."""
-    own = place[root]
+    """How many cliques of the root have their last member at each place; vertices without a place are in no clique."""
+    own = place.get(root, 0)
     return Counter(max([own, *(place[outs[j]] for j in path)]) for path in each(masks, k - 1, picks("forward")))

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.shared import keep
-from ..operators import baseline, cliques, exact, extract, graph, level
+from ..operators import baseline, cliques, exact, extract, graph, level, measure
 
 
 def _read(spark: SparkSession, d: str, name: str) -> DataFrame:
@@ -37,10 +37,44 @@ def _tri(spark, d):
     return keep(cliques.list_join(user_coactive(spark, d), 3))
 
 
+def part_copurchase(spark, d, w=1):
+    return graph.project(_read(spark, d, "lineitem"), "l_orderkey", "l_partkey", w).select("src", "dst")
+
+
+def bench_token(spark, d, w=3):
+    rows = _read(spark, d, "benchmark").select("item_id", F.explode(F.split(F.lower("text"), "[^a-z]+")).alias("m")).where("m <> ''")
+    named = graph.project(rows, "item_id", "m", w)
+    return keep(graph.renumber(named, graph.encode(named)))
+
+
+def nation_trade(spark, d, w=12):
+    lines, orders = _read(spark, d, "lineitem").select("l_orderkey", "l_suppkey"), _read(spark, d, "orders").select("o_orderkey", "o_custkey")
+    x = lines.join(orders, lines.l_orderkey == orders.o_orderkey).join(_read(spark, d, "supplier").select("s_suppkey", F.col("s_nationkey").cast("long").alias("a")), F.col("l_suppkey") == F.col("s_suppkey"))
+    x = x.join(_read(spark, d, "customer").select("c_custkey", F.col("c_nationkey").cast("long").alias("b")), F.col("o_custkey") == F.col("c_custkey")).where("a <> b")
+    return x.groupBy(F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst")).agg(F.countDistinct("o_orderkey").alias("w")).where(F.col("w") >= w).select("src", "dst")
+
+
+def embed_sim(spark, d, tau=0.3):
+    return graph.similarity(_read(spark, d, "embeddings"), "vec_id", "embedding", tau)
+
+
+def doc_near(spark, d, j=10):
+    return graph.shingle_overlap(_read(spark, d, "documents"), 5, j).select("src", "dst")
+
+
 def _nav(spark, d, k):
     return keep(cliques.list_join(nav_link(spark, d), k))
 
 
+def with_order(e, k):
+    """Stored cliques of a graph with the ranks of their members."""
+    return keep(cliques.with_ranks(cliques.list_join(e, k), graph.rank(e)))
+
+
+def _nav_ranked(spark, d, k):
+    return with_order(keep(nav_link(spark, d)), k)
+
+
 def _members(df, k):
     m = F.array_sort("members")
     return df.select(*[m[i].alias(f"m{i + 1}") for i in range(k)])
@@ -56,20 +90,8 @@ def _ranked(spark, d):
     return c, keep(extract.ranking(level.synchronous(c, 1)))
 
 
-def _trace(spark, d):
-    """Error of sequential, block-sequential, synchronous and convex levelling as passes grow."""
-    c, out = _nav(spark, d, 3), None
-    for t in (1, 4, 16):
-        for name, loads, div in (("sequential", lambda: level.sequential(c, t), t), ("synchronous", lambda: level.synchronous(c, t), t), ("frank_wolfe", lambda: level.frank_wolfe(c, 3, t), 1)):
-            r = extract.report(c, loads(), 3, div).select(F.lit(name).alias("method"), F.lit(t).alias("t"), "s", "density", "ub", "rel_err")
-            out = r if out is None else out.unionByName(r)
-    return out
-
-
 def _stats(spark, d):
-    e = user_coactive(spark, d)
-    core = graph.core_numbers(e)
-    return e.agg(F.count(F.lit(1)).alias("m")).join(core.agg(F.count(F.lit(1)).alias("n"), F.max("core").alias("core")))
+    return graph.core_numbers(user_coactive(spark, d)).agg(F.count(F.lit(1)).alias("n"), F.max("core").alias("core")).join(user_coactive(spark, d).agg(F.count(F.lit(1)).alias("m")))
 
 
 def _batch_round(spark, d):
@@ -78,9 +100,18 @@ def _batch_round(spark, d):
 
 
 def _sampled(spark, d):
-    c = _nav(spark, d, 3)
+    """Levelling on a sample: the set's density in the original graph, and the bound where the sample carries one."""
+    e = keep(nav_link(spark, d))
+    c = keep(cliques.list_join(e, 3))
     loads, kept, rate = level.sampled(c, 4, 500)
-    return extract.report(kept, loads, 3, 4).select(F.lit(rate).alias("rate"), "s", "density", "ub")
+    row = extract.best_prefix_sampled(e, kept, loads, 3)[1]
+    ub = extract.upper_bound(extract.ranking(loads), 3, 4).first()["ub"]
+    n = graph.degrees(e).count()
+    return row.select(F.lit(rate).alias("rate"), "s", "cliques", "density", F.lit(measure.upper_sampled(ub, rate, n)).cast("double").alias("bound"), F.lit(ub / rate).alias("scaled_without_guarantee"))
+
+
+def _rounded(df, *columns):
+    return df.select(*[F.round(c, 6).alias(c) if c in columns else c for c in df.columns])
 
 
 QUERIES = {
@@ -90,30 +121,47 @@ QUERIES = {
     "edges_supp_coorder": supp_coorder,
     "degree": lambda s, d: graph.degrees(user_coactive(s, d)),
     "graph_stats": _stats,
-    "core_numbers": lambda s, d: graph.core_numbers(nav_link(s, d)).select("v", "core"),
+    "core_numbers": lambda s, d: graph.core_numbers(nav_link(s, d)),
     "triangles": lambda s, d: cliques.triangles(user_coactive(s, d)),
     "cliques3": lambda s, d: _members(cliques.list_join(user_coactive(s, d), 3), 3),
     "cliques4": lambda s, d: _members(cliques.list_join(nav_link(s, d), 4), 4),
     "clique_count3": lambda s, d: cliques.count(cust_copart(s, d), 3),
+    "clique_count_stream": lambda s, d: cliques.count_stream(cliques.egos(cust_copart(s, d)), 3),
+    "cliques4_stream": lambda s, d: _members(cliques.stream(cliques.egos(nav_link(s, d), "core"), 4), 4),
+    "max_clique_size": lambda s, d: cliques.max_size(cliques.egos(nav_link(s, d))),
+    "components": lambda s, d: graph.components(nav_link(s, d)),
+    "edges_part_copurchase": lambda s, d: part_copurchase(s, d, 2),
+    "edges_bench_token": bench_token,
+    "edges_nation_trade": nation_trade,
+    "edges_embed_sim": embed_sim,
+    "edges_doc_near": doc_near,
     "clique_count_approx": lambda s, d: cliques.count_approx(cust_copart(s, d), 3, 0.5),
     "clique_degree": lambda s, d: cliques.degrees(cliques.list_join(user_coactive(s, d), 3)),
     "sync_level_t1": lambda s, d: level.synchronous(_tri(s, d), 1),
     "sync_level_t2": lambda s, d: level.synchronous(_tri(s, d), 2),
     "fw_t1": lambda s, d: level.frank_wolfe(_tri(s, d), 3, 1).select("v", F.round("r", 6).alias("r")),
     "fw_weights": lambda s, d: level.loads_of(level.frank_wolfe_weights(_tri(s, d), 3, 2)).select("v", F.round("r", 6).alias("r")),
-    "seq_level": lambda s, d: level.sequential(_nav(s, d, 3), 16),
-    "blocked_level": lambda s, d: level.blocked(_nav(s, d, 3), 2, 4, 2),
+    "seq_level": lambda s, d: level.sequential(nav_link(s, d), 4, 2),
+    "seq_level_forward": lambda s, d: level.sequential(nav_link(s, d), 4, 2, "forward"),
+    "seq_level_k2": lambda s, d: level.sequential(nav_link(s, d), 2, 2),
+    "blocked_level": lambda s, d: level.blocked(nav_link(s, d), 3, 2, 4, 2),
+    "blocked_level_one": lambda s, d: level.blocked(nav_link(s, d), 4, 2, 1, 1),
+    "seq_level_tracked": lambda s, d: _rounded(level.loads_of(level.tracked(_nav_ranked(s, d, 4), 4, 2)), "r"),
     "sampled_level": _sampled,
     "ranking": lambda s, d: _ranked(s, d)[1],
     "completions": lambda s, d: extract.completions(*_ranked(s, d)).select("i", "v", "y", "cum_y"),
     "best_prefix": _prefix,
     "level_sets": lambda s, d: extract.level_sets(level.synchronous(_tri(s, d), 1)).select("level", F.col("load").cast("long").alias("load"), "size"),
     "peel_batch_round0": _batch_round,
-    "peel_batch": lambda s, d: baseline.peel_batch(_nav(s, d, 3), graph.degrees(nav_link(s, d)), 3, 0.1),
+    "peel_batch": lambda s, d: _rounded(baseline.peel_batch(_nav(s, d, 3), graph.degrees(nav_link(s, d)), 3, 0.1), "density"),
     "peel_greedy": lambda s, d: baseline.peel_greedy(_nav(s, d, 3)),
-    "certify_exact": lambda s, d: exact.solve(_nav(s, d, 3), 3),
-    "flow_search": lambda s, d: exact.solve(_nav(s, d, 3), 3, "flow"),
-    "convergence": _trace,
+    "certify_exact": lambda s, d: exact.solve(_nav_ranked(s, d, 3), 3).drop("seconds"),
+    "flow_search": lambda s, d: exact.solve(_nav(s, d, 3), 3, "flow").drop("seconds"),
+    "peel_batch_members": lambda s, d: _rounded(baseline.peel_batch_members(_nav(s, d, 3), graph.degrees(nav_link(s, d)), 3, 0.1), "density"),
+    "prefix_members": lambda s, d: (lambda c, r: extract.prefix_members(r, extract.best_prefix(extract.completions(c, r))))(*_ranked(s, d)),
+    "completions_stream": lambda s, d: extract.completions_stream(cliques.egos(user_coactive(s, d)), _ranked(s, d)[1], 3).select("i", "v", "y", "cum_y"),
+    "saturation_test": lambda s, d: exact.saturation_test(cliques.list_join(nation_trade(s, d), 3)),
+    "tentative_densest": lambda s, d: exact.tentative_densest(_nav_ranked(s, d, 3), 3, 64),
 }
 
 
@@ -134,9 +182,69 @@ CD = CM + ", cd AS (SELECT v, count(*) AS cdeg FROM cm GROUP BY v)"
 S1 = CM + ", h1 AS (SELECT a AS v, count(*) AS h FROM t GROUP BY a), s1 AS (SELECT v, CAST(coalesce(h, 0) AS BIGINT) AS r FROM (SELECT DISTINCT v FROM cm) LEFT JOIN h1 USING (v))"
 RK = S1 + ", rk AS (SELECT v, r, row_number() OVER (ORDER BY r DESC, v) AS i FROM s1)"
 CP = RK + ", la AS (SELECT a, b, c, max(i) AS i FROM cm JOIN rk USING (v) GROUP BY a, b, c), yy AS (SELECT i, count(*) AS y FROM la GROUP BY i), cp AS (SELECT i, v, r, CAST(coalesce(y, 0) AS BIGINT) AS y, CAST(sum(coalesce(y, 0)) OVER (ORDER BY i) AS BIGINT) AS cum_y FROM rk LEFT JOIN yy USING (i))"
-LIGHT = ", li AS (SELECT a, b, c, min(struct_pack(r := r, v := v)) AS x FROM cm JOIN {loads} USING (v) GROUP BY a, b, c), hh AS (SELECT x.v AS v, count(*) AS h FROM li GROUP BY x.v)"
+LIGHT = ", li AS (SELECT a, b, c, min(struct_pack(r := round(r, 9), v := v)) AS x FROM cm JOIN {loads} USING (v) GROUP BY a, b, c), hh AS (SELECT x.v AS v, count(*) AS h FROM li GROUP BY x.v)"
+PART = _edges("SELECT l_orderkey AS g, l_partkey AS m FROM lineitem", 2)
+TOKEN = _edges("SELECT item_id AS g, m FROM (SELECT item_id, unnest(string_split_regex(lower(text), '[^a-z]+')) AS m FROM benchmark) WHERE m <> ''", 3, True)
+NATION = "WITH e AS (SELECT CAST(least(s_nationkey, c_nationkey) AS BIGINT) AS src, CAST(greatest(s_nationkey, c_nationkey) AS BIGINT) AS dst FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN supplier ON s_suppkey = l_suppkey JOIN customer ON c_custkey = o_custkey WHERE s_nationkey <> c_nationkey GROUP BY 1, 2 HAVING count(DISTINCT o_orderkey) >= 12)"
+NEAR = """WITH w AS (SELECT doc_id, list_filter(string_split_regex(lower(text), '[ \\t\\n\\f\\r\\v]+'), lambda x: x <> '') AS w FROM documents WHERE doc_id IS NOT NULL AND text IS NOT NULL),
+g AS (SELECT DISTINCT doc_id AS m, unnest(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' '))) AS g FROM w WHERE len(w) >= 5),
+u AS (SELECT g FROM g GROUP BY g HAVING count(*) BETWEEN 2 AND 200), p AS (SELECT * FROM g WHERE g IN (SELECT g FROM u))
+SELECT a.m AS src, b.m AS dst FROM p a JOIN p b ON a.g = b.g AND a.m < b.m GROUP BY 1, 2 HAVING count(*) >= 10"""
+
+
+def _cores(start: str, rounds: int = 40) -> str:
+    """h-index rounds over the neighbours' values, unrolled; enough for these graphs."""
+    out = start + ", nb AS MATERIALIZED (SELECT src AS v, dst AS u FROM e UNION ALL SELECT dst, src FROM e), k0 AS MATERIALIZED (SELECT v, count(*) AS c FROM nb GROUP BY v)"
+    for i in range(rounds):
+        out += f", k{i + 1} AS MATERIALIZED (SELECT v, max(least(x, rn)) AS c FROM (SELECT nb.v, k{i}.c AS x, row_number() OVER (PARTITION BY nb.v ORDER BY k{i}.c DESC) AS rn FROM nb JOIN k{i} ON k{i}.v = nb.u) GROUP BY v)"
+    return out
+
+
+K4 = TRI + ", f AS (SELECT a, b, c, p.dst AS d FROM t JOIN e p ON p.src = a JOIN e q ON q.src = b AND q.dst = p.dst JOIN e r ON r.src = c AND r.dst = p.dst), cl0 AS (SELECT [a, b, c, d] AS m FROM f)"
+RANKED = ", dg AS (SELECT v, count(*) AS deg FROM (SELECT src AS v FROM e UNION ALL SELECT dst FROM e) GROUP BY v), ps AS (SELECT v, row_number() OVER (ORDER BY deg, v) AS p FROM dg), pl AS (SELECT list(p ORDER BY v) AS p FROM ps), cl AS (SELECT m, row_number() OVER (ORDER BY list_sort(list_transform(m, lambda v: pl.p[v])) {dir}) - 1 AS i FROM cl0, pl), kk AS (SELECT count(*) AS k, (SELECT count(*) FROM ps) AS n FROM cl)"
+STEPS = ", st AS (SELECT CAST(0 AS BIGINT) AS i, {seed} AS l FROM kk UNION ALL SELECT st.i + 1, list_transform(st.l, lambda x, j: CASE WHEN j = list_sort(list_transform(cl.m, lambda v: struct_pack(r := round(st.l[v], 9), v := v)))[1].v THEN x + 1 ELSE x END) FROM st, kk, cl WHERE cl.i = st.i % kk.k AND st.i < {t} * kk.k), fin AS (SELECT l FROM st, kk WHERE st.i = {t} * kk.k)"
+ZERO = "list_transform(range(kk.n), lambda x: CAST(0 AS DOUBLE))"
+
+
+def _levelled(cliques: str, direction: str, t: int, seed: str = ZERO, value: str = "CAST(l[v] AS BIGINT)") -> str:
+    """Sequential passes as a recursion over single cliques; ids are 1..n, so loads stand in a list."""
+    return NAV.replace("WITH", "WITH RECURSIVE", 1) + cliques + RANKED.format(dir=direction) + STEPS.format(seed=seed, t=t) + f" SELECT v, {value} AS r FROM fin, ps"
+
+
+SHARE = "(SELECT list(coalesce(c, 0) / CAST(4 AS DOUBLE) ORDER BY v) FROM ps LEFT JOIN (SELECT unnest(m) AS v, count(*) AS c FROM cl0 GROUP BY 1) USING (v))"
+
+FW1 = CD + ", fw0 AS (SELECT v, cdeg / CAST(3 AS DOUBLE) AS r FROM cd)" + LIGHT.format(loads="fw0") + ", fw1 AS (SELECT v, r / 3 + 2 * coalesce(h, 0) / CAST(3 AS DOUBLE) AS r FROM fw0 LEFT JOIN hh USING (v))"
+FW2 = FW1 + LIGHT.format(loads="fw1").replace("li AS", "li2 AS").replace("hh AS", "hh2 AS").replace("FROM li ", "FROM li2 ") + " SELECT v, round(r / 2 + coalesce(h, 0) / CAST(2 AS DOUBLE), 6) AS r FROM fw1 LEFT JOIN hh2 USING (v)"
+
+
+def _batch(rounds: int = 14) -> str:
+    """Batch rounds with k = 3 and eps = 0.1, unrolled."""
+    out = NAV + TRI + ", v0 AS MATERIALIZED (SELECT src AS v FROM e UNION SELECT dst FROM e), t0 AS MATERIALIZED (SELECT a, b, c FROM t)"
+    rows = []
+    for i in range(rounds):
+        size = f"(SELECT count(*) FROM v{i})"
+        out += f", d{i} AS MATERIALIZED (SELECT v, count(*) AS n FROM (SELECT unnest([a, b, c]) AS v FROM t{i}) GROUP BY v), v{i + 1} AS MATERIALIZED (SELECT v FROM v{i} LEFT JOIN d{i} USING (v) WHERE coalesce(n, 0) >= CAST(3.3 AS DOUBLE) * (SELECT count(*) FROM t{i}) / {size} AND (SELECT count(*) FROM t{i}) > 0), t{i + 1} AS MATERIALIZED (SELECT * FROM t{i} WHERE a IN (SELECT v FROM v{i + 1}) AND b IN (SELECT v FROM v{i + 1}) AND c IN (SELECT v FROM v{i + 1}))"
+        rows.append(f"SELECT CAST({i} AS INTEGER) AS round, {size} AS n, (SELECT count(*) FROM t{i}) AS cliques")
+    return out + ", rr AS (" + " UNION ALL ".join(rows) + ") SELECT round, n, cliques, round(cliques / CAST(n AS DOUBLE), 6) AS density FROM rr WHERE cliques > 0"
+
 
 SQL = {
+    "clique_count_stream": CUST + TRI + " SELECT count(*) AS cliques FROM t",
+    "cliques4_stream": NAV + K4 + " SELECT a AS m1, b AS m2, c AS m3, d AS m4 FROM f",
+    "components": NAV.replace("WITH", "WITH RECURSIVE", 1) + ", nb AS (SELECT src AS v, dst AS u FROM e UNION ALL SELECT dst, src FROM e), rc AS (SELECT v, v AS c FROM (SELECT DISTINCT v FROM nb) UNION SELECT nb.u, rc.c FROM rc JOIN nb ON nb.v = rc.v) SELECT v, min(c) AS component FROM rc GROUP BY v",
+    "edges_part_copurchase": PART + " SELECT src, dst FROM e",
+    "edges_bench_token": TOKEN + " SELECT src, dst FROM e",
+    "edges_nation_trade": NATION + " SELECT src, dst FROM e",
+    "edges_doc_near": NEAR,
+    "core_numbers": _cores(NAV) + " SELECT v, c AS core FROM k40",
+    "graph_stats": _cores(USER) + " SELECT count(*) AS n, max(c) AS core, (SELECT count(*) FROM e) AS m FROM k40",
+    "seq_level": _levelled(K4, "DESC", 2),
+    "seq_level_forward": _levelled(K4, "ASC", 2),
+    "blocked_level_one": _levelled(K4, "DESC", 2),
+    "seq_level_k2": _levelled(", cl0 AS (SELECT [src, dst] AS m FROM e)", "DESC", 2),
+    "seq_level_tracked": _levelled(K4, "DESC", 2, SHARE, "round(l[v] / 3, 6)") + " WHERE v IN (SELECT unnest(m) FROM cl0)",
+    "peel_batch": _batch(),
+    "peel_batch_members": "WITH best AS (SELECT max_by(round, density) AS round, max(density) AS d FROM (" + _batch() + ")) SELECT v, (SELECT d FROM best) AS density FROM (" + _batch().split(", rr AS (")[0] + ", al AS (" + " UNION ALL ".join(f"SELECT {i} AS round, v FROM v{i}" for i in range(14)) + ") SELECT round, v FROM al) WHERE round = (SELECT round FROM best)",
     "edges_nav_link": NAV + " SELECT src, dst FROM e",
     "edges_user_coactive": USER + " SELECT src, dst FROM e",
     "edges_cust_copart": CUST + " SELECT src, dst FROM e",
@@ -150,6 +258,9 @@ SQL = {
     "sync_level_t1": S1 + " SELECT v, r FROM s1",
     "sync_level_t2": S1 + LIGHT.format(loads="s1") + " SELECT v, CAST(r + coalesce(h, 0) AS BIGINT) AS r FROM s1 LEFT JOIN hh USING (v)",
     "fw_t1": CD + ", fw0 AS (SELECT v, cdeg / 3.0 AS r FROM cd)" + LIGHT.format(loads="fw0") + " SELECT v, round(CAST(r AS DOUBLE) / 3 + 2 * coalesce(h, 0) / CAST(3 AS DOUBLE), 6) AS r FROM fw0 LEFT JOIN hh USING (v)",
+    "fw_weights": FW2,
+    "completions_stream": CP + " SELECT i, v, y, cum_y FROM cp",
+    "prefix_members": CP + " SELECT v FROM cp WHERE i <= (SELECT i FROM cp ORDER BY cum_y / CAST(i AS DOUBLE) DESC, i DESC LIMIT 1)",
     "ranking": RK + " SELECT v, r, i FROM rk",
     "completions": CP + " SELECT i, v, y, cum_y FROM cp",
     "best_prefix": CP + ", bp AS (SELECT i AS s, cum_y / CAST(i AS DOUBLE) AS density, cum_y AS cliques FROM cp ORDER BY density DESC, s DESC LIMIT 1), ub AS (SELECT max(least(CASE WHEN i >= 3 THEN i * (i - 1.0) * (i - 2) / 6 ELSE 0 END / i, m)) AS ub FROM (SELECT i, avg(r) OVER (ORDER BY i) AS m FROM rk)) SELECT s, round(density, 6) AS density, cliques, round(CAST(ub AS DOUBLE), 6) AS ub, round(CAST((ub - density) / density AS DOUBLE), 6) AS rel_err FROM bp, ub",

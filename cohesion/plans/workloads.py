@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions.shared import keep
 from ..operators import baseline, cliques, exact, extract, graph, hyper, level, measure
-from .catalogue import CD, S1, TRI, USER, _nav, _ranked, _tri, cust_copart, nav_link, user_coactive
+from .catalogue import CD, CP, S1, TRI, USER, _nav, _nav_ranked, _ranked, _rounded, _tri, bench_token, cust_copart, doc_near, embed_sim, nation_trade, nav_link, part_copurchase, supp_coorder, user_coactive, with_order
 
 
 def _all(frames: list[DataFrame]) -> DataFrame:
@@ -20,72 +20,167 @@ def _row(df: DataFrame, **labels) -> DataFrame:
     return df.select(*[F.lit(v).cast("double" if v is None else type(v).__name__.replace("str", "string")).alias(k) for k, v in labels.items()], *df.columns)
 
 
+def graphs(spark, d):
+    """The graphs of the workloads with the clique sizes that each is run for."""
+    return {"nav_link": (nav_link, (3, 4, 5)), "bench_token": (bench_token, (3, 4, 5)), "user_coactive": (user_coactive, (3, 4)), "cust_copart": (cust_copart, (3, 4))}
+
+
+def _streamed(e, k, t, order="reverse", seed=1):
+    """Report of sequential levelling in linear memory."""
+    return extract.report_stream(keep(cliques.egos(e)), keep(level.sequential(e, k, t, order, seed=seed)), k, t)
+
+
+def _trace(spark, d, name, k, passes):
+    """Relative error of one graph as the passes of sequential levelling grow."""
+    e = keep(graphs(spark, d)[name][0](spark, d))
+    roots = keep(cliques.egos(e))
+    return _all([_row(extract.report_stream(roots, keep(level.sequential(e, k, t)), k, t), graph=name, k=k, t=t) for t in passes])
+
+
+def convergence(spark, d):
+    """Sequential, synchronous and convex levelling as passes grow, on the link graph."""
+    e = keep(nav_link(spark, d))
+    c, roots, out = cliques.numbered(cliques.list_join(e, 3)), keep(cliques.egos(e)), []
+    for t in (1, 4, 16):
+        for name, loads, div in (("sequential", lambda: level.sequential(e, 3, t), t), ("synchronous", lambda: level.synchronous(c, t), t), ("frank_wolfe", lambda: level.frank_wolfe(c, 3, t), 1)):
+            out.append(_row(extract.report_stream(roots, keep(loads()), 3, div), method=name, t=t))
+    return _all(out)
+
+
 def order_ablation(spark, d):
-    """Error of sequential levelling by the order of the cliques."""
-    c = _nav(spark, d, 4)
-    return _all([_row(extract.report(c, level.sequential(c, t, o), 4, t), order=o, t=t) for o in ("reverse", "forward", "shuffle") for t in (1, 16)])
+    """Error of sequential levelling by the order of the cliques, on three graphs."""
+    out = []
+    for name, k in (("nav_link", 4), ("user_coactive", 3), ("bench_token", 4)):
+        e = keep(graphs(spark, d)[name][0](spark, d))
+        out += [_row(_streamed(e, k, t, o), graph=name, order=o, t=t) for o in ("reverse", "forward", "shuffle") for t in (1, 16)]
+    return _all(out)
 
 
 def step_ablation(spark, d):
     """Error of the convex steps by step size."""
-    c = _nav(spark, d, 3)
+    c = cliques.numbered(_nav(spark, d, 3))
     return _all([_row(extract.report(c, level.frank_wolfe(c, 3, 16, s), 3, 1), step=s) for s in ("2/(t+2)", "1/(t+1)")])
 
 
 def block_ablation(spark, d):
     """Error of block-sequential levelling by blocks and sub-rounds."""
-    c = _nav(spark, d, 3)
-    return _all([_row(extract.report(c, level.blocked(c, 4, b, s), 3, 4), blocks=b, subrounds=s) for b, s in ((1, 1), (4, 1), (4, 4), (16, 4))])
+    e = keep(nav_link(spark, d))
+    roots = keep(cliques.egos(e))
+    return _all([_row(extract.report_stream(roots, level.blocked(e, 3, 4, b, s), 3, 4), blocks=b, subrounds=s) for b, s in ((1, 1), (4, 1), (4, 4), (16, 4))])
 
 
 def sampled_rounds(spark, d):
-    """Density and bound of sampled levelling after one and many passes; the bound only where the sample carries one."""
-    c = keep(cliques.list_join(cust_copart(spark, d, 3), 3))
+    """Sampled levelling after one pass and after many, k = 5: density in the original graph, bound, and their changes against one pass."""
+    e = keep(part_copurchase(spark, d))
+    c, n = cliques.numbered(cliques.stream(cliques.egos(e, "core"), 5)), graph.degrees(e).count()
     out = []
-    for t in (1, 16):
-        loads, kept, rate = level.sampled(c, t, 20_000)
-        ranked = keep(extract.ranking(loads))
-        done = keep(extract.completions(kept, ranked))
-        s = extract.best_prefix(done).first()["s"]
-        ub, n = extract.upper_bound(ranked, 3, t).first()["ub"], ranked.count()
-        out.append(_row(measure.density(c, ranked.where(F.col("i") <= s).select("v")), t=t, rate=rate, bound=measure.upper_sampled(ub, rate, n), plain_scaled=ub / rate))
+    for sigma in (100_000, 400_000):
+        rows = []
+        for t in (1, 256) if sigma == 100_000 else (1, 16):
+            loads, kept, rate = level.sampled(c, t, sigma)
+            row = extract.best_prefix_sampled(e, kept, keep(loads), 5)[1].first()
+            ub = extract.upper_bound(extract.ranking(loads), 5, t).first()["ub"]
+            rows.append((t, sigma, rate, row["s"], row["density"], ub / rate, measure.upper_sampled(ub, rate, n)))
+        trace = spark.createDataFrame(rows, "t int, sigma long, rate double, s long, density double, ub double, bound double")
+        out.append(measure.delta_from_first(trace).withColumn("rel_err", (F.col("ub") - F.col("density")) / F.col("density")))
     return _all(out)
 
 
 def competitors(spark, d):
-    """Density by method: greedy and batch peeling, flow on a sample, sequential and sampled levelling."""
-    c, v = _nav(spark, d, 3), graph.degrees(nav_link(spark, d))
-    loads, kept, _ = level.sampled(c, 8, 500)
-    ranked = keep(extract.ranking(loads))
-    s = extract.best_prefix(extract.completions(kept, ranked)).first()["s"]
-    rows = [_row(baseline.peel_greedy(c).agg(F.max("best_density").alias("density")), method="greedy")]
-    rows += [_row(baseline.peel_batch(c, v, 3, e).agg(F.max("density").alias("density")), method=f"batch {e}") for e in (0.1, 0.5, 1.0)]
-    rows.append(_row(exact.solve_sampled(c, 3, 500).select("density"), method="sampled flow"))
-    rows.append(_row(measure.density(c, ranked.where(F.col("i") <= s).select("v")).select("density"), method="sampled levelling"))
-    rows.append(_row(extract.report(c, level.sequential(c, 8), 3, 8).select("density"), method="sequential levelling"))
-    return _all(rows)
+    """Density, share of the optimum, seconds by method: peeling, flow on a sample, sequential and sampled levelling, on two graphs."""
+    out = []
+    for name, k in (("nav_link", 3), ("user_coactive", 3)):
+        e = keep(graphs(spark, d)[name][0](spark, d))
+        c, v, roots = cliques.numbered(cliques.list_join(e, k)), keep(graph.degrees(e)), keep(cliques.egos(e))
+        best = exact.solve(with_order(e, k), k).first()["density"]
+        runs = {"greedy": lambda: baseline.peel_greedy(c).agg(F.max("best_density").alias("density"))}
+        runs |= {f"batch {x}": (lambda x=x: baseline.peel_batch(c, v, k, x).agg(F.max("density").alias("density"))) for x in (0.1, 0.5, 1.0)}
+        runs["sampled flow"] = lambda: exact.solve_sampled(c, k, 500).select("density")
+        runs["sequential levelling"] = lambda: extract.report_stream(roots, keep(level.sequential(e, k, 16)), k, 16).select("density")
+
+        def on_sample():
+            loads, kept, _ = level.sampled(c, 16, 500)
+            return extract.best_prefix_sampled(e, kept, loads, k)[1].select("density")
+
+        runs["sampled levelling"] = on_sample
+        for method, run in runs.items():
+            got, seconds = measure.timed(run)
+            out.append(_row(got, graph=name, k=k, method=method, seconds=seconds).withColumn("ratio", F.col("density") / best))
+    return _all(out)
 
 
 def exact_methods(spark, d):
-    """Flow calls and iterations of the certificate loop and of flow search."""
-    return _all([_row(exact.solve(_nav(spark, d, k), k, m).drop("members"), method=m, k=k) for k in (3, 4) for m in ("certify", "flow")])
+    """Seconds, flow calls and iterations of the certificate loop and of flow search."""
+    jobs = (("nav_link", 3), ("nav_link", 4), ("user_coactive", 3), ("user_coactive", 4), ("bench_token", 3))
+    out = []
+    for name, k in jobs:
+        c = with_order(keep(graphs(spark, d)[name][0](spark, d)), k)
+        out += [_row(exact.solve(c, k, m).drop("members"), graph=name, method=m, k=k) for m in ("certify", "flow")]
+    return _all(out)
+
+
+def gap_ablation(spark, d):
+    """Flow calls and iterations with the improved gap test, the classical one, and none; a complete graph is certified without a flow."""
+    out = []
+    for name, e, k in (("nav_link", nav_link(spark, d), 3), ("supp_coorder", supp_coorder(spark, d), 3), ("nation_trade", nation_trade(spark, d), 4)):
+        c = with_order(keep(e), k)
+        out += [_row(exact.solve(c, k, test=t).drop("members"), graph=name, k=k, test=t) for t in ("improved", "classical", "flow")]
+    return _all(out)
+
+
+def thread_sweep(spark, d):
+    """Seconds of one pass of block-sequential levelling by number of blocks, and the speed-up against one block."""
+    e = keep(user_coactive(spark, d))
+    out = []
+    for k in (3, 4):
+        seconds = {}
+        for p in (1, 2, 4):
+            roots = level.prepare(e, k, p, 1)
+            seconds[p] = measure.timed(lambda: level.blocked(e, k, 1, p, 1, roots=roots))[1]
+        out += [(k, p, s, measure.speedup(seconds)[p]) for p, s in seconds.items()]
+    return spark.createDataFrame(out, "k int, workers int, seconds double, speedup double")
+
+
+def budgeted(spark, d, seconds=20.0):
+    """Passes of block-sequential levelling within a budget of seconds, and the error reached."""
+    out = []
+    for name, k in (("user_coactive", 4), ("bench_token", 5)):
+        e = keep(graphs(spark, d)[name][0](spark, d))
+        roots = level.prepare(e, k, 4, 4)
+        passes, loads = measure.within_budget(lambda before, t: level.blocked(e, k, 1, 4, 4, roots=roots, start=before), seconds)
+        out.append(_row(extract.report_stream(keep(cliques.egos(e)), loads, k, passes), graph=name, k=k, passes=passes))
+    return _all(out)
+
+
+def graph_table(spark, d):
+    """n, m, largest core number, largest clique and size of the ordinary densest set of each graph."""
+    out = []
+    for name, make in (("nav_link", nav_link), ("bench_token", bench_token), ("user_coactive", user_coactive), ("nation_trade", nation_trade), ("embed_sim", embed_sim), ("doc_near", doc_near)):
+        e = keep(make(spark, d))
+        out.append(_row(measure.graph_stats(e).join(exact.solve(with_order(e, 2), 2).select("s")), graph=name))
+    return _all(out)
 
 
 def growth_in_k(spark, d):
-    """The exact answer nears a clique as k grows."""
-    e, out = keep(nav_link(spark, d)), []
-    for k in (2, 3, 4, 5):
-        got = keep(exact.solve(keep(cliques.list_join(e, k)), k))
-        out.append(_row(measure.edge_density(e, got.select(F.explode("members").alias("v"))).join(got.select("s", "density")), k=k))
+    """Size and edge density of the exact answer as k grows, on two graphs."""
+    out = []
+    for name, ks in (("nav_link", (2, 3, 4, 5, 6)), ("user_coactive", (2, 3, 4))):
+        e = keep(graphs(spark, d)[name][0](spark, d))
+        for k in ks:
+            got = keep(exact.solve(with_order(e, k), k))
+            out.append(_row(measure.edge_density(e, got.select(F.explode("members").alias("v"))).join(got.select("s", "density")), graph=name, k=k))
     return _all(out)
 
 
 def state_contrast(spark, d):
-    """Rows kept between passes by each method."""
-    c = _nav(spark, d, 3)
-    size, n = c.count(), cliques.degrees(c).count()
+    """Rows kept between passes by each method, and what the roots of the re-listing forms hold, measured on the user graph."""
+    e = keep(user_coactive(spark, d))
+    roots = keep(cliques.egos(e))
+    size, n = cliques.count_stream(roots, 3).first()[0], graph.degrees(e).count()
+    held = roots.agg(F.sum(F.size("outs")).alias("arcs")).first()["arcs"]
     names = ("frank_wolfe_weights", "tracked", "flow", "sampled", "sequential", "synchronous", "frank_wolfe")
-    return spark.createDataFrame([(m, measure.state_rows(m, size, 3, n, 500)) for m in names], "method string, state_rows long")
+    rows = [(m, measure.state_rows(m, size, 3, n, 500)) for m in names] + [("arcs held by sequential", held), ("cliques", size)]
+    return spark.createDataFrame(rows, "method string, state_rows long")
 
 
 def _blocks(spark, d):
@@ -94,8 +189,8 @@ def _blocks(spark, d):
 
 
 def _settled(spark, d):
-    c = _nav(spark, d, 3)
-    w = keep(level.tracked(c, 3, 16))
+    c = _nav_ranked(spark, d, 3)
+    w = keep(level.tracked(c, 3, 64))
     ranked = keep(extract.ranking(level.loads_of(w)))
     blocks = keep(extract.split_by_load(keep(extract.completions(c, ranked))))
     return keep(extract.settle_back(w, blocks)), blocks
@@ -122,13 +217,24 @@ QUERIES = {
     "objective_q": lambda s, d: measure.objective(level.synchronous(_tri(s, d), 1)),
     "max_clique_degree": lambda s, d: cliques.degrees(_tri(s, d)).agg(F.max("cdeg").alias("cdeg")),
     "quotient_hyperedges": _quotient,
-    "split_blocks": lambda s, d: _blocks(s, d)[1],
-    "seq_level_tracked": lambda s, d: level.tracked(_nav(s, d, 3), 3, 4),
+    "split_blocks": lambda s, d: _rounded(_blocks(s, d)[1], "density"),
+    "best_prefix_sampled": lambda s, d: (lambda e: extract.best_prefix_sampled(e, *level.sampled(cliques.list_join(e, 3), 1, 10**9)[1::-1], 3)[1])(keep(nav_link(s, d))),
+    "agreement": lambda s, d: measure.agreement(_first(s, 60), user_coactive(s, d).select(F.col("src").alias("v"))),
     "settle_back": lambda s, d: _settled(s, d)[0],
     "stability": _stability,
     "decomposition": lambda s, d: hyper.decomposition(hyper.weighted(_nav(s, d, 3))),
     "weighted_densest": lambda s, d: hyper.densest(hyper.weighted(_nav(s, d, 4))),
     "flow_search_sampled": lambda s, d: exact.solve_sampled(_nav(s, d, 3), 3, 500),
+    "sampled_synchronous": lambda s, d: level.sampled(_nav(s, d, 3), 2, 500, mode="sync")[0],
+    "convergence": convergence,
+    "gap_ablation": gap_ablation,
+    "thread_sweep": thread_sweep,
+    "budgeted": budgeted,
+    "graph_table": graph_table,
+    "error_trace_nav": lambda s, d: _trace(s, d, "nav_link", 3, (1, 2, 4, 8, 16, 32, 64, 128, 256, 512, 1024)),
+    "error_trace_token": lambda s, d: _trace(s, d, "bench_token", 4, (1, 4, 16, 64, 256)),
+    "error_trace_user": lambda s, d: _trace(s, d, "user_coactive", 3, (1, 4, 16, 64, 256, 1024)),
+    "error_trace_cust": lambda s, d: _trace(s, d, "cust_copart", 4, (1, 4, 16, 64)),
     "order_ablation": order_ablation,
     "step_ablation": step_ablation,
     "block_ablation": block_ablation,
@@ -139,7 +245,11 @@ QUERIES = {
     "state_contrast": state_contrast,
 }
 
+HULL = CP.replace("WITH", "WITH RECURSIVE", 1) + ", pt AS (SELECT 0 AS i, 0 AS y UNION ALL SELECT i, cum_y FROM cp), hl AS (SELECT 0 AS n, CAST(0 AS BIGINT) AS i, CAST(0 AS BIGINT) AS y, CAST(NULL AS DOUBLE) AS density UNION ALL SELECT n + 1, x.i, x.y, x.d FROM (SELECT hl.n, (SELECT max_by(struct_pack(i := CAST(p.i AS BIGINT), y := CAST(p.y AS BIGINT), d := (p.y - hl.y) / CAST(p.i - hl.i AS DOUBLE)), struct_pack(d := (p.y - hl.y) / CAST(p.i - hl.i AS DOUBLE), i := p.i)) FROM pt p WHERE p.i > hl.i) AS x FROM hl WHERE hl.i < (SELECT max(i) FROM pt)))"
+
 SQL = {
+    "split_blocks": HULL + " SELECT cp.v, cp.i, CAST(hl.n AS INTEGER) AS block, round(hl.density, 6) AS density FROM cp JOIN hl ON hl.n = (SELECT min(n) FROM hl h WHERE h.i >= cp.i)",
+    "agreement": USER + ", a AS (SELECT unnest(range(1, 61)) AS v), b AS (SELECT DISTINCT src AS v FROM e), j AS (SELECT a.v AS x, b.v AS y FROM a FULL JOIN b ON a.v = b.v) SELECT 1 - count(*) FILTER (x IS NULL OR y IS NULL) / CAST(count(*) AS DOUBLE) AS jaccard, count(*) FILTER (y IS NULL) AS only_a, count(*) FILTER (x IS NULL) AS only_b, count(*) FILTER (x IS NULL OR y IS NULL) AS symmetric_difference FROM j",
     "density_of_set": USER + TRI + " SELECT CAST(100 AS BIGINT) AS s, count(*) AS cliques, round(count(*) / CAST(100 AS DOUBLE), 6) AS density FROM t WHERE a >= 1 AND c <= 100",
     "edge_density": USER + " SELECT round(2 * count(*) / CAST(9900 AS DOUBLE), 6) AS edge_density FROM e WHERE src >= 1 AND dst <= 100",
     "induced_edges": USER + " SELECT src, dst FROM e WHERE src >= 1 AND dst <= 100",

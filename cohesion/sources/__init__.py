@@ -1,0 +1 @@
+"""Readers and writers of edge lists and tables with declared schemas."""

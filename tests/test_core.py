@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 
 from cohesion.operators import baseline, cliques, exact, extract, graph, level
-from cohesion.plans import catalogue
+from cohesion.plans import catalogue, workloads
 
 
 def two_cliques():
@@ -88,5 +88,5 @@ def test_batch(spark):
 
 def test_trend(spark, sf):
     """Sequential levelling is ahead of the synchronous form, and both improve with passes."""
-    r = {(x.method, x.t): x.rel_err for x in catalogue.QUERIES["convergence"](spark, sf).collect()}
+    r = {(x.method, x.t): x.rel_err for x in workloads.QUERIES["convergence"](spark, sf).collect()}
     assert r["sequential", 16] < r["sequential", 1] and r["synchronous", 16] < r["synchronous", 1] and r["sequential", 16] < r["synchronous", 16]

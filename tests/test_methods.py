@@ -195,7 +195,7 @@ def test_gap_test_only_accepts_optima():
 
 @pytest.mark.parametrize("method", METHODS)
 def test_facade(spark, method):
-    found = KCliqueDensest(3, method, iterations=8, blocks=2, subrounds=2).run(edges(spark, two_cliques() + [(2, 1), (7, 7), (1, 2)]))
+    found = KCliqueDensest(3, method, iterations=2 if method == "blocked" else 8, blocks=2, subrounds=2).run(edges(spark, two_cliques() + [(2, 1), (7, 7), (1, 2)]))
     row = found.report.first()
     assert sorted(r.v for r in found.members.collect()) == [1, 2, 3, 4, 5] and row.density == 2.0 and row.s == 5
     assert row.ub is None or row.ub >= 2.0

@@ -87,5 +87,5 @@ def test_twins(spark, sf, name):
 
 
 def test_exact_methods_agree(spark, sf):
-    r = {(x.k, x.method): (x.density, x.s) for x in workloads.exact_methods(spark, sf).collect()}
-    assert r[3, "certify"] == r[3, "flow"] and r[4, "certify"] == r[4, "flow"]
+    r = {(x.graph, x.k, x.method): (x.density, x.s) for x in workloads.exact_methods(spark, sf).collect()}
+    assert len(r) == 10 and all(v == r[g, k, "flow"] for (g, k, m), v in r.items())
