@@ -5,9 +5,10 @@ which hashed darts arrive (a Poisson process of the rank); a dart names a coordi
 kept. Two documents agree on a coordinate with the probability of their weighted Jaccard likeness. Work is near (cells + k log k).
 
 Documents with the same weighted runs are one from the start. A bucket is a band of coordinates; its members are compared with its
-smallest and then, where some differ, with its largest document; then all members of the buckets that still hold several classes are
-compared across the classes, block by block, so a pair that shares a bucket is never dropped unseen. Clear cases are settled by the
-signatures' estimate, the others by the exact weighted Jaccard likeness. Links are joined to classes by alternating star contraction.
+smallest and then, where some differ, with its largest document; then the members of the buckets that still hold several classes are
+compared across the classes, block by block, so a pair that shares a bucket is never dropped unseen; a block tells only links that join
+classes. Clear cases are settled by the signatures' estimate, the others by the exact weighted Jaccard likeness. Links are
+joined to classes by alternating star contraction.
 
 Words are case-folded pieces between white space; fewer than five words make one run. A text that is null or without words, and a row
 without an id, is a class of its own. Rows of one id and equal runs are one document; rows of one id and other runs are
@@ -155,30 +156,44 @@ def pair_up(pairs: DataFrame, reps: DataFrame) -> DataFrame:
     return pairs.join(a, "a").join(b, "b").select("a", "b", likeness("sig_a", "sig_b").alias("est"))
 
 
-def exact(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, q: int, s: Scratch) -> DataFrame:
-    """Adds the exact weighted Jaccard likeness of pairs (a, b) of nodes; nodes has (node, rep, set).
+def cells_of(want: DataFrame, nodes: DataFrame, docs: DataFrame, q: int, s: Scratch) -> DataFrame:
+    """(node, cells) of the wanted nodes; nodes has (node, rep, set). Cells are sorted 64-bit numbers in a row.
 
     Only the texts that a hash filter of the wanted ids lets through are moved. Equal weights mean equal unit cells, so the likeness of
     the cells' sets is that of the weights.
     """
-    want = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(nodes.select("node", "rep", "set"), "node")
-    want = s.settle(want, "wanted")
+    want = s.settle(want.join(nodes.select("node", "rep", "set"), "node"), "wanted")
 
     def run(frames):
         for f in frames:
             got = [shingles(t, q) for t in f["text"]]
-            cells = [np.sort(unit_cells(x, w)[0]).view(np.int64) for x, w in got]
+            cells = [np.sort(unit_cells(x, w)[0]).tobytes() for x, w in got]
             yield pd.DataFrame({"id": f["id"], "set": [digest(x, w) for x, w in got], "cells": cells})
 
     texts = docs.where(F.col("doc_id").isNotNull() & F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("key"), F.col("text").cast("string").alias("text"))
     ids = want.select(F.col("rep").alias("key")).distinct()
     some = maybe_in(texts, ids).where("maybe").select("key", "text").join(ids, "key", "left_semi").select(F.col("key").alias("id"), "text")
-    sets = map_frames(some, run, "id long, set binary, cells array<long>")
+    sets = map_frames(some, run, "id long, set binary, cells binary")
     sets = sets.join(want, (sets["id"] == want["rep"]) & (sets["set"] == want["set"])).select("node", "cells").dropDuplicates(["node"])
-    sets = s.settle(sets, "cells")
+    return s.settle(sets, "cells")
+
+
+def jaccard(a: np.ndarray, b: np.ndarray) -> float:
+    """Likeness of two sorted sets."""
+    n = int(np.isin(a, b, assume_unique=True).sum()) if len(a) < len(b) else int(np.isin(b, a, assume_unique=True).sum())
+    return n / (len(a) + len(b) - n)
+
+
+@F.pandas_udf(DoubleType())
+def exact_likeness(a: pd.Series, b: pd.Series) -> pd.Series:
+    return pd.Series([jaccard(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)) for x, y in zip(a, b)], dtype=float)
+
+
+def exact(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, q: int, s: Scratch) -> DataFrame:
+    """Adds the exact weighted Jaccard likeness of pairs (a, b) of nodes."""
+    sets = cells_of(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), nodes, docs, q, s)
     a, b = (sets.select(F.col("node").alias(n), F.col("cells").alias(f"cells_{n}")) for n in "ab")
-    both = pairs.select("a", "b").join(a, "a").join(b, "b").withColumn("n", F.size(F.array_intersect("cells_a", "cells_b")))
-    return both.select("a", "b", (F.col("n") / (F.size("cells_a") + F.size("cells_b") - F.col("n"))).alias("j"))
+    return pairs.select("a", "b").join(a, "a").join(b, "b").select("a", "b", exact_likeness("cells_a", "cells_b").alias("j"))
 
 
 def components(links: DataFrame, s: Scratch, most: int = 60) -> DataFrame:
@@ -201,39 +216,53 @@ def components(links: DataFrame, s: Scratch, most: int = 60) -> DataFrame:
     return edges.select(F.col("u").alias("id"), F.col("v").alias("class_id"))
 
 
-def cross(open_rows: DataFrame, reps: DataFrame, k: int, rows: int, least: float, chunk: int = 400) -> DataFrame:
-    """(a, b, est) of all pairs of unlike class that share a bucket, where the estimate is above `least`; each pair once.
+def cross(members: DataFrame, reps: DataFrame, nodes: DataFrame, docs: DataFrame, k: int, rows: int, threshold: float, margin: float, q: int, s: Scratch, chunk: int = 400) -> DataFrame:
+    """(a, b) links between the classes that meet in open buckets; members has (rep, band, class).
 
-    open_rows has (at, band, rep, class). Members outside a bucket's largest class are compared with all others, in
-    blocks of `chunk` by `chunk` members, so neither a large bucket nor a large class lands in one task.
+    Buckets that share members form a cluster. In a cluster, members outside its largest class are compared with all others, in blocks of
+    `chunk` by `chunk` members, so neither a large bucket nor a large class lands in one task; a pair counts if it shares a
+    band. A block tells of each pair of classes one link at most, so what it gives does not grow with its pairs.
     """
-    sizes = open_rows.groupBy("band", "class").agg(F.count(F.lit(1)).alias("n")).groupBy("band").agg(F.max(F.struct("n", "class")).alias("m"), F.sum("n").alias("n"))
-    parts = sizes.select("band", F.col("m.class").alias("main"), F.ceil((F.col("n") - F.col("m.n")) / chunk).cast("int").alias("few"), F.ceil(F.col("m.n") / chunk).cast("int").alias("many"))
-    x = open_rows.join(parts, "band")
+    low = members.groupBy("band").agg(F.min("rep").alias("low"))
+    cluster = components(members.join(low, "band").select(F.col("rep").alias("a"), F.col("low").alias("b")), s).select(F.col("id").alias("rep"), F.col("class_id").alias("cluster"))
+    x = s.settle(members.select("rep", "class").distinct().join(cluster, "rep", "left").select("rep", "class", F.coalesce("cluster", "rep").alias("cluster")), "clustered")
+    sizes = x.groupBy("cluster", "class").agg(F.count(F.lit(1)).alias("n")).groupBy("cluster").agg(F.max(F.struct("n", "class")).alias("m"), F.sum("n").alias("n"))
+    parts = sizes.select("cluster", F.col("m.class").alias("main"), F.ceil((F.col("n") - F.col("m.n")) / chunk).cast("int").alias("few"), F.ceil(F.col("m.n") / chunk).cast("int").alias("many")).where("few > 0")
+    cells = cells_of(x.join(parts.select("cluster"), "cluster", "left_semi").select(F.col("rep").alias("node")), nodes, docs, q, s).withColumnRenamed("node", "rep")
     h = F.xxhash64("rep", F.lit(5))
-    x = x.withColumn("c", F.when(F.col("class") == F.col("main"), F.col("few") + F.pmod(h, "many")).otherwise(F.pmod(h, "few")).cast("int"))
+    x = x.join(parts, "cluster").withColumn("c", F.when(F.col("class") == F.col("main"), F.col("few") + F.pmod(h, "many")).otherwise(F.pmod(h, "few")).cast("int"))
+    x = x.join(reps.select("rep", "sig"), "rep").join(cells, "rep")
     up = "transform(sequence(0, least(c, few - 1)), i -> struct(i AS i, c AS j))"
     down = "CASE WHEN c < few THEN transform(sequence(c + 1, few + many - 1), j -> struct(c AS i, j AS j)) ELSE array() END"
-    x = x.select("at", "band", "rep", "class", "c", F.explode(F.expr(f"concat({up}, {down})")).alias("t")).select("at", "band", "rep", "class", "c", "t.i", "t.j")
-    x = x.join(reps.select("rep", "sig"), "rep").repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
-    bands = len(range(0, k - rows + 1, rows))
+    x = x.select("cluster", "rep", "class", "c", "sig", "cells", F.explode(F.expr(f"concat({up}, {down})")).alias("t")).select("cluster", "t.i", "t.j", "rep", "class", "c", "sig", "cells")
+    x = x.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "rep")
+    bands = k // rows
 
     def compare(f):
         sig = np.frombuffer(b"".join(f["sig"]), np.uint32).reshape(-1, k)
-        rep, cls, c, (i, j, at) = f["rep"].to_numpy(), f["class"].to_numpy(), f["c"].to_numpy(), f[["i", "j", "at"]].iloc[0]
-        there = np.flatnonzero(c == j)
-        out = []
+        cell = [np.frombuffer(c, np.uint64) for c in f["cells"]]
+        rep, cls, c, (i, j) = f["rep"].to_numpy(np.int64), f["class"].to_numpy(np.int64), f["c"].to_numpy(np.int64), f[["i", "j"]].iloc[0]
+        top = {int(v): int(v) for v in cls}
+
+        def root(v):
+            while top[v] != v:
+                top[v] = v = top[top[v]]
+            return v
+
+        there, out = np.flatnonzero(c == j), []
         for one in np.flatnonzero(c == i):
-            others = there[cls[there] != cls[one]]
-            if i == j:
-                others = others[others > one]
+            others = there[there > one] if i == j else there
+            others = others[cls[others] != cls[one]]
             equal = sig[others] == sig[one]
             est = equal.mean(axis=1)
-            # a pair may share several buckets: only the first one gives it
-            first = equal[:, : bands * rows].reshape(-1, bands, rows).all(axis=2).argmax(axis=1)
-            for o in np.flatnonzero((est > least) & (first == at)):
-                out.append((min(rep[one], rep[others[o]]), max(rep[one], rep[others[o]]), est[o]))
-        return pd.DataFrame(out, columns=["a", "b", "est"])
+            shared = equal[:, : bands * rows].reshape(-1, bands, rows).all(axis=2).any(axis=1)
+            at = np.flatnonzero(shared & (est > threshold - margin))
+            for o in at[np.argsort(-est[at], kind="stable")]:
+                a, b = root(int(cls[one])), root(int(cls[others[o]]))
+                if a != b and (est[o] >= threshold + margin or jaccard(cell[one], cell[others[o]]) >= threshold):
+                    top[max(a, b)] = min(a, b)
+                    out.append((int(rep[one]), int(rep[others[o]])))
+        return pd.DataFrame(out, columns=["a", "b"]).astype("int64")
 
     def run(frames):
         held = None
@@ -241,16 +270,15 @@ def cross(open_rows: DataFrame, reps: DataFrame, k: int, rows: int, least: float
             f = f if held is None else pd.concat([held, f], ignore_index=True)
             if not len(f):
                 continue
-            key = f[["band", "i", "j"]].to_numpy()
+            key = f[["cluster", "i", "j"]].to_numpy(np.int64)
             cuts = [0, *(np.flatnonzero((key[1:] != key[:-1]).any(axis=1)) + 1)]
-            got = [compare(f.iloc[s:e]) for s, e in zip(cuts, cuts[1:])]
-            if got:
-                yield pd.concat(got, ignore_index=True)
+            for start, end in zip(cuts, cuts[1:]):
+                yield compare(f.iloc[start:end])
             held = f.iloc[cuts[-1] :]
         if held is not None and len(held):
             yield compare(held)
 
-    return x.mapInPandas(run, "a long, b long, est double")
+    return map_frames(x, run, "a long, b long")
 
 
 def bands_of(sig, k: int, rows: int):
@@ -301,7 +329,7 @@ def labelled(docs: DataFrame, s: Scratch, threshold: float, k: int, rows: int, q
     open_bands = members.groupBy("band").agg(F.min("class").alias("lo"), F.max("class").alias("hi")).where("lo <> hi").select("band")
     members = s.settle(members.join(open_bands, "band", "left_semi"), "members")
     if not members.isEmpty():
-        late = linked(cross(members, reps, k, rows, threshold - margin))
+        late = s.settle(cross(members.select("rep", "band", "class"), reps, nodes, docs, k, rows, threshold, margin, q, s), "late")
         if not late.isEmpty():
             groups = s.settle(components(links.unionByName(late), s), "groups")
     got = held.select("doc_id", "set").join(nodes.select("set", "node"), "set").join(groups.select(F.col("id").alias("node"), F.col("class_id").alias("group")), "node", "left")
