@@ -105,7 +105,7 @@ def within_budget(one_pass, seconds: float, most: int = 1_000_000) -> tuple[int,
 def graph_stats(edges: DataFrame) -> DataFrame:
     """One row (n, m, core, k_max): vertices, edges, the largest core number, the size of a largest clique."""
     core = graph.core_numbers(edges).agg(F.count(F.lit(1)).alias("n"), F.max("core").alias("core"))
-    return core.join(edges.agg(F.count(F.lit(1)).alias("m"))).join(cl.max_size(cl.egos(edges, "core"))).select("n", "m", "core", "k_max")
+    return core.join(edges.agg(F.count(F.lit(1)).alias("m"))).join(cl.max_size(cl.egos(edges))).select("n", "m", "core", "k_max")
 
 
 def state_rows(method: str, cliques: int, k: int, n: int, sigma: int = 10_000_000) -> int:

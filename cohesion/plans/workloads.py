@@ -72,7 +72,7 @@ def block_ablation(spark, d):
 def sampled_rounds(spark, d):
     """Sampled levelling after one pass and after many, k = 5: density in the original graph, bound, and their changes against one pass."""
     e = keep(part_copurchase(spark, d))
-    c, n = cliques.numbered(cliques.stream(cliques.egos(e, "core"), 5)), graph.degrees(e).count()
+    c, n = cliques.numbered(cliques.stream(cliques.egos(e), 5)), graph.degrees(e).count()
     out = []
     for sigma in (100_000, 400_000):
         rows = []
