@@ -291,20 +291,23 @@ def labelled(docs: DataFrame, s: Scratch, threshold: float, k: int, rows: int, q
     """(doc_id, set, group, class_id) of every row; group is a number of the class, null for rows that are a class of their own."""
     sk = s.settle(sketches(docs, k, q, seed), "sketches")
     held = sk.where("set is not null")
-    same = held.groupBy("set").agg(F.min("doc_id").alias("rep"))
+    # equal runs have equal signatures
+    same = held.groupBy("set").agg(F.min("doc_id").alias("rep"), F.first("sig").alias("sig"))
     # an id with unlike texts gives several nodes: all but ids of one text are named anew
     mixed = held.groupBy("doc_id").agg(F.min("set").alias("lo"), F.max("set").alias("hi")).where("lo <> hi").select(F.col("doc_id").alias("rep"), F.lit(True).alias("mixed"))
     mixed = s.settle(mixed, "mixed")
     plain = mixed.isEmpty()
-    nodes = same.withColumn("node", F.col("rep")) if plain else same.join(mixed, "rep", "left").select("set", "rep", F.when(F.col("mixed"), F.xxhash64("set", "rep")).otherwise(F.col("rep")).alias("node"))
-    nodes = s.settle(nodes.select("node", "rep", "set"), "nodes")
-    own = nodes.select(F.col("rep").alias("doc_id"), "set", "node")
-    reps = s.settle(held.join(own, ["doc_id", "set"]).select(F.col("node").alias("rep"), "sig").dropDuplicates(["rep"]), "reps")
+    nodes = same.withColumn("node", F.col("rep")) if plain else same.join(mixed, "rep", "left").select("set", "rep", "sig", F.when(F.col("mixed"), F.xxhash64("set", "rep")).otherwise(F.col("rep")).alias("node"))
+    nodes = s.settle(nodes.select("node", "rep", "set", "sig"), "nodes")
+    reps = nodes.select(F.col("node").alias("rep"), "sig")
     left = reps.select("rep", F.explode(bands_of(F.col("sig"), k, rows)).alias("x")).select("rep", "x.at", "x.band")
     ends = left.groupBy("band").agg(F.min("rep").alias("lo"), F.max("rep").alias("hi")).where("lo <> hi")
     ends = s.settle(ends, "ends")
     shared = maybe_in(left.withColumn("key", F.col("band")), ends.select(F.col("band").alias("key"))).where("maybe").select("rep", "at", "band")
     first = s.settle(shared.join(ends, "band"), "shared")
+    # only signatures of documents that share a bucket are compared
+    met = first.select(F.col("rep").alias("key")).distinct()
+    reps = s.settle(maybe_in(reps.withColumn("key", F.col("rep")), met).where("maybe").select("rep", "sig"), "met")
 
     def linked(est):
         est = s.settle(est, "pairs")
