@@ -100,8 +100,10 @@ def scored(units: DataFrame, templates, threshold: float) -> DataFrame:
     known = F.broadcast(spark.createDataFrame(list(idf.items()), "term string, idf double"))
     some = "|".join(re.escape(t) for t in sorted(needed(rows, threshold)))
     lines = within_reach(units.where(F.lower("s").rlike(f"(?<![a-z0-9])(?:{some})(?![a-z0-9])")), rows, idf, other, threshold)
-    # a copy of a file's path may repeat: a unit is one row, told apart by its own id
-    terms = lines.withColumn("uid", F.monotonically_increasing_id()).select("path", "uid", F.explode(F.regexp_extract_all(F.lower("s"), F.lit(f"({TERM})"))).alias("term"))
+    # a copy of a file's path may repeat: a unit is one row, told apart by its own id; the few that are left are written, as both sides of
+    # the join below would look for them in all texts
+    lines = settle(lines.withColumn("uid", F.monotonically_increasing_id()), "lines")
+    terms = lines.select("path", "uid", F.explode(F.regexp_extract_all(F.lower("s"), F.lit(f"({TERM})"))).alias("term"))
     tf = terms.groupBy("path", "uid", "term").agg(F.count(F.lit(1)).alias("n")).join(known, "term", "left").withColumn("x", F.col("n") * F.coalesce("idf", F.lit(other)))
     norm = tf.groupBy("path", "uid").agg(F.sqrt(F.sum(F.col("x") * F.col("x"))).alias("norm"))
     dots = tf.join(template, "term").groupBy("path", "uid", "license").agg(F.sum(F.col("x") * F.col("w")).alias("dot"))
