@@ -34,8 +34,11 @@ def read_edges(spark: SparkSession, path: str, form: str = "parquet") -> DataFra
 
 
 def write_edges(edges: DataFrame, path: str, form: str = "parquet") -> None:
+    """Text formats are written in gzip, which leaves a fraction of them on disk."""
     if form == "text":
-        edges.select(F.concat_ws(" ", "src", "dst").alias("value")).write.text(path)
+        edges.select(F.concat_ws(" ", "src", "dst").alias("value")).write.option("compression", "gzip").text(path)
+    elif form in ("csv", "json"):
+        edges.select("src", "dst").write.option("compression", "gzip").format(form).save(path)
     else:
         edges.select("src", "dst").write.format(form).save(path)
 
