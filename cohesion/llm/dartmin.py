@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import BinaryType, DoubleType
 
-from .common import Scratch, map_frames, maybe_in, mix64, plain_ids, scratch
+from .common import FRAME_BYTES, Scratch, map_frames, maybe_in, mix64, plain_ids, scratch
 
 GOLD = np.uint64(0x9E3779B97F4A7C15)
 _WORDS: dict[str, int] = {}
@@ -134,7 +134,7 @@ def sketches(docs: DataFrame, k: int, q: int, seed: int) -> DataFrame:
                 yield frame((throw(held) if held else []) + bare)
 
     x = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return map_frames(x, run, "doc_id long, set binary, sig binary")
+    return map_frames(x, run, "doc_id long, set binary, sig binary", FRAME_BYTES)
 
 
 @F.pandas_udf(DoubleType())
@@ -173,7 +173,7 @@ def cells_of(want: DataFrame, nodes: DataFrame, docs: DataFrame, q: int, s: Scra
     texts = docs.where(F.col("doc_id").isNotNull() & F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("key"), F.col("text").cast("string").alias("text"))
     ids = want.select(F.col("rep").alias("key")).distinct()
     some = maybe_in(texts, ids).where("maybe").select("key", "text").join(ids, "key", "left_semi").select(F.col("key").alias("id"), "text")
-    sets = map_frames(some, run, "id long, set binary, cells binary")
+    sets = map_frames(some, run, "id long, set binary, cells binary", FRAME_BYTES)
     sets = sets.join(want, (sets["id"] == want["rep"]) & (sets["set"] == want["set"])).select("node", "cells").dropDuplicates(["node"])
     return s.settle(sets, "cells")
 

@@ -18,7 +18,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import VOCABULARY, apply_frames, encode, map_frames, plain_ids
+from .common import FRAME_BYTES, VOCABULARY, apply_frames, encode, map_frames, plain_ids
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 PACKED = PIECES + ", sequence_id long, offset long, window long"
@@ -74,7 +74,7 @@ def pieces(docs: DataFrame, capacity: int = 2048, end_id: int = 1, vocabulary: s
             out = pd.DataFrame(rows, columns=["doc_id", "start", "length", "ids_crc32", "doc_tokens", "turn"])
             yield out.assign(doc_id=pd.array([r[0] for r in rows], "Int64"), task=TaskContext.get().partitionId())
 
-    return map_frames(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), run, PIECES + ", turn long, task int")
+    return map_frames(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), run, PIECES + ", turn long, task int", FRAME_BYTES)
 
 
 def pack(docs: DataFrame, capacity: int = 2048, end_id: int = 1, vocabulary: str = VOCABULARY, shard_pieces: int = 16384) -> DataFrame:

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import crc_mod, map_frames, plain_ids
+from .common import FRAME_BYTES, crc_mod, give_back, map_frames, pieces_of, plain_ids
 
 NAMES = ["chars", "words", "word_length", "letters", "upper", "digits", "marks", "distinct", "repeats", "top_word", "bare_marks", "mark_ends", "line_words", "stops"]
 _KIND: list = []
@@ -171,8 +171,9 @@ def keep_good(docs: DataFrame, model: dict, least: float = 0.5) -> DataFrame:
     """Rows of docs whose text scores at least `least`, whole and with all their columns."""
 
     def run(batches):
-        for b in batches:
+        for b in (p for whole in batches for p in pieces_of(whole, FRAME_BYTES)):
             yield b.filter(pa.array(score(model, matrix(b.column("text").to_pylist())) >= least))
+        give_back()
 
     return docs.mapInArrow(run, docs.schema)
 

@@ -1,6 +1,9 @@
 """Costs and rules found wanting in the second round."""
 
+import pandas as pd
+
 from cohesion.llm import licenses
+from cohesion.llm.common import map_frames
 
 
 def test_licenses_looks_at_each_text_once(spark):
@@ -9,3 +12,16 @@ def test_licenses_looks_at_each_text_once(spark):
     # terms and norms are joined: before, each side searched all texts with the regular expression
     assert "rlike" not in got._jdf.queryExecution().optimizedPlan().toString().lower()
     assert [r.path for r in got.where("license = 'CC-BY-4.0'").collect()] == ["a", "a"]
+
+
+def test_frames_of_long_texts_are_cut(spark):
+    x = spark.createDataFrame([(i, "word " * 2_000) for i in range(300)], "id long, text string").coalesce(1)
+
+    def run(frames):
+        for f in frames:
+            yield pd.DataFrame({"rows": [len(f)]})
+
+    got = [r.rows for r in map_frames(x, run, "rows long", 1 << 20).collect()]
+    # 3 MB in one batch: before, one frame of 300 rows
+    assert sum(got) == 300 and max(got) <= 110
+    assert [r.rows for r in map_frames(x, run, "rows long").collect()] == [300]
