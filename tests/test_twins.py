@@ -64,3 +64,10 @@ def test_text_formats_are_compressed(spark, tmp_path, form):
     edges = spark.range(1000).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst"))
     files.write_edges(edges, str(tmp_path / form), form)
     assert list((tmp_path / form).glob("*.gz")) and files.read_edges(spark, str(tmp_path / form), form).exceptAll(edges).isEmpty()
+
+
+def test_inline_rows_meet_a_given_table(spark, sf):
+    from cohesion.plans import relational
+
+    names = [f.rsplit("/", 1)[-1] for f in relational.QUERIES["src_inline"](spark, sf).inputFiles()]
+    assert "lineitem.parquet" in names or any(n.startswith("part-") for n in names)
