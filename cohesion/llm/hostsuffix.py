@@ -29,7 +29,12 @@ from pyspark.sql import functions as F
 from .common import FILTER_BITS, Scratch, map_frames, maybe_in, mix64, plain_ids, scratch
 
 GOLD = np.uint64(0x9E3779B97F4A7C15)
-_WORDS: dict[str, int] = {}
+# a byte's number and a word's: the sum of its bytes' numbers times the powers of STEP, the odd number that BACK takes back modulo 2^64
+ZERO = np.zeros(1, np.uint64)
+LETTER = mix64(np.arange(1, 257, dtype=np.uint64) * GOLD)
+STEP = 0xD1342543DE82EF95
+BACK = pow(STEP, -1, 1 << 64)
+_POWERS: list[np.ndarray] = [ZERO, ZERO]
 
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*>|<(?P<close>/?)(?P<tag>[a-zA-Z][^\s/>]*)(?P<rest>(?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|(?P<text>[^<]+|<)", re.S)
 RAW = {t: re.compile(rf"</{t}\s*>", re.I) for t in ("script", "style", "textarea", "title", "noscript", "template", "iframe")}
@@ -95,41 +100,63 @@ def blocks(page: str | None) -> list[tuple[str, bool]]:
     return out
 
 
-def word_hashes(words: list[str]) -> np.ndarray:
-    if len(_WORDS) > 50_000:
-        _WORDS.clear()
-    for w in set(words).difference(_WORDS):
-        _WORDS[w] = xxhash.xxh3_64_intdigest(w.encode("utf-8", "surrogatepass"))
-    return np.fromiter(map(_WORDS.__getitem__, words), np.uint64, len(words))
+def _powers(base: int, n: int) -> np.ndarray:
+    return np.cumprod(np.concatenate([[np.uint64(1)], np.full(n - 1, base, np.uint64)]), dtype=np.uint64)
+
+
+def word_hashes(text: bytes) -> np.ndarray:
+    """Hashes of the words of a text of words with one blank between, all at once from running sums over its bytes."""
+    if not text:
+        return np.empty(0, np.uint64)
+    if len(text) > len(_POWERS[0]):
+        _POWERS[:] = _powers(STEP, 2 * len(text)), _powers(BACK, 2 * len(text))
+    up, down = _POWERS
+    data = np.frombuffer(text, np.uint8)
+    total = np.concatenate([ZERO, (LETTER[data] * up[: len(data)]).cumsum(dtype=np.uint64)])
+    gaps = np.flatnonzero(data == 32)
+    first, last = np.concatenate([[0], gaps + 1]), np.concatenate([gaps, [len(data)]])
+    return mix64((total[last] - total[first]) * down[first])
 
 
 def window_hashes(x: np.ndarray, size: int, host: int) -> np.ndarray:
     """Hashes, together with the host, of all runs of `size` words, by first word."""
-    out = np.zeros(max(0, len(x) - size + 1), np.uint64)
-    for place in range(size if len(out) else 0):
-        out = out * GOLD + x[place : place + len(out)]
+    n = max(0, len(x) - size + 1)
+    out, have, part, step, by, shift = x[:0], 0, x, 1, 1, int(GOLD)
+    while n and have < size:  # runs of 1, 2, 4 ... words are joined as the bits of `size` say; by and shift are powers of GOLD
+        if size & step:
+            out = part[: max(0, len(out) - step)] * np.uint64(by) + out[step:] if have else part
+            have, by = have + step, by * shift % 2**64
+        if have < size:
+            part, step, shift = part[:-step] * np.uint64(shift) + part[step:], 2 * step, shift * shift % 2**64
+    out = out[:n]
     return mix64(out ^ mix64(np.array([host], np.int64).view(np.uint64)))
 
 
 class Stream:
-    """A page's words: their hashes, its blocks' lengths and hashes as wholes."""
+    """A page's words: their hashes, its blocks' lengths, and hashes of blocks below `run` words as wholes (0 for others, which nobody asks for).
+
+    Blocks have one blank between words and none at their ends, as blocks() gives them.
+    """
 
-    def __init__(self, blocks: list[str], host: int):
-        tokens = [t.split() for t in blocks]
-        self.host, self.sizes = host, np.array([len(t) for t in tokens], np.int64)
-        self.x = word_hashes([w for t in tokens for w in t])
-        whole = [xxhash.xxh3_64_intdigest(" ".join(t).encode("utf-8", "surrogatepass"), seed=1) for t in tokens]
-        self.whole = mix64(np.array(whole, np.uint64) ^ mix64(np.array([host + 1], np.int64).view(np.uint64)))
+    def __init__(self, blocks: list[str], host: int, run: int):
+        self.host, self.sizes = host, np.array([t.count(" ") + 1 for t in blocks], np.int64)
+        self.x = word_hashes(" ".join(blocks).encode("utf-8", "surrogatepass"))
+        self.whole = np.zeros(len(blocks), np.uint64)
+        short = np.flatnonzero(self.sizes < run)
+        whole = [xxhash.xxh3_64_intdigest(blocks[i].encode("utf-8", "surrogatepass"), seed=1) for i in short]
+        self.whole[short] = mix64(np.array(whole, np.uint64) ^ mix64(np.array([host + 1], np.int64).view(np.uint64)))
 
     def least_halves(self, run: int) -> np.ndarray:
         """Of each run, the smallest hash of the half-runs in it: equal runs have equal ones."""
         half = max(1, run // 2)
         h = window_hashes(self.x, half, self.host)
         n = len(self.x) - run + 1
-        out = h[: max(0, n)].copy()
-        for place in range(1, run - half + 1 if n > 0 else 0):
-            np.minimum(out, h[place : place + n], out=out)
-        return out
+        if n <= 0:
+            return h[:0]
+        wide, step = run - half + 1, 1
+        while 2 * step <= wide:
+            h, step = np.minimum(h[:-step], h[step:]), 2 * step
+        return np.minimum(h[:n], h[wide - step :][:n])
 
 
 def suffix_ranks(tokens: np.ndarray, depth: int) -> np.ndarray:
@@ -174,14 +201,21 @@ def kept(blocks: list[str], inside: list[bool], host: int, run: int, found: np.n
     """Blocks of a page without those covered by repeats: by `found` ones outside articles, by `wide` ones inside (sorted keys)."""
     if not len(found) or not blocks:
         return list(blocks)
-    s, inside = Stream(blocks, host), np.array(inside, bool)
-    keys = window_hashes(s.x, run, host).view(np.int64)
+    s, inside = Stream(blocks, host, run), np.array(inside, bool)
     among = lambda k, of: of[np.minimum(np.searchsorted(of, k), len(of) - 1)] == k if len(of) else np.zeros(len(k), bool)
+    keys, whole = window_hashes(s.x, run, host).view(np.int64), s.whole.view(np.int64)
+    at, short = np.flatnonzero(among(keys, found)), np.flatnonzero(s.sizes < run)
+    short = short[among(whole[short], found)]
+    if not len(at) and not len(short):
+        return list(blocks)
 
-    def gone(of):
-        return np.where(s.sizes < run, among(s.whole.view(np.int64), of), covered(s.sizes, np.flatnonzero(among(keys, of)), run))
+    def gone(runs, ends):
+        out = covered(s.sizes, runs, run) & (s.sizes >= run)
+        out[ends] = True
+        return out
 
-    out, article = gone(found) & ~inside, gone(wide) & inside
+    # wide repeats are found ones too
+    out, article = gone(at, short) & ~inside, gone(at[among(keys[at], wide)], short[among(whole[short], wide)]) & inside
     if 5 * int(s.sizes[article].sum()) <= 4 * int(s.sizes[inside].sum()):
         out |= article
     return [t for t, g in zip(blocks, out) if not g]
@@ -221,10 +255,10 @@ def passes(bits: np.ndarray, keys: np.ndarray) -> np.ndarray:
     return bits[low >> 3] >> (low & 7).astype(np.uint8) & 1 == 1
 
 
-def by_host(f: pd.DataFrame):
+def by_host(f: pd.DataFrame, run: int):
     """(host, streams, parts) of the pages of a frame, host by host."""
     for host, g in f.groupby("host", sort=False):
-        yield int(host), [Stream(list(b), int(host)) for b in g["blocks"]], g["part"].to_numpy(dtype=float)
+        yield int(host), [Stream(list(b), int(host), run) for b in g["blocks"]], g["part"].to_numpy(dtype=float)
 
 
 COUNTS = "host long, key long, whole boolean, pages double"
@@ -244,7 +278,7 @@ def repeats(x: DataFrame, s: Scratch, run: int, distinct: int) -> DataFrame:
 
     def halves(frames):
         for f in frames:
-            for host, streams, parts in by_host(f):
+            for host, streams, parts in by_host(f, run):
                 for whole, keys in ((False, [np.unique(t.least_halves(run)) for t in streams]), (True, [np.unique(t.whole[t.sizes < run]) for t in streams])):
                     yield summed(host, np.concatenate(keys), whole, np.repeat(parts, [len(k) for k in keys]))
 
@@ -256,7 +290,7 @@ def repeats(x: DataFrame, s: Scratch, run: int, distinct: int) -> DataFrame:
 
     def runs(frames):
         for f in frames:
-            for host, streams, parts in by_host(f):
+            for host, streams, parts in by_host(f, run):
                 wanted = [np.flatnonzero(passes(bits.value, t.least_halves(run))) for t in streams]
                 if sum(map(len, wanted)):
                     key, pages = host_runs(streams, parts, wanted, run)
@@ -301,6 +335,6 @@ def extract(pages: DataFrame, run: int = 16, distinct: int = 3, most_keys: int =
 def page_keys(frames, run: int):
     """(page, key) of the runs and short blocks of each page."""
     for f in frames:
-        streams = [Stream(list(b), int(h)) for b, h in zip(f["blocks"], f["host"])]
+        streams = [Stream(list(b), int(h), run) for b, h in zip(f["blocks"], f["host"])]
         keys = [np.unique(np.concatenate([window_hashes(t.x, run, t.host), t.whole[t.sizes < run]])).view(np.int64) for t in streams]
         yield pd.DataFrame({"page": np.repeat(f["page"].to_numpy(dtype=np.int64), [len(k) for k in keys]), "key": np.concatenate(keys) if keys else np.empty(0, np.int64)})

@@ -1,8 +1,9 @@
 """Costs and rules found wanting in the second round."""
 
+import numpy as np
 import pandas as pd
 
-from cohesion.llm import licenses
+from cohesion.llm import common, hostsuffix, langid, licenses, packing
 from cohesion.llm.common import map_frames
 
 
@@ -25,3 +26,19 @@ def test_frames_of_long_texts_are_cut(spark):
     # 3 MB in one batch: before, one frame of 300 rows
     assert sum(got) == 300 and max(got) <= 110
     assert [r.rows for r in map_frames(x, run, "rows long").collect()] == [300]
+
+
+def test_page_words_are_hashed_all_at_once():
+    blocks = ["Déjà vu, 日本 word", "one two three four five six seven eight", "word"]
+    s = hostsuffix.Stream(blocks, 7, 6)
+    words = [w for b in blocks for w in b.split()]
+    assert s.sizes.tolist() == [4, 8, 1] and len(s.x) == len(words) and s.x[3] == s.x[12] and len(set(s.x.tolist())) == len(set(words))
+    # only blocks below a run are hashed as wholes: before, all were
+    assert [bool(h) for h in s.whole] == [True, False, True]
+    for size in (1, 2, 3, 6, 8, 13, 14):
+        plain = [sum(int(h) * int(hostsuffix.GOLD) ** (size - 1 - i) for i, h in enumerate(s.x[at : at + size])) % 2**64 for at in range(len(words) - size + 1)]
+        with np.errstate(over="ignore"):
+            host = hostsuffix.mix64(np.array([7], np.uint64))
+            assert hostsuffix.window_hashes(s.x, size, 7).tolist() == hostsuffix.mix64(np.array(plain, np.uint64) ^ host).tolist()
+    halves = hostsuffix.window_hashes(s.x, 3, 7)
+    assert s.least_halves(6).tolist() == [min(halves[i : i + 4].tolist()) for i in range(8)]
