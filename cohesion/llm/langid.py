@@ -32,14 +32,17 @@ def letters() -> np.ndarray:
 class Profiles:
     """Turns texts into unit hypervectors; the table of n-gram vectors is a cache of bounded size."""
 
+    STEP = 6_000  # n-grams of a text that are added at once
+
     def __init__(self, dims: int = 512, n: int = 3, seed: int = 17, cache: int = 12_000):
         self.dims, self.n, self.seed, self.cache = dims, n, seed, cache
         self.letter: dict[int, np.ndarray] = {}
-        self.clear()
+        self.row: dict[int, int] = {}
+        # one table for all texts, of which only the rows in use take memory; it never grows by copies
+        self.table = np.empty((cache + self.STEP, dims), np.float32)
 
     def clear(self):
-        self.row: dict[int, int] = {}
-        self.table = np.empty((1024, self.dims), np.float32)
+        self.row = {}
 
     def letter_vector(self, code: int) -> np.ndarray:
         if code not in self.letter:
@@ -50,8 +53,6 @@ class Profiles:
         at = self.row.get(gram)
         if at is None:
             at = self.row[gram] = len(self.row)
-            if at >= len(self.table):
-                self.table = np.concatenate([self.table, np.empty_like(self.table)])
             v = np.ones(self.dims, np.float32)
             for place in range(self.n):
                 v = v * np.roll(self.letter_vector(gram >> 21 * place & 0x1FFFFF), place)
@@ -80,7 +81,7 @@ class Profiles:
         got = self.grams(text)
         if got is None:
             return None
-        out, step = np.zeros(self.dims, np.float32), 6_000
+        out, step = np.zeros(self.dims, np.float32), self.STEP
         for i in range(0, len(got[0]), step):  # a text of many scripts is added in parts
             if len(self.row) + step > 2 * self.cache or len(self.row) > self.cache:
                 self.clear()

@@ -57,15 +57,15 @@ class SquaresPacker:
         return seq, level
 
 
-def pieces(docs: DataFrame, capacity: int = 2048, end_id: int = 1, vocabulary: str = VOCABULARY) -> DataFrame:
-    """One row per piece: whole windows and the rest of each document; `turn` numbers the pieces of a task."""
+def pieces(docs: DataFrame, capacity: int = 2048, end_id: int = 1, vocabulary: str = VOCABULARY, room: int = 400_000) -> DataFrame:
+    """One row per piece: whole windows and the rest of each document; `turn` numbers the pieces of a task; room: words that a worker remembers."""
     end = np.array([end_id], "<u4")
 
     def run(frames):
         turn = 0
         for f in frames:
             rows = []
-            for doc_id, ids in zip(plain_ids(f["doc_id"]), encode(f["text"], vocabulary)):
+            for doc_id, ids in zip(plain_ids(f["doc_id"]), encode(f["text"], vocabulary, room=room)):
                 arr = np.concatenate([ids, end])
                 for s in range(0, len(arr), capacity):
                     part = arr[s : s + capacity]
@@ -77,7 +77,7 @@ def pieces(docs: DataFrame, capacity: int = 2048, end_id: int = 1, vocabulary: s
     return map_frames(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), run, PIECES + ", turn long, task int", FRAME_BYTES)
 
 
-def pack(docs: DataFrame, capacity: int = 2048, end_id: int = 1, vocabulary: str = VOCABULARY, shard_pieces: int = 16384) -> DataFrame:
+def pack(docs: DataFrame, capacity: int = 2048, end_id: int = 1, vocabulary: str = VOCABULARY, shard_pieces: int = 16384, room: int = 400_000) -> DataFrame:
     """Pieces with their sequence and offset; window is the padded length of the sequence (its own when that is a power of two)."""
     size = docs.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(F.octet_length("text")), F.lit(0)).alias("b")).first()
     shards = max(1, -(-(size["n"] + size["b"] // (2 * capacity)) // shard_pieces))
@@ -92,5 +92,5 @@ def pack(docs: DataFrame, capacity: int = 2048, end_id: int = 1, vocabulary: str
         return f
 
     # a piece's shard depends on its task and turn too, so repeats of one piece spread like others
-    dealt = pieces(docs, capacity, end_id, vocabulary).withColumn("shard", F.pmod(F.xxhash64("doc_id", "start", "task", "turn"), F.lit(shards))).drop("task", "turn")
+    dealt = pieces(docs, capacity, end_id, vocabulary, room).withColumn("shard", F.pmod(F.xxhash64("doc_id", "start", "task", "turn"), F.lit(shards))).drop("task", "turn")
     return apply_frames(dealt.groupBy("shard"), place, PACKED)

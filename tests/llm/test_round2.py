@@ -42,3 +42,40 @@ def test_page_words_are_hashed_all_at_once():
             assert hostsuffix.window_hashes(s.x, size, 7).tolist() == hostsuffix.mix64(np.array(plain, np.uint64) ^ host).tolist()
     halves = hostsuffix.window_hashes(s.x, 3, 7)
     assert s.least_halves(6).tolist() == [min(halves[i : i + 4].tolist()) for i in range(8)]
+
+
+def test_plain_words_are_remembered_once():
+    w = common.WordIds(common.VOCABULARY, 50)
+    got = w(["reading reading"])
+    # before, a word stood in one memory of words and in another of cores
+    assert sum(len(m.young) for m in vars(w).values() if isinstance(m, common.Memory)) == 1
+    texts = ["reading", "Reading, Reading. (reading) ÉLÈVE", "ΣΑΣ ﬁn e\u0301t 日本語!! a1b2 $$$ ...", "x" * 60 + " X" + "x" * 60 + "."] + [f"w{i} Vo{'ab'[i % 2]}{chr(97 + i % 26)}q, " * 3 for i in range(200)]
+    plain = [e.ids for e in w.tok.encode_batch([*texts, *texts], add_special_tokens=False)]
+    assert [x.tolist() for t in (*texts, *texts) for x in w([t])] == plain and got[0].tolist() == w.tok.encode("reading reading", add_special_tokens=False).ids
+    assert [x.tolist() for x in w(texts)] == plain[: len(texts)] and max(map(len, w.words.young)) <= 48
+    odd = common.WordIds(common.VOCABULARY, 50)
+    odd.by_model = False
+    assert [x.tolist() for x in odd(texts)] == plain[: len(texts)]
+
+
+def test_table_of_n_grams_does_not_grow_by_copies():
+    p = langid.Profiles(dims=16, cache=300)
+    table = p.table
+    text = "".join(chr(0x4E00 + i * 7 % 9000) for i in range(5000))
+    first = p.vector(text)
+    # before, the table was copied into one of twice its size while both were held
+    assert p.table is table and (p.vector("un texte"), p.vector(text))[1].tolist() == first.tolist()
+
+
+def test_pipeline_sends_short_batches(spark):
+    import corpus_pipeline
+
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    try:
+        docs = spark.createDataFrame([(1, "ein Wort"), (2, None)], "doc_id long, text string")
+        got = corpus_pipeline.packed(spark, docs, "")
+        assert int(spark.conf.get(name)) <= 1000
+        assert sorted(got.select("doc_id", "ids_crc32").collect()) == sorted(packing.pack(docs).select("doc_id", "ids_crc32").collect())
+    finally:
+        spark.conf.set(name, before)
