@@ -3,7 +3,7 @@
 import numpy as np
 import pandas as pd
 
-from cohesion.llm import common, hostsuffix, langid, licenses, packing
+from cohesion.llm import common, hostsuffix, idpacking, langid, licenses, packing
 from cohesion.llm.common import map_frames
 
 
@@ -79,3 +79,12 @@ def test_pipeline_sends_short_batches(spark):
         assert sorted(got.select("doc_id", "ids_crc32").collect()) == sorted(packing.pack(docs).select("doc_id", "ids_crc32").collect())
     finally:
         spark.conf.set(name, before)
+
+
+def test_block_is_unpacked_once(monkeypatch):
+    parts = [np.array(x, np.uint32) for x in ([1, 2, 3], [], [7, 0, 5, 6], [4])]
+    block, calls, plain = idpacking.make_block([5, None, -2, 9], parts, 3), [], idpacking.unpack_bits
+    monkeypatch.setattr(idpacking, "unpack_bits", lambda *a: calls.append(a) or plain(*a))
+    got = [(d, at, x.tolist()) for d, at, x in idpacking.open_block(block)]
+    # before, once for each document
+    assert got == [(5, 0, [1, 2, 3]), (None, 3, []), (-2, 3, [7, 0, 5, 6]), (9, 7, [4])] and len(calls) == 1
