@@ -7,6 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from cohesion.operators import cliques, extract, graph, level, twins
+from cohesion.plans import catalogue
 from cohesion.sources import files
 
 
@@ -71,3 +72,20 @@ def test_inline_rows_meet_a_given_table(spark, sf):
 
     names = [f.rsplit("/", 1)[-1] for f in relational.QUERIES["src_inline"](spark, sf).inputFiles()]
     assert "lineitem.parquet" in names or any(n.startswith("part-") for n in names)
+
+
+def test_triangles_are_listed_from_classes(spark, shared):
+    rows, _ = shared
+    g, e = graph.classes(rows, "g", "m", 2), graph.project(rows, "g", "m", 2).select("src", "dst")
+    got, want = twins.listed(g), cliques.triangles(e)
+    assert got.columns == ["m1", "m2", "m3"] and sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_user_triangles_do_not_move_edges_of_twins(spark, sf, tmp_path, monkeypatch):
+    events = spark.read.parquet(f"{sf}/events.parquet")
+    top = events.agg(F.max("user_id")).first()[0] + 1
+    events.unionByName(events.withColumn("user_id", F.col("user_id") + top)).write.parquet(f"{tmp_path}/events.parquet")
+    want = sorted(map(tuple, catalogue.cliques.triangles(catalogue.user_coactive(spark, str(tmp_path))).collect()))
+    # before, the edges of all members were made and met by joins
+    monkeypatch.setattr(graph, "expand", None)
+    assert sorted(map(tuple, catalogue.QUERIES["cliques3"](spark, str(tmp_path)).collect())) == want
