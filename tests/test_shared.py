@@ -65,7 +65,7 @@ def test_none_and_too_many(spark, rows):
     assert shared.gather(rows, "g", "m", 2, most=100) is None and shared.gather(rows, "g", "m", 2, members=100) is None
 
 
-@pytest.mark.parametrize("name", ["graph_stats", "clique_degree", "peel_batch_round0", "best_prefix", "completions", "fw_weights", "level_sets"])
+@pytest.mark.parametrize("name", ["cliques3", "graph_stats", "clique_degree", "peel_batch_round0", "best_prefix", "completions", "fw_weights", "level_sets"])
 def test_user_graph_makes_no_pairs(spark, sf, monkeypatch, name):
     # before, all pairs of users of a group were made and shuffled
     monkeypatch.setattr(graph, "classes", None)
